@@ -76,7 +76,7 @@ class Model:
         return float(-np.expm1(np.log1p(-np.minimum(p, 1 - 1e-12)).sum())) if len(p) else 0.0
 
 
-def train(texts: list[str], labels: np.ndarray, weight: np.ndarray, steps: int = 120, rate: float = 0.5, l1: float = 3e-4) -> Model:
+def train(texts: list[str], labels: np.ndarray, weight: np.ndarray, steps: int = 500, rate: float = 1.5, l1: float = 1e-4) -> Model:
     """Proximal gradient with per-coordinate rates on the noisy-or log loss."""
     sent, feat, doc_of = [], [], []
     cache: dict[str, list[int]] = {}
