@@ -21,7 +21,24 @@ SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)
 #: the end of such a unit, and a unit splits alike wherever it stands.
 UNIT = re.compile(f"[{BLANK}]*[^{BLANK}]+|[{BLANK}]+")
 PIECE = regex.compile(SPLIT)
-CACHE = 400_000
+CACHE = 500_000
+_NEVER = 1 << 60
+
+
+class Memo(dict):
+    """Results for strings met so far; emptied when it has grown too large."""
+
+    def __init__(self, make, most: int = CACHE):
+        super().__init__()
+        self.make, self.most = make, most
+
+    def __missing__(self, text: str):
+        if len(self) >= self.most:
+            self.clear()
+        got = self.make(text)
+        if len(text) < 100:
+            self[text] = got
+        return got
 
 
 def byte_letters() -> dict[str, int]:
@@ -40,8 +57,8 @@ class Ranks:
         self.longest = max(map(len, ids))
         self._fits: dict[tuple[bytes, bytes], bool] = {}
 
-    def _order(self, left: bytes, right: bytes):
-        return self.merges.get((left, right)) if self.merges is not None else self.ids.get(left + right)
+    def _order(self, left: bytes, right: bytes) -> int:
+        return self.merges.get((left, right), _NEVER) if self.merges is not None else self.ids.get(left + right, _NEVER)
 
     def parts(self, piece: bytes) -> list[bytes]:
         """Tokens of one piece: the lowest-ranked neighbouring pair joins first."""
@@ -50,24 +67,30 @@ class Ranks:
         parts = [piece[i : i + 1] for i in range(len(piece))]
         if len(parts) > 400:
             return self._long(parts)
-        while len(parts) > 1:
-            best, at = None, -1
-            for i in range(len(parts) - 1):
-                r = self._order(parts[i], parts[i + 1])
-                if r is not None and (best is None or r < best):
-                    best, at = r, i
-            if best is None:
+        order = self._orders(parts)
+        while order:
+            best = min(order)
+            if best == _NEVER:
                 break
-            parts[at : at + 2] = [parts[at] + parts[at + 1]]
+            i = order.index(best)
+            parts[i : i + 2] = [parts[i] + parts[i + 1]]
+            del order[i]
+            if i < len(order):
+                order[i] = self._order(parts[i], parts[i + 1])
+            if i:
+                order[i - 1] = self._order(parts[i - 1], parts[i])
         return parts
 
+    def _orders(self, parts: list[bytes]) -> list[int]:
+        return list(map(self._order, parts, parts[1:]))
+
     def _long(self, parts: list[bytes]) -> list[bytes]:
         """The same with a heap, for pieces of any length."""
         import heapq
 
         n = len(parts)
         after, before = list(range(1, n + 1)), list(range(-1, n - 1))
-        heap = [(r, i, parts[i], parts[i + 1]) for i in range(n - 1) if (r := self._order(parts[i], parts[i + 1])) is not None]
+        heap = [(r, i, parts[i], parts[i + 1]) for i in range(n - 1) if (r := self._order(parts[i], parts[i + 1])) != _NEVER]
         heapq.heapify(heap)
         alive: list[bytes | None] = list(parts)
         while heap:
@@ -79,20 +102,18 @@ class Ranks:
             after[i] = after[j]
             if after[j] < n:
                 before[after[j]] = i
-                if (r := self._order(alive[i], alive[after[i]])) is not None:
+                if (r := self._order(alive[i], alive[after[i]])) != _NEVER:
                     heapq.heappush(heap, (r, i, alive[i], alive[after[i]]))
-            if before[i] >= 0 and (r := self._order(alive[before[i]], alive[i])) is not None:
+            if before[i] >= 0 and (r := self._order(alive[before[i]], alive[i])) != _NEVER:
                 heapq.heappush(heap, (r, before[i], alive[before[i]], alive[i]))
         return [p for p in alive if p is not None]
 
     def fits(self, left: bytes, right: bytes) -> bool:
-        """Whether the two tokens stay apart when they stand side by side."""
-        key = (left, right)
-        if key not in self._fits:
-            if len(self._fits) > CACHE:
-                self._fits.clear()
-            self._fits[key] = self.parts(left + right) == [left, right]
-        return self._fits[key]
+        """Whether two tokens stay apart side by side (no left one: the token holds)."""
+        if len(self._fits) > 2 * CACHE:
+            self._fits.clear()
+        got = self._fits[left, right] = self.parts(left + right) == ([left, right] if left else [right])
+        return got
 
     def prefix_counts(self, piece: bytes) -> list[int]:
         """Token count of every prefix of a piece, by one pass of dynamic programming.
@@ -102,29 +123,24 @@ class Ranks:
         """
         if len(piece) == 1:
             return [0, 1]
+        ids, known = self.ids, self._fits
         counts, last = [0], [b""]
         for end in range(1, len(piece) + 1):
             for start in range(max(0, end - self.longest), end):
                 token = piece[start:end]
-                if token in self.ids and (self._whole(token) if start == 0 else self.fits(last[start], token)):
-                    counts.append(counts[start] + 1)
-                    last.append(token)
-                    break
+                if token in ids:
+                    key = (last[start], token)
+                    apart = known.get(key)
+                    if self.fits(*key) if apart is None else apart:
+                        counts.append(counts[start] + 1)
+                        last.append(token)
+                        break
             else:  # a token that its own merges don't reach
                 parts = self.parts(piece[:end])
                 counts.append(len(parts))
                 last.append(parts[-1])
         return counts
 
-    def _whole(self, token: bytes) -> bool:
-        """Whether a token alone is encoded as itself."""
-        if self.merges is None:
-            return True
-        key = (b"", token)
-        if key not in self._fits:
-            self._fits[key] = self.parts(token) == [token]
-        return self._fits[key]
-
 
 @lru_cache(maxsize=4)
 def tiktoken_ranks(path: str) -> Ranks:

@@ -44,21 +44,15 @@ class Encoder:
     def __init__(self, path: str):
         self.ranks = bpe.tiktoken_ranks(path)
         self.bytes_of = {i: b for b, i in self.ranks.ids.items()}
-        self.known: dict[str, tuple[int, ...]] = {}
-
-    def unit(self, unit: str) -> tuple[int, ...]:
-        got = self.known.get(unit)
-        if got is None:
-            ids = self.ranks.ids
-            got = tuple(ids[t] for p in bpe.PIECE.findall(unit) for t in self.ranks.parts(p.encode("utf-8")))
-            if len(self.known) > bpe.CACHE:
-                self.known.clear()
-            if len(unit) < 100:
-                self.known[unit] = got
-        return got
+        self.pieces = bpe.Memo(self._piece)
+        self.known = bpe.Memo(lambda u: tuple(chain.from_iterable(map(self.pieces.__getitem__, bpe.PIECE.findall(u)))))
+
+    def _piece(self, piece: str) -> tuple[int, ...]:
+        ids = self.ranks.ids
+        return tuple(ids[t] for t in self.ranks.parts(piece.encode("utf-8")))
 
     def ids(self, units: list[str]) -> list[int]:
-        return list(chain.from_iterable(map(self.unit, units)))
+        return list(chain.from_iterable(map(self.known.__getitem__, units)))
 
     def decode(self, ids) -> bytes:
         return b"".join(map(self.bytes_of.__getitem__, ids))
@@ -114,7 +108,8 @@ def encode(docs: DataFrame, path: str, text: str = "text", key: str = "doc_id",
 def _long(rows: DataFrame, path: str, chunk: int, overlap: int) -> DataFrame:
     """Chunks of the long texts, dealt out, then stitched by text."""
     n = F.length("_text")
-    dealt = rows.select("_key", F.xxhash64("_text").alias("_mark"), F.monotonically_increasing_id().alias("_row"), "_text", F.explode(F.sequence(F.lit(0), F.floor((n - overlap - 1) / chunk).cast("int"))).alias("_k"))
+    dealt = rows.withColumn("_row", F.monotonically_increasing_id())
+    dealt = dealt.select("_key", F.xxhash64("_text").alias("_mark"), "_row", "_text", F.explode(F.sequence(F.lit(0), F.floor((n - overlap - 1) / chunk).cast("int"))).alias("_k"))
     dealt = dealt.select("_key", "_mark", "_row", "_k", F.substring("_text", F.col("_k") * chunk + 1, F.lit(chunk + overlap)).alias("_text"))
     parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = dealt.repartition(parts, "_mark", "_k")

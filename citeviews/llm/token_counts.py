@@ -35,8 +35,11 @@ class PrefixTable:
         """Tokens of the first ``chars`` characters."""
         chars = self.ends[-1] if chars is None else max(0, min(chars, self.ends[-1]))
         k = bisect_right(self.ends, chars) - 1
-        if self.ends[k] == chars and (k == 0 or k == len(self.ends) - 1 or self.text[chars - 1].strip()):
+        if self.ends[k] == chars:
             return self.counts[k]
+        # A part of a special string is ordinary text that goes on from the unit before.
+        if k and self.text[self.ends[k] : self.ends[k + 1]] in self.counter.special:
+            k -= 1
         return self.counts[k] + self.counter.count(self.text[self.ends[k] : chars])
 
     def truncate(self, budget: int) -> int:
@@ -52,10 +55,8 @@ class Counter:
     def __init__(self, path: str):
         self.ranks = bpe.json_ranks(path)
         self.special = bpe.special_tokens(path)
-        self.known = _Units(self._unit)
-
-    def _unit(self, unit: str) -> int:
-        return sum(self.ranks.prefix_counts(p.encode("utf-8"))[-1] if len(p) < 200 else len(self.ranks.parts(p.encode("utf-8"))) for p in bpe.PIECE.findall(unit))
+        self.pieces = bpe.Memo(lambda p: self.ranks.prefix_counts(p.encode("utf-8"))[-1])
+        self.known = bpe.Memo(lambda u: sum(map(self.pieces.__getitem__, bpe.PIECE.findall(u))))
 
     def _plain(self, text: str):
         for unit in bpe.UNIT.findall(text):
@@ -89,22 +90,6 @@ class Counter:
             text = text[where + len(s) :]
 
 
-class _Units(dict):
-    """Counts of units met so far; emptied when it has grown too large."""
-
-    def __init__(self, make):
-        super().__init__()
-        self.make = make
-
-    def __missing__(self, unit: str):
-        if len(self) > bpe.CACHE:
-            self.clear()
-        n = self.make(unit)
-        if len(unit) < 100:
-            self[unit] = n
-        return n
-
-
 @lru_cache(maxsize=2)
 def counter(path: str) -> Counter:
     return Counter(path)
