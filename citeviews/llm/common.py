@@ -8,28 +8,16 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Fixed value: the only bytes that separate words in the word contracts.
-WORD = r"[^\x20\x09-\x0D]+"
-UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
-_LOWER_TABLE = str.maketrans(UPPER, LOWER)
-
-
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def lower_ascii(text: str) -> str:
-    """Lower-case A-Z and nothing else."""
-    return text.lower() if text.isascii() else text.translate(_LOWER_TABLE)
+def words_of(text: str | None) -> list[bytes]:
+    """UTF-8 words between the six ASCII blanks, with A-Z (and nothing else) lower-cased.
 
-
-def split_words(text: str) -> list[str]:
-    """Words between the six ASCII blanks; other Unicode blanks belong to words."""
-    if text.isascii() and not any(c in text for c in "\x1c\x1d\x1e\x1f"):
-        return text.split()
-    for c in "\t\n\x0b\x0c\r":
-        text = text.replace(c, " ")
-    return [w for w in text.split(" ") if w]
+    Bytes know neither other blanks nor other letters, as the contracts ask.
+    """
+    return (text or "").encode("utf-8", "surrogatepass").lower().split()
 
 
 def shared_dir(spark: SparkSession) -> str:

@@ -2,7 +2,7 @@
 
 A document's shingles are hashed once into ``REGISTERS`` buckets; a bucket
 keeps, for its least hash, the count of leading zeros and some mantissa bits in
-16 bits.  Empty buckets borrow from others by a fixed order.  Four registers
+16 bits.  Empty buckets borrow from others by a fixed order.  Six registers
 make a band; documents that share a band are candidates.  The share of equal
 registers, corrected for chance collisions, estimates the Jaccard similarity;
 what may reach the threshold is verified on the full shingle sets.
@@ -31,16 +31,16 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, lower_ascii, split_words, staged
+from .common import components, staged, words_of
 
-REGISTERS, BAND, MANTISSA, TILE = 128, 4, 10, 512
+REGISTERS, BAND, MANTISSA, TILE = 192, 6, 10, 512
 BANDS = REGISTERS // BAND
 _ORDER = np.random.default_rng(7).integers(0, REGISTERS, (64, REGISTERS))
 
 
 def shingles(text: str | None, width: int) -> set:
     """Distinct runs of ``width`` words; fewer words are one shingle."""
-    words = split_words(lower_ascii(text or ""))
+    words = words_of(text)
     if not words:
         return set()
     if len(words) < width:
@@ -54,10 +54,10 @@ _MULTIPLIERS = np.random.default_rng(11).integers(1 << 62, 1 << 63, 16, dtype=np
 class _Hashes(dict):
     """64-bit hashes of words met so far."""
 
-    def __missing__(self, word: str) -> int:
+    def __missing__(self, word: bytes) -> int:
         if len(self) > 400_000:
             self.clear()
-        h = xxhash.xxh3_64_intdigest(word.encode("utf-8", "surrogatepass"))
+        h = xxhash.xxh3_64_intdigest(word)
         if len(word) < 100:
             self[word] = h
         return h
@@ -68,7 +68,7 @@ _WORDS = _Hashes()
 
 def shingle_hashes(text: str | None, width: int) -> np.ndarray:
     """Distinct 64-bit hashes of the shingles, sorted."""
-    words = split_words(lower_ascii(text or ""))
+    words = words_of(text)
     if not words:
         return np.zeros(0, np.uint64)
     h = np.fromiter(map(_WORDS.__getitem__, words), np.uint64, len(words))
@@ -86,9 +86,10 @@ def registers(hashes: np.ndarray) -> np.ndarray:
     """HyperMinHash registers: 6 bits of leading zeros, 10 of mantissa."""
     if not len(hashes):
         return np.zeros(REGISTERS, np.uint16)
-    bits = REGISTERS.bit_length() - 1
-    bucket = (hashes >> np.uint64(64 - bits)).astype(np.int64)
-    rest = hashes << np.uint64(bits)
+    # The top half of a hash, times the number of buckets, gives bucket and remainder.
+    scaled = (hashes >> np.uint64(32)) * np.uint64(REGISTERS)
+    bucket = (scaled >> np.uint64(32)).astype(np.int64)
+    rest = (scaled << np.uint64(32)) | (hashes & np.uint64(0xFFFFFFFF))
     # Hashes are sorted, so the first of each bucket is its least.
     used, first = np.unique(bucket, return_index=True)
     least = rest[first] | np.uint64(1 << 6)
@@ -107,6 +108,15 @@ def registers(hashes: np.ndarray) -> np.ndarray:
     return out.astype(np.uint16)
 
 
+_BAND_MIX = np.random.default_rng(13).integers(1 << 61, 1 << 62, BAND, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+
+
+def band_keys(regs: np.ndarray) -> np.ndarray:
+    """One 64-bit key for each band of registers."""
+    h = ((regs.reshape(BANDS, BAND).astype(np.uint64) + np.uint64(1)) * _BAND_MIX).sum(axis=1, dtype=np.uint64)
+    return ((h ^ (h >> np.uint64(31))) * _MULTIPLIERS[3]).view(np.int64)
+
+
 def estimate(equal: np.ndarray) -> np.ndarray:
     """Jaccard similarity from the share of equal registers, less chance collisions."""
     chance = 1.0 / (3.0 * (1 << MANTISSA))
@@ -119,18 +129,32 @@ def floor_of(n, threshold: float):
 
 
 def signatures(docs: DataFrame, width: int, text: str = "text", key: str = "doc_id") -> DataFrame:
-    """(_key, n_shingles, _set, _bands): set size, its fingerprint, packed registers."""
+    """(_key, n_shingles, _set, _bands, _regs): set size, fingerprint, band keys, registers."""
 
-    @F.pandas_udf("n long, set binary, bands array<long>")
+    @F.pandas_udf("n long, set binary, bands array<long>, regs binary")
     def of(texts: pd.Series) -> pd.DataFrame:
         out = []
         for t in texts:
             h = shingle_hashes(t, width)
-            out.append((len(h), hashlib.md5(h.tobytes()).digest(), registers(h).view(np.int64)) if len(h) else (0, None, None))
-        return pd.DataFrame(out, columns=["n", "set", "bands"])
+            if len(h):
+                regs = registers(h)
+                out.append((len(h), hashlib.md5(h.tobytes()).digest(), band_keys(regs), regs.tobytes()))
+            else:
+                out.append((0, None, None, None))
+        return pd.DataFrame(out, columns=["n", "set", "bands", "regs"])
 
     rows = docs.select(F.col(key).alias("_key"), of(F.col(text)).alias("_s"))
-    return rows.select("_key", F.col("_s.n").alias("n_shingles"), F.col("_s.set").alias("_set"), F.col("_s.bands").alias("_bands"))
+    return rows.select("_key", F.col("_s.n").alias("n_shingles"), F.col("_s.set").alias("_set"), F.col("_s.bands").alias("_bands"), F.col("_s.regs").alias("_regs"))
+
+
+def _matrix(regs) -> np.ndarray:
+    return np.frombuffer(b"".join(regs), np.uint16).reshape(-1, REGISTERS)
+
+
+def _may(equal: np.ndarray, na: np.ndarray, nb: np.ndarray, threshold: float) -> np.ndarray:
+    """Whether pairs with this share of equal registers may reach the threshold."""
+    small, large = np.minimum(na, nb), np.maximum(na, nb)
+    return (estimate(equal) >= floor_of(small, threshold)) & (small >= threshold * large - 1e-9)
 
 
 def _estimated(pairs: DataFrame, threshold: float) -> DataFrame:
@@ -140,9 +164,7 @@ def _estimated(pairs: DataFrame, threshold: float) -> DataFrame:
     def may(ra: pd.Series, rb: pd.Series, na: pd.Series, nb: pd.Series) -> pd.Series:
         if not len(ra):
             return pd.Series([], dtype=bool)
-        a, b = (np.vstack([np.asarray(x, np.int64) for x in s]).view(np.uint16) for s in (ra, rb))
-        small, large = np.minimum(na, nb), np.maximum(na, nb)
-        return pd.Series((estimate((a == b).mean(axis=1)) >= floor_of(small.to_numpy(), threshold)) & (small.to_numpy() >= threshold * large.to_numpy() - 1e-9))
+        return pd.Series(_may((_matrix(ra) == _matrix(rb)).mean(axis=1), na.to_numpy(), nb.to_numpy(), threshold))
 
     return pairs.where(may("ra", "rb", "na", "nb")).select("a", "b")
 
@@ -175,54 +197,120 @@ def link(docs: DataFrame, width: int = 5, least: Fraction = Fraction(4, 5), text
     full = sig.where("n_shingles > 0 and _key is not null")
     classes = staged(full.groupBy("_set").agg(F.min("_key").alias("rep")), "classes")
     reps = full.join(classes.withColumnRenamed("_set", "_rs"), (F.col("rep") == F.col("_key")) & (F.col("_rs") == F.col("_set")))
-    reps = staged(reps.select("rep", "n_shingles", "_bands").dropDuplicates(["rep"]), "reps")
+    reps = staged(reps.select("rep", "n_shingles", "_bands", "_regs").dropDuplicates(["rep"]), "reps")
     banded = reps.select("rep", F.posexplode("_bands").alias("_band", "_bits"))
-    members = banded.select("rep", F.xxhash64("_band", "_bits").alias("_bucket"))
-    buckets = members.groupBy("_bucket").agg(F.min("rep").alias("center"), F.count("*").alias("n")).where("n > 1")
-    members = staged(members.join(staged(buckets, "buckets"), "_bucket"), "members")
+    buckets = banded.groupBy("_band", "_bits").agg(F.min("rep").alias("center"), F.count("*").alias("n")).where("n > 1")
+    members = staged(banded.join(staged(buckets, "buckets"), ["_band", "_bits"]), "members")
     stars = members.where("rep <> center").select(F.col("center").alias("a"), F.col("rep").alias("b")).distinct()
     threshold = float(least)
     edges = staged(verified(_with_registers(stars, reps, threshold), named, width, least, text, key), "links")
     roots = staged(components(edges.toDF("u", "v")), "roots")
-    rest = _rest(members, roots, reps, threshold)
-    if rest.limit(1).count():
-        more = verified(rest, named, width, least, text, key)
-        edges = edges.unionByName(more)
-        roots = staged(components(edges.toDF("u", "v")), "roots")
+    more = _rest(members, roots, reps, named, width, least, text, key)
+    if more.limit(1).count():
+        roots = staged(components(edges.toDF("u", "v").unionByName(more)), "roots")
     known = staged(classes.join(roots, F.col("rep") == F.col("node"), "left").select("_set", F.coalesce("root", "rep").alias("component_id")), "known")
     out = sig.join(known, "_set", "left").select(F.col("_key").alias(key), "n_shingles", F.coalesce("component_id", "_key").alias("component_id"))
     return out.select(key, "n_shingles", F.when(F.col(key).isNotNull(), F.col("component_id")).alias("component_id"), F.coalesce(F.col(key) == F.col("component_id"), F.lit(True)).alias("kept"))
 
 
 def _with_registers(pairs: DataFrame, reps: DataFrame, threshold: float) -> DataFrame:
-    side = lambda x: reps.select(F.col("rep").alias(x), F.col("n_shingles").alias("n" + x), F.col("_bands").alias("r" + x))
+    side = lambda x: reps.select(F.col("rep").alias(x), F.col("n_shingles").alias("n" + x), F.col("_regs").alias("r" + x))
     return staged(_estimated(pairs.join(side("b"), "b").join(side("a"), "a"), threshold), "pairs")
 
 
-def _rest(members: DataFrame, roots: DataFrame, reps: DataFrame, threshold: float) -> DataFrame:
-    """Candidates of different components that no star compared, tile by tile."""
-    placed = members.join(roots, F.col("rep") == F.col("node"), "left").select("_bucket", "center", "n", "rep", F.coalesce("root", "rep").alias("root"))
+def _groups(df: DataFrame, keys: list[str], run, schema: str) -> DataFrame:
+    """``run`` on each group of rows, as arrays by column; groups are of bounded size.
+
+    Rows are sorted and streamed, which costs less for each group than a frame.
+    """
+
+    def stream(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held = None
+        for batch in batches:
+            frame = batch if held is None else pd.concat([held, batch], ignore_index=True)
+            if not len(frame):
+                continue
+            k = frame[keys].to_numpy()
+            cuts = [0, *(np.flatnonzero((k[1:] != k[:-1]).any(axis=1)) + 1).tolist(), len(frame)]
+            columns = {c: frame[c].to_numpy() for c in frame.columns}
+            out = [row for a, b in zip(cuts[:-2], cuts[1:-1]) for row in run({c: v[a:b] for c, v in columns.items()})]
+            held = frame.iloc[cuts[-2] :]
+            yield pd.DataFrame(out, columns=names)
+        if held is not None:
+            yield pd.DataFrame(run({c: held[c].to_numpy() for c in held.columns}), columns=names)
+
+    names = [x.split()[0] for x in schema.split(", ")]
+    parts = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return df.repartition(parts, *keys).sortWithinPartitions(*keys).mapInPandas(stream, schema)
+
+
+def _pairs(g: dict, threshold: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Rows (i, j) and estimates of a tile's pairs of different components.
+
+    A pair is looked at only in the first band that it shares.
+    """
+    lo, hi = (np.flatnonzero(g["_mine"] == g[x][0]) for x in ("_lo", "_hi"))
+    regs, bands = _matrix(g["_regs"]), np.vstack(g["_bands"])[:, : int(g["_band"][0])]
+    found = []
+    for i in lo:
+        j = hi[hi > i] if g["_lo"][0] == g["_hi"][0] else hi
+        j = j[g["root"][j] != g["root"][i]]
+        if len(j):
+            equal = (regs[j] == regs[i]).mean(axis=1)
+            j_ = _may(equal, g["n_shingles"][i], g["n_shingles"][j], threshold) & ~(bands[j] == bands[i]).any(axis=1)
+            found.extend(zip([i] * int(j_.sum()), j[j_], equal[j_]))
+    if not found:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0)
+    i, j, e = zip(*found)
+    return np.array(i), np.array(j), np.array(e)
+
+
+def _rest(members: DataFrame, roots: DataFrame, reps: DataFrame, docs: DataFrame, width: int, least: Fraction, text: str, key: str) -> DataFrame:
+    """Links (u, v) between components of a bucket that no star compared.
+
+    Registers alone first tell which rows of a tile have a partner that may
+    reach the threshold.  Those rows meet again with their texts; pairs are
+    verified there, likeliest first, and skipped once a link joined them.
+    """
+    threshold, tile = float(least), ["_band", "_bits", "_lo", "_hi"]
+    placed = members.where("rep <> center").join(roots, F.col("rep") == F.col("node"), "left").select("_band", "_bits", "n", "rep", F.coalesce("root", "rep").alias("root"))
     placed = staged(placed, "placed")
-    mixed = placed.groupBy("_bucket").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("_bucket")
-    # Classes equal in bucket and component to the center were compared with it.
-    mixed = staged(mixed, "mixed")
-    open_ = placed.join(mixed, "_bucket").where("rep <> center").join(reps, "rep")
+    mixed = staged(placed.groupBy("_band", "_bits").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("_band", "_bits"), "mixed")
     tiles = F.ceil(F.col("n") / TILE).cast("int")
-    mine = F.pmod(F.xxhash64("rep"), tiles).cast("int")
-    dealt = open_.withColumn("_mine", mine).withColumn("_other", F.explode(F.sequence(F.lit(0), tiles - 1)))
-    dealt = dealt.select("_bucket", "rep", "root", "n_shingles", "_bands", "_mine", F.least("_mine", "_other").alias("_lo"), F.greatest("_mine", "_other").alias("_hi"))
-
-    def across(frame: pd.DataFrame) -> pd.DataFrame:
-        lo, hi = frame[frame["_mine"] == frame["_lo"]], frame[frame["_mine"] == frame["_hi"]]
-        if not len(lo) or not len(hi):
-            return pd.DataFrame({"a": [], "b": []}).astype("int64")
-        a, b = (np.vstack([np.asarray(x, np.int64) for x in f["_bands"]]).view(np.uint16) for f in (lo, hi))
-        na, nb = (f["n_shingles"].to_numpy() for f in (lo, hi))
-        found = []
-        for i in range(len(lo)):
-            small = np.minimum(na[i], nb)
-            ok = (lo["root"].iloc[i] != hi["root"].to_numpy()) & (estimate((b == a[i]).mean(axis=1)) >= floor_of(small, threshold)) & (small >= threshold * np.maximum(na[i], nb) - 1e-9)
-            found.extend((lo["rep"].iloc[i], r) for r in hi["rep"].to_numpy()[ok])
-        return pd.DataFrame([(min(x), max(x)) for x in found], columns=["a", "b"]).astype("int64").drop_duplicates()
-
-    return staged(dealt.groupBy("_bucket", "_lo", "_hi").applyInPandas(across, "a long, b long").distinct(), "rest")
+    dealt = placed.join(mixed, ["_band", "_bits"]).join(reps, "rep").withColumn("_mine", F.pmod(F.xxhash64("rep"), tiles).cast("int")).withColumn("_other", F.explode(F.sequence(F.lit(0), tiles - 1)))
+    dealt = dealt.select("_band", "_bits", "rep", "root", "n_shingles", "_bands", "_regs", "_mine", F.least("_mine", "_other").alias("_lo"), F.greatest("_mine", "_other").alias("_hi"))
+
+    def open_rows(g: dict) -> list[tuple]:
+        if len(g["rep"]) < 2:
+            return []
+        i, j, _ = _pairs(g, threshold)
+        return [tuple(g[c][0] for c in tile) + (g["rep"][k],) for k in sorted({*i.tolist(), *j.tolist()})]
+
+    rows = staged(_groups(dealt, tile, open_rows, "_band int, _bits long, _lo int, _hi int, rep long"), "open")
+    texts = docs.select(F.col(key).alias("rep"), F.col(text).alias("_text"))
+    again = dealt.join(rows, [*tile, "rep"]).join(texts, "rep")
+
+    def links(g: dict) -> list[tuple]:
+        up: dict = {}
+
+        def find(x):
+            while up.setdefault(x, x) != x:
+                up[x] = up[up[x]]
+                x = up[x]
+            return x
+
+        i, j, e = _pairs(g, threshold)
+        sets, out = {}, []
+        for k in np.argsort(-e, kind="stable").tolist():
+            a, b = int(i[k]), int(j[k])
+            ra, rb = find(g["root"][a]), find(g["root"][b])
+            if ra == rb:
+                continue
+            x, y = (sets[r] if r in sets else sets.setdefault(r, shingles(g["_text"][r], width)) for r in (a, b))
+            common = len(x & y)
+            if common * least.denominator >= least.numerator * (len(x) + len(y) - common):
+                up[ra] = rb
+                out.append((g["rep"][a], g["rep"][b]))
+        return out
+
+    return staged(_groups(again, tile, links, "u long, v long"), "rest")
