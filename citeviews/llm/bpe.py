@@ -26,17 +26,21 @@ _NEVER = 1 << 60
 
 
 class Memo(dict):
-    """Results for strings met so far; emptied when it has grown too large."""
+    """Results for strings met lately: when one generation is full, it becomes the
+    old one, from which what is met again moves over; the one before is let go."""
 
     def __init__(self, make, most: int = CACHE):
         super().__init__()
-        self.make, self.most = make, most
+        self.make, self.most, self.old = make, most // 2, {}
 
     def __missing__(self, text: str):
-        if len(self) >= self.most:
-            self.clear()
-        got = self.make(text)
+        got = self.old.pop(text, None)
+        if got is None:
+            got = self.make(text)
         if len(text) < 100:
+            if len(self) >= self.most:
+                self.old = dict(self)
+                self.clear()
             self[text] = got
         return got
 
@@ -64,10 +68,19 @@ class Ranks:
         """Tokens of one piece: the lowest-ranked neighbouring pair joins first."""
         if piece in self.ids and self.merges is None:
             return [piece]
-        parts = [piece[i : i + 1] for i in range(len(piece))]
+        return self.join([piece[i : i + 1] for i in range(len(piece))])
+
+    def join(self, parts: list) -> list:
+        """Merge neighbours, the lowest-ranked first, until none may merge."""
         if len(parts) > 400:
             return self._long(parts)
-        order = self._orders(parts)
+        if self.merges is not None:
+            of = self.merges.get
+            order = [of(pair, _NEVER) for pair in zip(parts, parts[1:])]
+        else:
+            of = lambda pair, never, ids=self.ids.get: ids(pair[0] + pair[1], never)
+            ids = self.ids.get
+            order = [ids(a + b, _NEVER) for a, b in zip(parts, parts[1:])]
         while order:
             best = min(order)
             if best == _NEVER:
@@ -76,14 +89,11 @@ class Ranks:
             parts[i : i + 2] = [parts[i] + parts[i + 1]]
             del order[i]
             if i < len(order):
-                order[i] = self._order(parts[i], parts[i + 1])
+                order[i] = of((parts[i], parts[i + 1]), _NEVER)
             if i:
-                order[i - 1] = self._order(parts[i - 1], parts[i])
+                order[i - 1] = of((parts[i - 1], parts[i]), _NEVER)
         return parts
 
-    def _orders(self, parts: list[bytes]) -> list[int]:
-        return list(map(self._order, parts, parts[1:]))
-
     def _long(self, parts: list[bytes]) -> list[bytes]:
         """The same with a heap, for pieces of any length."""
         import heapq

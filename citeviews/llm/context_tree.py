@@ -36,11 +36,14 @@ def stream(texts: list[bytes], depth: int) -> tuple[np.ndarray, np.ndarray]:
     sizes = np.fromiter((len(t) + 1 for t in texts), np.int64, len(texts))
     raw = np.frombuffer(b"".join(pad + t + b"\n" for t in texts), np.uint8).astype(np.uint64)
     starts = np.concatenate([[0], np.cumsum(sizes)])
-    places = np.arange(starts[-1]) + np.repeat(np.arange(1, len(texts) + 1) * depth, sizes)
-    code = np.zeros(len(places), np.uint64)
-    for d in range(depth, -1, -1):
-        code = (code << np.uint64(8)) | raw[places - d]
-    return code, starts
+    code = raw.copy()
+    for d in range(1, depth + 1):
+        code[d:] |= raw[:-d] << np.uint64(8 * d)
+    body = np.ones(len(raw), bool)
+    at = starts[:-1] + np.arange(len(texts)) * depth
+    for d in range(depth):
+        body[at + d] = False
+    return code[body], starts
 
 
 def counted(codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

@@ -52,7 +52,7 @@ def document_frequencies(texts: DataFrame) -> tuple[np.ndarray, int]:
         at = np.flatnonzero(seen)
         yield pd.DataFrame({"bin": np.append(at, -1), "n": np.append(seen[at], n)})
 
-    rows = texts.mapInPandas(count, "bin int, n long").groupBy("bin").agg(F.sum("n").alias("n")).toPandas()
+    rows = texts.mapInPandas(count, "bin int, n long").groupBy("bin").agg(F.sum("n").alias("n")).toArrow().to_pandas()
     df = np.zeros(1 << BITS)
     bins, ns = rows["bin"].to_numpy(), rows["n"].to_numpy()
     df[bins[bins >= 0]] = ns[bins >= 0]
@@ -126,7 +126,7 @@ def fit(train: DataFrame, text: str = "text", lang: str = "lang", key: str = "do
     rows = train.where(F.col(text).isNotNull()).select(F.col(key).alias("_key"), F.col(text).alias("_text"), F.col(lang).alias("_lang"))
     df, total = document_frequencies(rows.select("_text"))
     idf = np.log((1.0 + total) / (1.0 + df)) + 1.0
-    sample = labelled_sample(rows.where(F.col("_lang").isNotNull()), "_lang", "_key", per_label).toPandas()
+    sample = labelled_sample(rows.where(F.col("_lang").isNotNull()), "_lang", "_key", per_label).toArrow().to_pandas()
     sample["order"] = pd.util.hash_pandas_object(sample["_key"].astype(str), index=False).to_numpy()
     sample = sample.sort_values(["order", "_text"], kind="stable")
     labels = sorted(set(sample["_lang"]))

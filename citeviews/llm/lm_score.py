@@ -15,6 +15,8 @@ columns are not read.
 from __future__ import annotations
 
 import math
+import uuid
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -22,14 +24,10 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, UPPER, fold, lower_ascii, split_words, staged
+from .common import fold, staged, words_of
 from .context_tree import Model, counted, stream
 
-BATCH = 2_000_000
-
-
-def _bodies(texts) -> list[bytes]:
-    return [" ".join(split_words(lower_ascii(t))).encode("utf-8", "surrogatepass") for t in texts]
+BATCH, MAX_GRAMS = 2_000_000, 1_500_000
 
 
 def _slices(sizes: list[int]) -> Iterator[slice]:
@@ -44,26 +42,44 @@ def _slices(sizes: list[int]) -> Iterator[slice]:
         yield slice(start, len(sizes))
 
 
-def gram_counts(texts: DataFrame, depth: int) -> DataFrame:
-    """(code, n) of every (context, byte) in the column ``_text``."""
+def counts_of(texts: DataFrame, depth: int) -> tuple[DataFrame, DataFrame]:
+    """(code, n) of every (context, byte) and (word, c) of every word of ``_text``."""
 
     def count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         keys, ns = np.zeros(0, np.uint64), np.zeros(0, np.int64)
         held: list[tuple[np.ndarray, np.ndarray]] = []
+        words: Counter = Counter()
+
+        def grams():
+            return pd.DataFrame({"code": keys.astype(np.int64), "word": None, "n": ns})
+
+        def met():
+            return pd.DataFrame({"code": None, "word": list(words), "n": list(words.values())}).astype({"code": "Int64"})
+
         for batch in batches:
-            bodies = _bodies(batch["_text"])
+            bodies = []
+            for t in batch["_text"]:
+                ws = words_of(t)
+                words.update(ws)
+                bodies.append(b" ".join(ws))
+                if len(words) > 500_000:
+                    yield met()
+                    words.clear()
             for part in _slices([len(b) for b in bodies]):
                 held.append(counted(stream(bodies[part], depth)[0]))
                 if sum(len(k) for k, _ in held) > 2_000_000:
                     keys, ns = _merged([(keys, ns), *held])
                     held = []
             if len(keys) > 2_000_000:
-                yield pd.DataFrame({"code": keys.astype(np.int64), "n": ns})
+                yield grams()
                 keys, ns = keys[:0], ns[:0]
         keys, ns = _merged([(keys, ns), *held])
-        yield pd.DataFrame({"code": keys.astype(np.int64), "n": ns})
+        yield grams()
+        yield met()
 
-    return texts.mapInPandas(count, "code long, n long").groupBy("code").agg(F.sum("n").alias("n"))
+    met = staged(texts.mapInPandas(count, "code long, word binary, n long"), "counts")
+    grams = met.where("code is not null").groupBy("code").agg(F.sum("n").alias("n"))
+    return grams, met.where("word is not null").groupBy("word").agg(F.sum("n").alias("c"))
 
 
 def _merged(parts) -> tuple[np.ndarray, np.ndarray]:
@@ -72,21 +88,26 @@ def _merged(parts) -> tuple[np.ndarray, np.ndarray]:
     return unique, np.bincount(of, np.concatenate([n for _, n in parts]), len(unique)).astype(np.int64)
 
 
-def fit(texts: DataFrame, depth: int = 5, max_grams: int = 2_000_000) -> Model:
-    """The context model of the column ``_text``."""
-    grams = staged(gram_counts(texts, depth), "grams")
+def fit(grams: DataFrame, depth: int = 5, max_grams: int = MAX_GRAMS) -> tuple[np.ndarray, np.ndarray, int]:
+    """What a context model is built from: codes, counts and depth."""
+    grams = staged(grams, "grams")
     while depth > 2 and grams.count() > max_grams:
         depth -= 1
         code = F.col("code").bitwiseAND(F.lit((1 << 8 * (depth + 1)) - 1))
         grams = staged(grams.groupBy(code.alias("code")).agg(F.sum("n").alias("n")), "grams")
-    got = grams.toPandas()
-    return Model(got["code"].to_numpy(np.int64).astype(np.uint64), got["n"].to_numpy(np.int64), depth)
+    got = grams.toArrow()
+    return got["code"].to_numpy().astype(np.uint64), got["n"].to_numpy(), depth
+
 
+_BUILT: dict[str, Model] = {}
 
-def word_counts(texts: DataFrame) -> DataFrame:
-    """(word, c) of every word of the column ``_text``."""
-    words = F.explode(F.split(F.translate("_text", UPPER, LOWER), r"[\x20\x09-\x0D]+"))
-    return texts.select(words.alias("word")).where("word <> ''").groupBy("word").agg(F.count("*").alias("c"))
+
+def _model(name: str, shared) -> Model:
+    """The model of a broadcast, built once in each Python worker."""
+    if name not in _BUILT:
+        _BUILT.clear()
+        _BUILT[name] = Model(*shared.value)
+    return _BUILT[name]
 
 
 def hot_words(counts: DataFrame, max_hot: int) -> tuple[int, pd.DataFrame]:
@@ -97,44 +118,43 @@ def hot_words(counts: DataFrame, max_hot: int) -> tuple[int, pd.DataFrame]:
         if total + r["n"] > max_hot:
             break
         total, least = total + r["n"], r["least"]
-    return least, counts.where(F.col("c") >= least).toPandas()
+    return least, counts.where(F.col("c") >= least).toArrow().to_pandas()
 
 
-def score(docs: DataFrame, text: str = "text", key: str = "doc_id", folds: int = 5, held: int = 1, depth: int = 5, max_grams: int = 2_000_000, max_hot: int = 1 << 18) -> DataFrame:
+def score(docs: DataFrame, text: str = "text", key: str = "doc_id", folds: int = 5, held: int = 1, depth: int = 5, max_grams: int = MAX_GRAMS, max_hot: int = 1 << 17) -> DataFrame:
     """One row per document; see the module's text for what each column holds."""
     spark = docs.sparkSession
     rows = docs.select(F.col(key).alias("_key"), F.coalesce(F.col(text), F.lit("")).alias("_text"), F.coalesce(fold(F.col(key), folds) == held, F.lit(False)).alias("held_out"))
     train = rows.where(~F.col("held_out")).select("_text")
-    model = spark.sparkContext.broadcast(fit(train, depth, max_grams))
-    counts = staged(word_counts(train), "words")
+    grams, words = counts_of(train, depth)
+    model, name = spark.sparkContext.broadcast(fit(grams, depth, max_grams)), uuid.uuid4().hex
+    counts = staged(words, "words")
     ends = train.count()
     words, kinds = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
     total, kinds = words + ends, kinds + (ends > 0)
     least, hot = hot_words(counts, max_hot)
-    table = spark.sparkContext.broadcast(dict(zip(hot["word"], hot["c"].tolist())))
+    table = spark.sparkContext.broadcast(dict(zip(map(bytes, hot["word"]), hot["c"].tolist())))
     scale = math.log10(total + 0.5 * (kinds + 1))
     end_log = math.log10(ends + 0.5) - scale
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        m, known = model.value, {w: (math.log10(c + 0.5) - scale) for w, c in table.value.items()}
+        m, known = _model(name, model), {w: (math.log10(c + 0.5) - scale) for w, c in table.value.items()}
         for batch in batches:
             out = []
-            lists = [split_words(lower_ascii(t)) for t in batch["_text"]]
-            bodies = [" ".join(w).encode("utf-8", "surrogatepass") for w in lists]
-            scores: list[float] = []
-            for part in _slices([len(b) for b in bodies]):
-                codes, starts = stream(bodies[part], m.depth)
-                scores.extend(np.add.reduceat(m.score(codes), starts[:-1]).tolist())
-            for key_, held_, ws, s in zip(batch["_key"], batch["held_out"], lists, scores):
-                logs = [known.get(w) for w in ws]
-                rare = [w for w, x in zip(ws, logs) if x is None]
-                out.append((key_, held_, len(ws) + 1, len(ws) - len(rare) + (ends > 0), math.fsum(x for x in logs if x is not None) + end_log, s, rare))
+            for part in _slices(batch["_text"].str.len().tolist()):
+                lists = [words_of(t) for t in batch["_text"].iloc[part]]
+                codes, starts = stream([b" ".join(w) for w in lists], m.depth)
+                scores = np.add.reduceat(m.score(codes), starts[:-1]).tolist()
+                for key_, held_, ws, s in zip(batch["_key"].iloc[part], batch["held_out"].iloc[part], lists, scores):
+                    logs = list(map(known.get, ws))
+                    rare = [w for w, x in zip(ws, logs) if x is None]
+                    out.append((key_, held_, len(ws) + 1, len(ws) - len(rare) + (ends > 0), math.fsum(x for x in logs if x is not None) + end_log, s, rare))
             frame = pd.DataFrame(out, columns=["_key", "held_out", "n_tokens", "n_known", "base_score", "score", "rare"])
             frame["_key"] = pd.array(frame["_key"], dtype=batch["_key"].dtype if len(frame) else None) if frame["_key"].notna().all() else frame["_key"]
             yield frame
 
     kind = rows.schema["_key"].dataType.simpleString()
-    part = rows.mapInPandas(run, f"_key {kind}, held_out boolean, n_tokens long, n_known long, base_score double, score double, rare array<string>")
+    part = rows.mapInPandas(run, f"_key {kind}, held_out boolean, n_tokens long, n_known long, base_score double, score double, rare array<binary>")
     part = staged(part.withColumn("_row", F.monotonically_increasing_id()), "scored")
     rare = part.select("_row", F.explode("rare").alias("word")).groupBy("_row", "word").agg(F.count("*").alias("k"))
     met = rare.join(counts.where(F.col("c") < least), "word", "left")

@@ -129,7 +129,7 @@ def fit(docs: DataFrame, labels: DataFrame, text: str = "text", key: str = "doc_
     counts = {r["_y"]: r["count"] for r in marked.groupBy("_y").count().collect()}
     sample = labelled_sample(marked, "_y", "_key", per_label)
     rows = docs.select(F.col(key).alias("_key"), F.col(text).alias("_text")).where("_text is not null")
-    got = rows.join(F.broadcast(sample), "_key").toPandas().drop_duplicates("_key").sort_values("_key")
+    got = rows.join(F.broadcast(sample), "_key").toArrow().to_pandas().drop_duplicates("_key").sort_values("_key")
     if not len(got):
         return Model(np.zeros(1 << BITS), -40.0)
     y = got["_y"].to_numpy(np.float64)
