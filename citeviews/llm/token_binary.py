@@ -14,14 +14,15 @@ ends once it holds ``SEGMENT`` ids or more.
 
 from __future__ import annotations
 
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
-import re
 import uuid
 import zlib
 
 import numpy as np
 import pandas as pd
+import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -32,37 +33,42 @@ from .common import shared_dir
 SEGMENT = 1 << 20
 #: Characters that Python takes for blanks and the tokenizer doesn't, or that
 #: may belong to a special token: such texts are encoded in one piece.
-_WHOLE = re.compile("[\x1c-\x1f]|<\\|")
+_WHOLE = ("<|", "\x1c", "\x1d", "\x1e", "\x1f")
+
+
+#: Fixed value: how the vocabulary splits a word without blanks.
+_PIECE = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
+#: Below this letter, normalising to composed form changes nothing.
+_COMPOSED = "\u0250"
 
 
 class WordEncoder:
+    """Ids of texts, word by word; Latin words are split here, others by the library."""
+
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.known: dict[str, bytes] = {}
+        self.merges = self.tokenizer.model.tokenize
+        self.letters = {b: c for c, b in bpe.byte_letters().items()}
+        self.pieces = bpe.Memo(self._piece)
+        self.known = bpe.Memo(self._word)
 
     def whole(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, np.uint32).tobytes()
 
-    def learn(self, words: set[str]) -> None:
-        """Encode words not met before, all in one call."""
-        if len(self.known) > bpe.CACHE:
-            self.known.clear()
-        words = list(words)
-        for w, e in zip(words, self.tokenizer.encode_batch(words, add_special_tokens=False)):
-            self.known[w] = np.array(e.ids, np.uint32).tobytes()
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        lists = [None if _WHOLE.search(t) else t.split() for t in texts]
-        need = {w for ws in lists if ws for w in ws}
-        new = need.difference(self.known)
-        if len(self.known) + len(new) > bpe.CACHE:
-            self.known.clear()
-            new = need
-        self.learn(new)
-        get = self.known.__getitem__
-        return [self.whole(t) if ws is None else b"".join(map(get, ws)) for t, ws in zip(texts, lists)]
+    def _piece(self, piece: str) -> bytes:
+        """The library's merges on a piece; ASCII letters stand for their own bytes."""
+        letters = piece if piece.isascii() else "".join(map(self.letters.__getitem__, piece.encode("utf-8")))
+        return array("I", [t.id for t in self.merges(letters)]).tobytes()
+
+    def _word(self, word: str) -> bytes:
+        if max(word) >= _COMPOSED:
+            return self.whole(word)
+        return b"".join(map(self.pieces.__getitem__, _PIECE.findall(word.lower())))
+
+    def encode(self, text: str) -> bytes:
+        return self.whole(text) if any(x in text for x in _WHOLE) else b"".join(map(self.known.__getitem__, text.split()))
 
 
 @lru_cache(maxsize=2)
@@ -79,10 +85,8 @@ def encode(docs: DataFrame, path: str, end: int | None = 1, text: str = "text",
 
     @F.pandas_udf("binary")
     def ids(texts: pd.Series) -> pd.Series:
-        e, out, texts = encoder(path), [], texts.tolist()
-        for k in range(0, len(texts), 256):
-            out += [x + tail for x in e.encode(texts[k : k + 256])]
-        return pd.Series(out, dtype=object)
+        e = encoder(path)
+        return pd.Series([e.encode(t) + tail for t in texts], dtype=object)
 
     return docs.select(F.col(key).alias("_key"), ids(F.coalesce(F.col(text), F.lit(""))).alias("_ids"))
 
@@ -103,17 +107,18 @@ def write(docs: DataFrame, path: str, out: str, end: int | None = 1, parts: int
     dealt = dealt.sortWithinPartitions("_part", F.col("_key").asc_nulls_first(), F.length("_ids"), "_ids")
 
     def segments(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        keys, ids, total, at, number = [], [], 0, None, 0
+        keys, ids, total, at, inside = [], [], 0, None, 0
 
         def flush():
             flat = np.frombuffer(b"".join(ids), "<u4")
-            return pd.DataFrame({"part": [at], "segment": [number], "n_ids": [len(flat)], "keys": [keys], "sizes": [[len(x) // 4 for x in ids]], "codes": [Codes.of(flat, width).to_bytes()]})
+            return pd.DataFrame({"part": [at], "inside": [inside], "n_ids": [len(flat)], "keys": [keys], "sizes": [[len(x) // 4 for x in ids]], "codes": [Codes.of(flat, width).to_bytes()]})
 
         for batch in batches:
             for p, k, x in zip(batch["_part"], batch["_key"], batch["_ids"]):
                 if ids and (p != at or total >= SEGMENT):
                     yield flush()
-                    keys, ids, total, number = [], [], 0, number + 1
+                    inside = inside + total if p == at else 0
+                    keys, ids, total = [], [], 0
                 at = p
                 keys.append(None if pd.isna(k) else k)
                 ids.append(x)
@@ -122,24 +127,23 @@ def write(docs: DataFrame, path: str, out: str, end: int | None = 1, parts: int
             yield flush()
 
     kind = encoded.schema["_key"].dataType.simpleString()
-    dealt.mapInPandas(segments, f"part int, segment int, n_ids long, keys array<{kind}>, sizes array<int>, codes binary").write.parquet(out)
+    dealt.mapInPandas(segments, f"part int, inside long, n_ids long, keys array<{kind}>, sizes array<int>, codes binary").write.parquet(out)
 
 
 def read(spark: SparkSession, path: str) -> DataFrame:
-    """(part, segment, first, keys, sizes, codes): segments and the ids before each."""
+    """The segments, with ``first``: how many ids stand before each.
+
+    A segment knows what stands before it in its part; parts are as many as
+    ``write`` was told to make, and one total for each is broadcast.
+    """
     rows = spark.read.parquet(path)
     totals = rows.groupBy("part").agg(F.sum("n_ids").alias("n")).orderBy("part").collect()
     before, total = [], 0
-    for r in totals:  # one row for each part written
+    for r in totals:
         before.append((r["part"], total))
         total += r["n"]
     starts = spark.createDataFrame(before, "part int, before long")
-    from pyspark.sql import Window
-
-    inside = F.sum("n_ids").over(Window.partitionBy("part").orderBy("segment").rowsBetween(Window.unboundedPreceding, -1))
-    light = rows.select("part", "segment", "n_ids").withColumn("inside", F.coalesce(inside, F.lit(0))).join(F.broadcast(starts), "part")
-    light = light.select("part", "segment", (F.col("before") + F.col("inside")).alias("first"))
-    return rows.join(light, ["part", "segment"])
+    return rows.join(F.broadcast(starts), "part").withColumn("first", F.col("before") + F.col("inside"))
 
 
 def documents(segments: DataFrame) -> DataFrame:
