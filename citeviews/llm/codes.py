@@ -24,15 +24,16 @@ class Codes:
 
     @classmethod
     def of(cls, ids: np.ndarray, width: int = 8) -> "Codes":
-        rest, levels = np.asarray(ids, np.uint64), []
+        ids = np.asarray(ids)
+        rest, levels = ids.astype(ids.dtype if ids.dtype.kind == "u" else np.uint64), []
         n = len(rest)
         kind = np.uint8 if width <= 8 else np.uint16 if width <= 16 else np.uint32
         while True:
-            more = rest >> np.uint64(width)
+            more = rest >> rest.dtype.type(width) if width < 8 * rest.itemsize else np.zeros_like(rest)
             on = more > 0
             bits = np.packbits(on, bitorder="little")
             ranks = np.concatenate([[0], np.cumsum(np.add.reduceat(on, np.arange(0, len(on), STEP)))]).astype(np.uint32) if len(on) else np.zeros(1, np.uint32)
-            levels.append(((rest & np.uint64((1 << width) - 1)).astype(kind), bits, ranks))
+            levels.append(((rest & rest.dtype.type((1 << min(width, 8 * rest.itemsize)) - 1)).astype(kind), bits, ranks))
             rest = more[on]
             if not len(rest):
                 return cls(n, width, levels)

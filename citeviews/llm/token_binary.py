@@ -42,6 +42,10 @@ _PIECE = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}
 _COMPOSED = "\u0250"
 
 
+def narrow(size: int) -> bool:
+    return size <= 1 << 16
+
+
 class WordEncoder:
     """Ids of texts, word by word; Latin words are split here, others by the library."""
 
@@ -50,22 +54,28 @@ class WordEncoder:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.merges = self.tokenizer.model.tokenize
+        self.kind = "H" if narrow(self.tokenizer.get_vocab_size()) else "I"
         self.letters = {b: c for c, b in bpe.byte_letters().items()}
-        self.pieces = bpe.Memo(self._piece)
-        self.known = bpe.Memo(self._word)
+        self.pieces = bpe.Memo(self._piece, 300_000)
+        self.known = bpe.Memo(self._word, 400_000)
 
     def whole(self, text: str) -> bytes:
-        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, np.uint32).tobytes()
+        return array(self.kind, self.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
 
     def _piece(self, piece: str) -> bytes:
         """The library's merges on a piece; ASCII letters stand for their own bytes."""
         letters = piece if piece.isascii() else "".join(map(self.letters.__getitem__, piece.encode("utf-8")))
-        return array("I", [t.id for t in self.merges(letters)]).tobytes()
+        return array(self.kind, [t.id for t in self.merges(letters)]).tobytes()
 
     def _word(self, word: str) -> bytes:
-        if max(word) >= _COMPOSED:
+        if not word.isascii() and max(word) >= _COMPOSED:
             return self.whole(word)
-        return b"".join(map(self.pieces.__getitem__, _PIECE.findall(word.lower())))
+        word = word.lower()
+        if word.isalpha():
+            return self.pieces[word]
+        if word[:-1].isalpha() and word[-1] in ".,":
+            return self.pieces[word[:-1]] + self.pieces[word[-1]]
+        return b"".join(map(self.pieces.__getitem__, _PIECE.findall(word)))
 
     def encode(self, text: str) -> bytes:
         return self.whole(text) if any(x in text for x in _WHOLE) else b"".join(map(self.known.__getitem__, text.split()))
@@ -80,12 +90,12 @@ def encoder(path: str) -> WordEncoder:
 
 
 def encode(docs: DataFrame, path: str, end: int | None = 1, text: str = "text", key: str = "doc_id") -> DataFrame:
-    """(_key, _ids): ids as little-endian 32-bit integers, the end id last."""
-    tail = b"" if end is None else np.array([end], np.uint32).tobytes()
+    """(_key, _ids): ids as bytes (16 or 32 bits by the size of the vocabulary), the end id last."""
 
     @F.pandas_udf("binary")
     def ids(texts: pd.Series) -> pd.Series:
         e = encoder(path)
+        tail = b"" if end is None else array(e.kind, [end]).tobytes()
         return pd.Series([e.encode(t) + tail for t in texts], dtype=object)
 
     return docs.select(F.col(key).alias("_key"), ids(F.coalesce(F.col(text), F.lit(""))).alias("_ids"))
@@ -107,11 +117,12 @@ def write(docs: DataFrame, path: str, out: str, end: int | None = 1, parts: int
     dealt = dealt.sortWithinPartitions("_part", F.col("_key").asc_nulls_first(), F.length("_ids"), "_ids")
 
     def segments(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        kind_ = np.dtype(encoder(path).kind)
         keys, ids, total, at, inside = [], [], 0, None, 0
 
         def flush():
-            flat = np.frombuffer(b"".join(ids), "<u4")
-            return pd.DataFrame({"part": [at], "inside": [inside], "n_ids": [len(flat)], "keys": [keys], "sizes": [[len(x) // 4 for x in ids]], "codes": [Codes.of(flat, width).to_bytes()]})
+            flat = np.frombuffer(b"".join(ids), kind_)
+            return pd.DataFrame({"part": [at], "inside": [inside], "n_ids": [len(flat)], "keys": [keys], "sizes": [[len(x) // kind_.itemsize for x in ids]], "codes": [Codes.of(flat, width).to_bytes()]})
 
         for batch in batches:
             for p, k, x in zip(batch["_part"], batch["_key"], batch["_ids"]):
@@ -122,7 +133,7 @@ def write(docs: DataFrame, path: str, out: str, end: int | None = 1, parts: int
                 at = p
                 keys.append(None if pd.isna(k) else k)
                 ids.append(x)
-                total += len(x) // 4
+                total += len(x) // kind_.itemsize
         if ids:
             yield flush()
 

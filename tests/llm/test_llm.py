@@ -72,7 +72,8 @@ def test_encoders_equal_libraries(text):
     from tokenizers import Tokenizer
 
     assert token_counts.counter(BYTE).count(text) == len(_tok(BYTE, Tokenizer).encode(text, add_special_tokens=False).ids)
-    own = np.frombuffer(token_binary.encoder(WORD).encode(text), np.uint32).tolist()
+    e = token_binary.encoder(WORD)
+    own = np.frombuffer(e.encode(text), e.kind).tolist()
     assert own == _tok(WORD, Tokenizer).encode(text, add_special_tokens=False).ids
     e = byte_bpe.encoder(MULTI)
     assert e.encode(text, 7, 4) == e.encode(text) and e.decode(e.encode(text)) == text.encode()
