@@ -21,6 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bpe
+from .common import bounded_batches
 
 CHUNK, OVERLAP = 1 << 16, 1 << 10
 
@@ -44,8 +45,8 @@ class Encoder:
     def __init__(self, path: str):
         self.ranks = bpe.tiktoken_ranks(path)
         self.bytes_of = {i: b for b, i in self.ranks.ids.items()}
-        self.pieces = bpe.Memo(self._piece)
-        self.known = bpe.Memo(lambda u: tuple(chain.from_iterable(map(self.pieces.__getitem__, bpe.PIECE.findall(u)))))
+        self.pieces = bpe.Memo(self._piece, 250_000)
+        self.known = bpe.Memo(lambda u: tuple(chain.from_iterable(map(self.pieces.__getitem__, bpe.PIECE.findall(u))), 400_000))
 
     def _piece(self, piece: str) -> tuple[int, ...]:
         ids = self.ranks.ids
@@ -94,7 +95,7 @@ def encode(docs: DataFrame, path: str, text: str = "text", key: str = "doc_id",
     Short texts are encoded where they are read.  Chunks of long ones are dealt
     to all tasks, split and encoded there, and meet again by text.
     """
-    rows = docs.select(F.col(key).alias("_key"), F.coalesce(F.col(text), F.lit("")).alias("_text"))
+    rows = bounded_batches(docs).select(F.col(key).alias("_key"), F.coalesce(F.col(text), F.lit("")).alias("_text"))
 
     @F.pandas_udf("array<int>")
     def whole(texts: pd.Series) -> pd.Series:
@@ -144,7 +145,7 @@ def digests(docs: DataFrame, path: str, text: str = "text", key: str = "doc_id")
 
     The same encoder and decoder as above, in one pass for short texts.
     """
-    rows = docs.select(F.col(key).alias("_key"), F.coalesce(F.col(text), F.lit("")).alias("_text"))
+    rows = bounded_batches(docs).select(F.col(key).alias("_key"), F.coalesce(F.col(text), F.lit("")).alias("_text"))
     far = CHUNK + OVERLAP
 
     def sums(lists) -> pd.DataFrame:

@@ -20,6 +20,16 @@ def words_of(text: str | None) -> list[bytes]:
     return (text or "").encode("utf-8", "surrogatepass").lower().split()
 
 
+def bounded_batches(docs: DataFrame, rows: int = 1000) -> DataFrame:
+    """``docs``; its texts reach Python at most ``rows`` at a time, so that a batch
+    of long texts stays small.  Sets a session setting that may change at run time.
+    """
+    conf, name = docs.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(conf.get(name)) <= rows:
+        conf.set(name, str(rows))
+    return docs
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder all executors share; a temporary one only where none is set."""
     sc = spark.sparkContext

@@ -22,7 +22,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fold, labelled_sample
+from .common import bounded_batches, fold, labelled_sample
 
 BITS = 15
 LETTER = regex.compile(r"\p{L}")
@@ -123,7 +123,7 @@ def best_temperature(logits: np.ndarray, y: np.ndarray) -> float:
 
 def fit(train: DataFrame, text: str = "text", lang: str = "lang", key: str = "doc_id", per_label: int = 1200) -> Model:
     """Learn from the rows given, all of them for frequencies."""
-    rows = train.where(F.col(text).isNotNull()).select(F.col(key).alias("_key"), F.col(text).alias("_text"), F.col(lang).alias("_lang"))
+    rows = bounded_batches(train).where(F.col(text).isNotNull()).select(F.col(key).alias("_key"), F.col(text).alias("_text"), F.col(lang).alias("_lang"))
     df, total = document_frequencies(rows.select("_text"))
     idf = np.log((1.0 + total) / (1.0 + df)) + 1.0
     sample = labelled_sample(rows.where(F.col("_lang").isNotNull()), "_lang", "_key", per_label).toArrow().to_pandas()
@@ -144,7 +144,7 @@ def fit(train: DataFrame, text: str = "text", lang: str = "lang", key: str = "do
 
 def predict(docs: DataFrame, model: Model, text: str = "text", out: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
     """Adds the predicted language and its probability; keeps all other columns."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    shared = bounded_batches(docs).sparkSession.sparkContext.broadcast(model)
 
     @F.pandas_udf("lang string, score double")
     def guess(texts: pd.Series) -> pd.DataFrame:

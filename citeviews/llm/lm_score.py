@@ -24,7 +24,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fold, staged, words_of
+from .common import bounded_batches, fold, staged, words_of
 from .context_tree import Model, counted, stream
 
 BATCH, MAX_GRAMS = 2_000_000, 1_500_000
@@ -124,7 +124,7 @@ def hot_words(counts: DataFrame, max_hot: int) -> tuple[int, pd.DataFrame]:
 def score(docs: DataFrame, text: str = "text", key: str = "doc_id", folds: int = 5, held: int = 1, depth: int = 5, max_grams: int = MAX_GRAMS, max_hot: int = 1 << 17) -> DataFrame:
     """One row per document; see the module's text for what each column holds."""
     spark = docs.sparkSession
-    rows = docs.select(F.col(key).alias("_key"), F.coalesce(F.col(text), F.lit("")).alias("_text"), F.coalesce(fold(F.col(key), folds) == held, F.lit(False)).alias("held_out"))
+    rows = bounded_batches(docs).select(F.col(key).alias("_key"), F.coalesce(F.col(text), F.lit("")).alias("_text"), F.coalesce(fold(F.col(key), folds) == held, F.lit(False)).alias("held_out"))
     train = rows.where(~F.col("held_out")).select("_text")
     grams, words = counts_of(train, depth)
     model, name = spark.sparkContext.broadcast(fit(grams, depth, max_grams)), uuid.uuid4().hex

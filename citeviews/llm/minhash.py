@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, staged, words_of
+from .common import bounded_batches, components, staged, words_of
 
 REGISTERS, BAND, MANTISSA, TILE = 192, 6, 10, 512
 BANDS = REGISTERS // BAND
@@ -55,7 +55,7 @@ class _Hashes(dict):
     """64-bit hashes of words met so far."""
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 400_000:
+        if len(self) > 100_000:
             self.clear()
         h = xxhash.xxh3_64_intdigest(word)
         if len(word) < 100:
@@ -143,7 +143,7 @@ def signatures(docs: DataFrame, width: int, text: str = "text", key: str = "doc_
                 out.append((0, None, None, None))
         return pd.DataFrame(out, columns=["n", "set", "bands", "regs"])
 
-    rows = docs.select(F.col(key).alias("_key"), of(F.col(text)).alias("_s"))
+    rows = bounded_batches(docs).select(F.col(key).alias("_key"), of(F.col(text)).alias("_s"))
     return rows.select("_key", F.col("_s.n").alias("n_shingles"), F.col("_s.set").alias("_set"), F.col("_s.bands").alias("_bands"), F.col("_s.regs").alias("_regs"))
 
 

@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 from . import bpe
 from .codes import Codes
-from .common import shared_dir
+from .common import bounded_batches, shared_dir
 
 SEGMENT = 1 << 20
 #: Characters that Python takes for blanks and the tokenizer doesn't, or that
@@ -98,7 +98,7 @@ def encode(docs: DataFrame, path: str, end: int | None = 1, text: str = "text",
         tail = b"" if end is None else array(e.kind, [end]).tobytes()
         return pd.Series([e.encode(t) + tail for t in texts], dtype=object)
 
-    return docs.select(F.col(key).alias("_key"), ids(F.coalesce(F.col(text), F.lit(""))).alias("_ids"))
+    return bounded_batches(docs).select(F.col(key).alias("_key"), ids(F.coalesce(F.col(text), F.lit(""))).alias("_ids"))
 
 
 def write(docs: DataFrame, path: str, out: str, end: int | None = 1, parts: int | None = None, width: int = 8, text: str = "text", key: str = "doc_id") -> None:

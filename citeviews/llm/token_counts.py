@@ -19,6 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bpe
+from .common import bounded_batches
 
 
 class PrefixTable:
@@ -103,7 +104,7 @@ def count_tokens(docs: DataFrame, path: str, text: str = "text", key: str = "doc
         count = counter(path).count
         return pd.Series([count(t) if t else 0 for t in texts], dtype="int64")
 
-    rows = docs.select(F.col(key), F.coalesce(F.col(text), F.lit("")).alias("_text"))
+    rows = bounded_batches(docs).select(F.col(key), F.coalesce(F.col(text), F.lit("")).alias("_text"))
     counted = rows.select(key, F.octet_length("_text").cast("long").alias("n_bytes"), tokens("_text").alias("n_tokens"))
     return counted.withColumn("over_limit", F.col("n_tokens") > limit)
 

@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fold, labelled_sample
+from .common import bounded_batches, fold, labelled_sample
 
 BITS = 20
 SENTENCE = re.compile(r"[.!?\n]+")
@@ -140,7 +140,7 @@ def fit(docs: DataFrame, labels: DataFrame, text: str = "text", key: str = "doc_
 
 def score(docs: DataFrame, model: Model, text: str = "text", threshold: float = 0.7) -> DataFrame:
     """Adds ``score`` and ``predicted``."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    shared = bounded_batches(docs).sparkSession.sparkContext.broadcast(model)
 
     @F.pandas_udf("double")
     def of(texts: pd.Series) -> pd.Series:
@@ -151,7 +151,7 @@ def score(docs: DataFrame, model: Model, text: str = "text", threshold: float =
 
 def offending(docs: DataFrame, model: Model, text: str = "text", key: str = "doc_id", threshold: float = 0.5) -> DataFrame:
     """(key, sentence_no, sentence, score) of the sentences that offend."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    shared = bounded_batches(docs).sparkSession.sparkContext.broadcast(model)
 
     @F.pandas_udf("array<struct<sentence_no:int,sentence:string,score:double>>")
     def of(texts: pd.Series) -> pd.Series:
