@@ -46,7 +46,7 @@ class Encoder:
         self.ranks = bpe.tiktoken_ranks(path)
         self.bytes_of = {i: b for b, i in self.ranks.ids.items()}
         self.pieces = bpe.Memo(self._piece, 250_000)
-        self.known = bpe.Memo(lambda u: tuple(chain.from_iterable(map(self.pieces.__getitem__, bpe.PIECE.findall(u))), 400_000))
+        self.known = bpe.Memo(lambda u: tuple(chain.from_iterable(map(self.pieces.__getitem__, bpe.PIECE.findall(u)))), 400_000)
 
     def _piece(self, piece: str) -> tuple[int, ...]:
         ids = self.ranks.ids
