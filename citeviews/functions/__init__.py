@@ -7,6 +7,7 @@ import json
 import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import udtf
 
 from ..operators.approaches import Prepared
@@ -61,7 +62,7 @@ def register_render(spark: SparkSession, name: str = "cite_render") -> None:
     spark.udf.register(name, render, "string")
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def merge_citations_agg(values: pd.Series) -> str:
     """Citation objects in JSON merged into one; conflicting scalars become lists."""
     out: dict = {}
