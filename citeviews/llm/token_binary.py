@@ -17,6 +17,8 @@ from __future__ import annotations
 from array import array
 from collections.abc import Iterator
 from functools import lru_cache
+import re
+import unicodedata
 import uuid
 import zlib
 
@@ -42,12 +44,30 @@ _PIECE = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}
 _COMPOSED = "\u0250"
 
 
+def _latin_pieces() -> re.Pattern:
+    """The same split for texts whose characters all fit one byte."""
+    kinds = {c: unicodedata.category(c)[0] for c in map(chr, range(256))}
+    letters, numbers = (re.escape("".join(c for c, k in kinds.items() if k == x)) for x in "LN")
+    return re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{letters}]+|[{numbers}]|[^\s{letters}{numbers}]+")
+
+
+_LATIN_PIECE = _latin_pieces()
+
+
+def latin(text: str) -> bool:
+    try:
+        return text.isascii() or text.encode("latin-1") is not None
+    except UnicodeEncodeError:
+        return False
+
+
 def narrow(size: int) -> bool:
     return size <= 1 << 16
 
 
 class WordEncoder:
-    """Ids of texts, word by word; Latin words are split here, others by the library."""
+    """Ids of texts.  Texts of one-byte characters are split into pieces at once,
+    others word by word: Latin words here, the rest by the library."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -56,15 +76,15 @@ class WordEncoder:
         self.merges = self.tokenizer.model.tokenize
         self.kind = "H" if narrow(self.tokenizer.get_vocab_size()) else "I"
         self.letters = {b: c for c, b in bpe.byte_letters().items()}
-        self.pieces = bpe.Memo(self._piece, 300_000)
-        self.known = bpe.Memo(self._word, 400_000)
+        self.pieces = bpe.Memo(self._piece, 800_000)
+        self.known = bpe.Memo(self._word, 100_000)
 
     def whole(self, text: str) -> bytes:
         return array(self.kind, self.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
 
     def _piece(self, piece: str) -> bytes:
-        """The library's merges on a piece; ASCII letters stand for their own bytes."""
-        letters = piece if piece.isascii() else "".join(map(self.letters.__getitem__, piece.encode("utf-8")))
+        """The library's merges on a piece; printable ASCII stands for its own bytes."""
+        letters = piece if piece.isascii() and piece.isprintable() else "".join(map(self.letters.__getitem__, piece.encode("utf-8")))
         return array(self.kind, [t.id for t in self.merges(letters)]).tobytes()
 
     def _word(self, word: str) -> bytes:
@@ -78,7 +98,11 @@ class WordEncoder:
         return b"".join(map(self.pieces.__getitem__, _PIECE.findall(word)))
 
     def encode(self, text: str) -> bytes:
-        return self.whole(text) if any(x in text for x in _WHOLE) else b"".join(map(self.known.__getitem__, text.split()))
+        if any(x in text for x in _WHOLE):
+            return self.whole(text)
+        if latin(text):
+            return b"".join(map(self.pieces.__getitem__, _LATIN_PIECE.findall(text.lower())))
+        return b"".join(map(self.known.__getitem__, text.split()))
 
 
 @lru_cache(maxsize=2)

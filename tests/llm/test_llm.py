@@ -79,6 +79,15 @@ def test_encoders_equal_libraries(text):
     assert e.encode(text, 7, 4) == e.encode(text) and e.decode(e.encode(text)) == text.encode()
 
 
+@settings(max_examples=200, deadline=None)
+@given(st.text(alphabet=st.characters(max_codepoint=255), max_size=40))
+def test_one_byte_texts_encode_like_the_library(text):
+    from tokenizers import Tokenizer
+
+    e = token_binary.encoder(WORD)
+    assert np.frombuffer(e.encode(text), e.kind).tolist() == _tok(WORD, Tokenizer).encode(text, add_special_tokens=False).ids
+
+
 _KNOWN = {}
 
 
