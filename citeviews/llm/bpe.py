@@ -66,21 +66,31 @@ class Ranks:
 
     def parts(self, piece: bytes) -> list[bytes]:
         """Tokens of one piece: the lowest-ranked neighbouring pair joins first."""
-        if piece in self.ids and self.merges is None:
+        if self.merges is not None or len(piece) > 400:
+            return [piece] if self.merges is None and piece in self.ids else self.join([piece[i : i + 1] for i in range(len(piece))])
+        if piece in self.ids:
             return [piece]
-        return self.join([piece[i : i + 1] for i in range(len(piece))])
+        cuts = list(range(len(piece) + 1))
+        rank = self.ids.get
+        order = [rank(piece[i : i + 2], _NEVER) for i in range(len(piece) - 1)]
+        while order:
+            best = min(order)
+            if best == _NEVER:
+                break
+            i = order.index(best)
+            del order[i], cuts[i + 1]
+            if i < len(order):
+                order[i] = rank(piece[cuts[i] : cuts[i + 2]], _NEVER)
+            if i:
+                order[i - 1] = rank(piece[cuts[i - 1] : cuts[i + 1]], _NEVER)
+        return [piece[a:b] for a, b in zip(cuts, cuts[1:])]
 
     def join(self, parts: list) -> list:
         """Merge neighbours, the lowest-ranked first, until none may merge."""
         if len(parts) > 400:
             return self._long(parts)
-        if self.merges is not None:
-            of = self.merges.get
-            order = [of(pair, _NEVER) for pair in zip(parts, parts[1:])]
-        else:
-            of = lambda pair, never, ids=self.ids.get: ids(pair[0] + pair[1], never)
-            ids = self.ids.get
-            order = [ids(a + b, _NEVER) for a, b in zip(parts, parts[1:])]
+        of = self.merges.get if self.merges is not None else lambda pair, never: self.ids.get(pair[0] + pair[1], never)
+        order = [of(pair, _NEVER) for pair in zip(parts, parts[1:])]
         while order:
             best = min(order)
             if best == _NEVER:

@@ -44,23 +44,27 @@ def meeting(left: np.ndarray, right: np.ndarray) -> int:
 class Encoder:
     def __init__(self, path: str):
         self.ranks = bpe.tiktoken_ranks(path)
-        self.bytes_of = {i: b for b, i in self.ranks.ids.items()}
-        self.pieces = bpe.Memo(self._piece, 250_000)
-        self.known = bpe.Memo(lambda u: tuple(chain.from_iterable(map(self.pieces.__getitem__, bpe.PIECE.findall(u)))), 400_000)
+        self.bytes_of: list = [None] * (1 + max(self.ranks.ids.values()))
+        for token, i in self.ranks.ids.items():
+            self.bytes_of[i] = token
+        self.kind = np.dtype("<u2" if len(self.bytes_of) <= 1 << 16 else "<u4")
+        self.known = bpe.Memo(self._unit, 400_000)
 
-    def _piece(self, piece: str) -> tuple[int, ...]:
-        ids = self.ranks.ids
-        return tuple(ids[t] for t in self.ranks.parts(piece.encode("utf-8")))
+    def _unit(self, unit: str) -> bytes:
+        """Ids of one unit, packed."""
+        ids, parts = self.ranks.ids, self.ranks.parts
+        tokens = chain.from_iterable(parts(p.encode("utf-8")) for p in bpe.PIECE.findall(unit))
+        return np.fromiter(map(ids.__getitem__, tokens), self.kind).tobytes()
 
-    def ids(self, units: list[str]) -> list[int]:
-        return list(chain.from_iterable(map(self.known.__getitem__, units)))
+    def ids(self, units: list[str]) -> np.ndarray:
+        return np.frombuffer(b"".join(map(self.known.__getitem__, units)), self.kind)
 
     def decode(self, ids) -> bytes:
-        return b"".join(map(self.bytes_of.__getitem__, ids))
+        return b"".join(map(self.bytes_of.__getitem__, ids.tolist() if isinstance(ids, np.ndarray) else ids))
 
     def encode(self, text: str, chunk: int = CHUNK, overlap: int = OVERLAP) -> list[int]:
         """Ids of one text, chunk by chunk."""
-        return self.ids(list(chain.from_iterable(stitch([bpe.UNIT.findall(text[a:b]) for a, b in spans(len(text), chunk, overlap)], spans(len(text), chunk, overlap)))))
+        return self.ids(list(chain.from_iterable(stitch([bpe.UNIT.findall(text[a:b]) for a, b in spans(len(text), chunk, overlap)], spans(len(text), chunk, overlap))))).tolist()
 
 
 def spans(n: int, chunk: int, overlap: int) -> list[tuple[int, int]]:
@@ -100,7 +104,7 @@ def encode(docs: DataFrame, path: str, text: str = "text", key: str = "doc_id",
     @F.pandas_udf("array<int>")
     def whole(texts: pd.Series) -> pd.Series:
         e = encoder(path)
-        return pd.Series([e.ids(bpe.UNIT.findall(t)) for t in texts])
+        return pd.Series([e.ids(bpe.UNIT.findall(t)).astype(np.int32) for t in texts])
 
     short = rows.where(F.length("_text") <= chunk + overlap).select("_key", whole("_text").alias("ids"))
     return short.unionByName(_long(rows.where(F.length("_text") > chunk + overlap), path, chunk, overlap)).withColumnRenamed("_key", key)
@@ -123,7 +127,7 @@ def _long(rows: DataFrame, path: str, chunk: int, overlap: int) -> DataFrame:
         batch = batch.sort_values("_k")
         at = [(int(k) * chunk, 0) for k in batch["_k"]]
         ids = encoder(path).ids(list(chain.from_iterable(stitch([list(u) for u in batch["_units"]], at))))
-        return pd.DataFrame({"_key": [batch["_key"].iloc[0]], "ids": [ids]})
+        return pd.DataFrame({"_key": [batch["_key"].iloc[0]], "ids": [ids.astype(np.int32)]})
 
     kind = rows.schema["_key"].dataType.simpleString()
     return dealt.withColumn("_units", split("_text")).groupBy("_mark", "_row").applyInPandas(join, f"_key {kind}, ids array<int>")
@@ -151,7 +155,7 @@ def digests(docs: DataFrame, path: str, text: str = "text", key: str = "doc_id")
     def sums(lists) -> pd.DataFrame:
         e = encoder(path)
         sha = lambda b: hashlib.sha256(b).hexdigest()
-        return pd.DataFrame([(len(x), sha(",".join(map(str, x)).encode()), sha(e.decode(x))) for x in lists], columns=["n_tokens", "ids_sha256", "decoded_sha256"])
+        return pd.DataFrame([(len(x), sha(",".join(map(str, x)).encode()), sha(e.decode(x))) for x in (ids.tolist() for ids in lists)], columns=["n_tokens", "ids_sha256", "decoded_sha256"])
 
     @F.pandas_udf("n_tokens long, ids_sha256 string, decoded_sha256 string")
     def of_texts(texts: pd.Series) -> pd.DataFrame:
@@ -160,7 +164,7 @@ def digests(docs: DataFrame, path: str, text: str = "text", key: str = "doc_id")
 
     @F.pandas_udf("n_tokens long, ids_sha256 string, decoded_sha256 string")
     def of_ids(lists: pd.Series) -> pd.DataFrame:
-        return sums(x.tolist() for x in lists)
+        return sums(lists)
 
     short = rows.where(F.length("_text") <= far).select("_key", of_texts("_text").alias("d"))
     long = _long(rows.where(F.length("_text") > far), path, CHUNK, OVERLAP).select("_key", of_ids("ids").alias("d"))
