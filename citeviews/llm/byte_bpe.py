@@ -12,6 +12,7 @@ an empty table gives an empty result; other columns are not read.
 from __future__ import annotations
 
 import hashlib
+from array import array
 from functools import lru_cache
 from itertools import chain
 
@@ -47,14 +48,16 @@ class Encoder:
         self.bytes_of: list = [None] * (1 + max(self.ranks.ids.values()))
         for token, i in self.ranks.ids.items():
             self.bytes_of[i] = token
-        self.kind = np.dtype("<u2" if len(self.bytes_of) <= 1 << 16 else "<u4")
+        self.kind = "H" if len(self.bytes_of) <= 1 << 16 else "I"
         self.known = bpe.Memo(self._unit, 400_000)
 
     def _unit(self, unit: str) -> bytes:
         """Ids of one unit, packed."""
         ids, parts = self.ranks.ids, self.ranks.parts
-        tokens = chain.from_iterable(parts(p.encode("utf-8")) for p in bpe.PIECE.findall(unit))
-        return np.fromiter(map(ids.__getitem__, tokens), self.kind).tobytes()
+        word = unit[1:] if unit[0] == " " else unit
+        if word.isascii() and word.isalpha():  # one piece, as most units are
+            return array(self.kind, map(ids.__getitem__, parts(unit.encode()))).tobytes()
+        return array(self.kind, [ids[t] for p in bpe.PIECE.findall(unit) for t in parts(p.encode("utf-8"))]).tobytes()
 
     def ids(self, units: list[str]) -> np.ndarray:
         return np.frombuffer(b"".join(map(self.known.__getitem__, units)), self.kind)
