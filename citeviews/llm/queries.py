@@ -72,7 +72,7 @@ FROM m GROUP BY doc_id
 
 _LINKS = """
 WITH v AS (
-  SELECT vec_id, list_transform(embedding, x -> x::DOUBLE) AS e FROM embeddings
+  SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings
 ), n AS (SELECT vec_id, e, sqrt(list_inner_product(e, e)) AS s FROM v
 ), p AS (
   SELECT a.vec_id AS u, b.vec_id AS w FROM n a JOIN n b ON a.vec_id <> b.vec_id
