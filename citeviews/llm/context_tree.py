@@ -83,38 +83,79 @@ class Slots:
         return found
 
 
+def _kt(zero: np.ndarray, one: np.ndarray) -> np.ndarray:
+    return _lgamma(zero + 0.5) + _lgamma(one + 0.5) - _lgamma(zero + one + 1.0) - math.log(math.pi)
+
+
+def _last(d: int, j: int) -> np.uint64:
+    """Bits of a node's key that name the node ``d`` bytes of context deep."""
+    return np.uint64((1 << (8 * d + j)) - 1)
+
+
+class Top:
+    """Nodes less than ``low`` bytes deep, shared by all branches.
+
+    ``codes`` and ``counts`` are those of ``low - 1`` bytes of context; ``below``
+    holds, for each leading number of bits, (nodes, summed log weights) of what
+    hangs below the nodes of that depth.
+    """
+
+    def __init__(self, codes: np.ndarray, counts: np.ndarray, below: list[tuple[np.ndarray, np.ndarray]], low: int):
+        self.levels: list[list[tuple[np.ndarray, np.ndarray, np.ndarray]]] = []
+        for j in range(8):
+            nodes, sums, made = *below[j], []
+            for d in range(low - 1, -1, -1):
+                g, inverse = np.unique(codes & _last(d + 1, 0), return_inverse=True)
+                keys, _, zero, one = Model._nodes(g, np.bincount(inverse, counts, len(g)), j)
+                kt = _kt(zero, one)
+                parts = np.bincount(np.searchsorted(keys, nodes & _last(d, j)), sums, len(keys))
+                weighted = np.logaddexp(kt, parts) - _LN2
+                made.append((keys, (one + 0.5) / (zero + one + 1.0), np.exp(kt - _LN2 - weighted)))
+                nodes, sums = keys, weighted
+            self.levels.append(made)
+
+
 class Model:
-    """Built from (context, byte) codes and counts; gives log10 probabilities."""
+    """Built from (context, byte) codes and counts; gives log10 probabilities.
 
-    def __init__(self, codes: np.ndarray, counts: np.ndarray, depth: int):
+    A branch holds all codes of some contexts of ``low`` bytes: nodes at least
+    that deep are its own, the others those of ``top``.  Without a top it only
+    gives ``below``, what a top is built from.
+    """
+
+    def __init__(self, codes: np.ndarray, counts: np.ndarray, depth: int, low: int = 0, top: Top | None = None):
         self.depth = depth
         order = np.argsort(codes)
         codes, counts = codes[order], counts[order].astype(np.float64)
         full = codes
         log10 = np.zeros(len(full))
-        self.keys, self.one, self.keep = [], [], []
-        grams, back = [], []
-        for d in range(depth + 1):
-            g, inverse = np.unique(full & np.uint64((1 << 8 * (d + 1)) - 1), return_inverse=True)
-            grams.append((g, np.bincount(inverse, counts, len(g))))
-            back.append(inverse.astype(np.int32))
+        self.keys, self.one, self.keep, self.below = [], [], [], []
+        grams, back = {}, {}
+        for d in range(low, depth + 1):
+            g, inverse = np.unique(full & _last(d + 1, 0), return_inverse=True)
+            grams[d] = (g, np.bincount(inverse, counts, len(g)))
+            back[d] = inverse.astype(np.int32)
         for j in range(8):
-            level = [self._nodes(*grams[d], j) for d in range(depth + 1)]
+            level = {d: self._nodes(*grams[d], j) for d in range(low, depth + 1)}
             weighted = None
-            keep = [None] * (depth + 1)
-            for d in range(depth, -1, -1):
+            keep = {}
+            for d in range(depth, low - 1, -1):
                 keys, _, zero, one = level[d]
-                kt = _lgamma(zero + 0.5) + _lgamma(one + 0.5) - _lgamma(zero + one + 1.0) - math.log(math.pi)
+                kt = _kt(zero, one)
                 if weighted is None:
                     weighted, keep[d] = kt, np.ones(len(kt))
                 else:
                     below = level[d + 1][0]
-                    mask = np.uint64((1 << (8 * d + j)) - 1)
-                    parts = np.bincount(np.searchsorted(keys, below & mask), weighted, len(keys))
+                    parts = np.bincount(np.searchsorted(keys, below & _last(d, j)), weighted, len(keys))
                     weighted = np.logaddexp(kt, parts) - _LN2
                     keep[d] = np.exp(kt - _LN2 - weighted)
+            if low:
+                nodes, of = np.unique(level[low][0] & _last(low - 1, j), return_inverse=True)
+                self.below.append((nodes, np.bincount(of, weighted, len(nodes))))
+            if low and top is None:
+                continue
             q = None
-            for d in range(depth, -1, -1):
+            for d in range(depth, low - 1, -1):
                 keys, of, zero, one = level[d]
                 p1 = (one + 0.5) / (zero + one + 1.0)
                 node = of[back[d]]
@@ -124,6 +165,13 @@ class Model:
                 self.keys.append(keys)
                 self.one.append(p1.astype(np.float32))
                 self.keep.append(keep[d].astype(np.float32))
+            for d, (keys, p1, k) in zip(range(low - 1, -1, -1), top.levels[j] if low else []):
+                if len(full):
+                    node = np.searchsorted(keys, (full & _last(d + 1, 0)) >> np.uint64(8 - j))
+                    q = k[node] * np.where(bit, p1[node], 1.0 - p1[node]) + (1.0 - k[node]) * q
+                self.keys.append(keys)
+                self.one.append(p1.astype(np.float32))
+                self.keep.append(k.astype(np.float32))
             log10 += np.log10(q)
         self.known = Slots(full)
         self.log10 = log10.astype(np.float32)

@@ -1,10 +1,14 @@
 """LM scoring: context-tree weighting against a smoothed word-frequency base.
 
-Counts are taken over all training documents.  The context model keeps the
-greatest depth (up to ``depth``) whose distinct contexts-with-byte fit
-``max_grams``; depth 2 always does (256 ** 3 at most), so what is broadcast has
-a fixed bound.  Words of the base that are frequent enough to fit ``max_hot``
-are looked up in a broadcast table, all others by a join; the sum is exact.
+Counts are taken over all training documents, and the context model has the
+same depth at every size.  Documents are dealt to blocks of some megabytes of
+text; each block asks for its distinct codes (contexts with byte) once.  Codes
+and their counts are written as tables and dealt by the two latest bytes of the
+context: a bucket holds whole branches of the tree, so a task builds its
+branches and answers for their codes.  Only the nodes above the branches (at
+most 256 contexts) are sent to all.  Answers go back to the blocks by a join.
+Words of the base that are frequent enough to fit ``max_hot`` are looked up in
+a broadcast table, all others by a join; the sum is exact.
 
 Rows: a null text is scored as an empty one (its end alone); repeated rows are
 scored, and counted, each; an empty table gives an empty result; a table with
@@ -15,19 +19,23 @@ columns are not read.
 from __future__ import annotations
 
 import math
-import uuid
 from collections import Counter
 from collections.abc import Iterator
+from itertools import groupby
+from operator import itemgetter
 
 import numpy as np
 import pandas as pd
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import bounded_batches, fold, staged, words_of
-from .context_tree import Model, counted, stream
+from .context_tree import Model, Slots, Top, counted, stream
 
-BATCH, MAX_GRAMS = 2_000_000, 1_500_000
+#: Places of a step, places of a block, buckets of branches, bytes of the context that name a branch.
+BATCH, BLOCK, BUCKETS, LOW = 2_000_000, 1 << 24, 128, 2
+TEXT, WORD = -1, -2  # rows that hold no codes, in place of a bucket
 
 
 def _slices(sizes: list[int]) -> Iterator[slice]:
@@ -42,44 +50,73 @@ def _slices(sizes: list[int]) -> Iterator[slice]:
         yield slice(start, len(sizes))
 
 
-def counts_of(texts: DataFrame, depth: int) -> tuple[DataFrame, DataFrame]:
-    """(code, n) of every (context, byte) and (word, c) of every word of ``_text``."""
+def _bucket(codes: np.ndarray, low: int) -> np.ndarray:
+    context = (codes >> np.uint64(8)) & np.uint64((1 << 8 * low) - 1)
+    return ((context * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(48)).astype(np.int64) % BUCKETS
+
+
+def _packed(keys: np.ndarray, ns: np.ndarray, low: int) -> Iterator[tuple[int, bytes, bytes]]:
+    """(bucket, codes, counts) of all codes."""
+    buckets = _bucket(keys, low).astype(np.uint16)
+    order = np.argsort(buckets, kind="stable")
+    keys, ns, ends = keys[order], ns[order], np.cumsum(np.bincount(buckets, minlength=BUCKETS))
+    for k, (a, b) in enumerate(zip([0, *ends[:-1]], ends)):
+        if b > a:
+            yield k, keys[a:b].tobytes(), ns[a:b].tobytes()
+
+
+def counts_of(rows: DataFrame, depth: int) -> DataFrame:
+    """Codes of each block by bucket with training counts, its texts, and training words.
+
+    One table: ``bucket`` tells what a row holds.  Codes that only held-out
+    documents have are counted 0.
+    """
+    low, columns = min(LOW, depth), ["block", "bucket", "codes", "counts", "_key", "held_out", "body", "word", "n"]
 
     def count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        keys, ns = np.zeros(0, np.uint64), np.zeros(0, np.int64)
-        held: list[tuple[np.ndarray, np.ndarray]] = []
+        block, size = TaskContext.get().partitionId() << 32, 0
+        parts: list[tuple[np.ndarray, np.ndarray]] = []
         words: Counter = Counter()
 
-        def grams():
-            return pd.DataFrame({"code": keys.astype(np.int64), "word": None, "n": ns})
+        def frame(bucket, **more):
+            return pd.DataFrame({"block": block, "bucket": bucket, **more}).reindex(columns=columns).astype({"n": "Int64"})
+
+        def asked():
+            got = list(_packed(*_merged(parts), low))
+            return frame([k for k, _, _ in got], codes=[c for _, c, _ in got], counts=[n for _, _, n in got])
 
         def met():
-            return pd.DataFrame({"code": None, "word": list(words), "n": list(words.values())}).astype({"code": "Int64"})
+            return frame(WORD, word=list(words), n=list(words.values()))
 
         for batch in batches:
-            bodies = []
-            for t in batch["_text"]:
-                ws = words_of(t)
-                words.update(ws)
-                bodies.append(b" ".join(ws))
+            lists, held = [words_of(t) for t in batch["_text"]], batch["held_out"].to_numpy(bool)
+            for ws, out in zip(lists, held):
+                if not out:
+                    words.update(ws)
                 if len(words) > 500_000:
                     yield met()
                     words.clear()
-            for part in _slices([len(b) for b in bodies]):
-                held.append(counted(stream(bodies[part], depth)[0]))
-                if sum(len(k) for k, _ in held) > 2_000_000:
-                    keys, ns = _merged([(keys, ns), *held])
-                    held = []
-            if len(keys) > 2_000_000:
-                yield grams()
-                keys, ns = keys[:0], ns[:0]
-        keys, ns = _merged([(keys, ns), *held])
-        yield grams()
-        yield met()
-
-    met = staged(texts.mapInPandas(count, "code long, word binary, n long"), "counts")
-    grams = met.where("code is not null").groupBy("code").agg(F.sum("n").alias("n"))
-    return grams, met.where("word is not null").groupBy("word").agg(F.sum("n").alias("c"))
+            bodies = [b" ".join(ws) for ws in lists]
+            for part in _slices([len(b) + 1 for b in bodies]):
+                yield frame(TEXT, _key=batch["_key"].iloc[part].reset_index(drop=True), held_out=held[part], body=bodies[part])
+                for kind in (False, True):
+                    of = [b for b, out in zip(bodies[part], held[part]) if out == kind]
+                    if of:
+                        keys, ns = counted(stream(of, depth)[0])
+                        parts.append((keys, ns * (not kind)))
+                size += sum(len(b) + 1 for b in bodies[part])
+                if len(parts) > 2 and sum(len(k) for k, _ in parts[1:]) > BATCH:
+                    parts[:] = [_merged(parts)]
+                if size >= BLOCK:
+                    yield asked()
+                    parts, size, block = [], 0, block + 1
+        if parts:
+            yield asked()
+        if words:
+            yield met()
+
+    kind = rows.schema["_key"].dataType.simpleString()
+    return staged(rows.mapInPandas(count, f"block long, bucket int, codes binary, counts binary, _key {kind}, held_out boolean, body binary, word binary, n long"), "counts")
 
 
 def _merged(parts) -> tuple[np.ndarray, np.ndarray]:
@@ -88,26 +125,74 @@ def _merged(parts) -> tuple[np.ndarray, np.ndarray]:
     return unique, np.bincount(of, np.concatenate([n for _, n in parts]), len(unique)).astype(np.int64)
 
 
-def fit(grams: DataFrame, depth: int = 5, max_grams: int = MAX_GRAMS) -> tuple[np.ndarray, np.ndarray, int]:
-    """What a context model is built from: codes, counts and depth."""
-    grams = staged(grams, "grams")
-    while depth > 2 and grams.count() > max_grams:
-        depth -= 1
-        code = F.col("code").bitwiseAND(F.lit((1 << 8 * (depth + 1)) - 1))
-        grams = staged(grams.groupBy(code.alias("code")).agg(F.sum("n").alias("n")), "grams")
-    got = grams.toArrow()
-    return got["code"].to_numpy().astype(np.uint64), got["n"].to_numpy(), depth
+def _codes(packed: bytes) -> np.ndarray:
+    return np.frombuffer(packed, np.uint64)
 
 
-_BUILT: dict[str, Model] = {}
+def _rows(batches: Iterator[pd.DataFrame]) -> Iterator[tuple]:
+    for batch in batches:
+        yield from batch.itertuples(index=False, name=None)
 
 
-def _model(name: str, shared) -> Model:
-    """The model of a broadcast, built once in each Python worker."""
-    if name not in _BUILT:
-        _BUILT.clear()
-        _BUILT[name] = Model(*shared.value)
-    return _BUILT[name]
+def fit(asked: DataFrame, depth: int) -> tuple[DataFrame, Top | None]:
+    """The codes of training by bucket with their counts, and the nodes above all branches."""
+    low = min(LOW, depth)
+
+    def grow(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for bucket, group in groupby(_rows(batches), itemgetter(0)):
+            parts, fresh = [], 0
+            for _, codes, ns in group:
+                codes, ns = _codes(codes), np.frombuffer(ns, np.int64)
+                parts.append((codes[ns > 0], ns[ns > 0]))
+                fresh += len(parts[-1][0])
+                if fresh > BATCH:
+                    parts, fresh = [_merged(parts)], 0
+            keys, ns = _merged(parts)
+            if not len(keys):
+                continue
+            yield pd.DataFrame({"bucket": [bucket], "codes": [keys.tobytes()], "counts": [ns.tobytes()], "bits": -1, "node": 0, "total": 0.0})
+            if not low:
+                continue
+            above, of = np.unique(keys & np.uint64((1 << 8 * low) - 1), return_inverse=True)
+            for bits, (nodes, sums) in enumerate([*Model(keys, ns, depth, low).below, (above, np.bincount(of, ns, len(above)))]):
+                yield pd.DataFrame({"bucket": bucket, "codes": None, "counts": None, "bits": bits, "node": nodes.astype(np.int64), "total": sums})
+
+    dealt = asked.select("bucket", "codes", "counts").repartition("bucket").sortWithinPartitions("bucket")
+    grown = staged(dealt.mapInPandas(grow, "bucket int, codes binary, counts binary, bits int, node long, total double"), "grams")
+    grams, top = grown.where("codes is not null").select("bucket", "codes", "counts"), None
+    if low:
+        sums = grown.where("bits >= 0").groupBy("bits", "node").agg(F.sum("total").alias("total")).toArrow().to_pandas().sort_values(["bits", "node"])
+        at = [sums[sums["bits"] == k] for k in range(9)]
+        at = [(x["node"].to_numpy().astype(np.uint64), x["total"].to_numpy()) for x in at]
+        top = Top(*at[8], at[:8], low)
+    return grams, top
+
+
+def answers(asked: DataFrame, grams: DataFrame, top, depth: int) -> DataFrame:
+    """(block, codes, logs): log10 probabilities of the codes that a block asks for."""
+    low = min(LOW, depth)
+
+    def answer(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        none = (np.zeros(0, np.uint64), np.zeros(0, np.int64))
+        for _, group in groupby(_rows(batches), itemgetter(0)):
+            model, out, size = None, [], 0
+            for _, block, codes, ns in group:
+                codes = _codes(codes)
+                if block < 0:
+                    model = Model(codes, np.frombuffer(ns, np.int64), depth, low, top.value)
+                    continue
+                model = model or Model(*none, depth, low, top.value)
+                out.append((block, codes.tobytes(), model.score(codes).astype(np.float32).tobytes()))
+                size += len(codes)
+                if size > BATCH:
+                    yield pd.DataFrame(out, columns=["block", "codes", "logs"])
+                    out, size = [], 0
+            if out:
+                yield pd.DataFrame(out, columns=["block", "codes", "logs"])
+
+    both = asked.select("bucket", "block", "codes", F.lit(None).cast("binary").alias("counts"))
+    both = both.unionByName(grams.select("bucket", F.lit(-1).cast("long").alias("block"), "codes", "counts"))
+    return both.repartition("bucket").sortWithinPartitions("bucket", "block").mapInPandas(answer, "block long, codes binary, logs binary")
 
 
 def hot_words(counts: DataFrame, max_hot: int) -> tuple[int, pd.DataFrame]:
@@ -121,40 +206,45 @@ def hot_words(counts: DataFrame, max_hot: int) -> tuple[int, pd.DataFrame]:
     return least, counts.where(F.col("c") >= least).toArrow().to_pandas()
 
 
-def score(docs: DataFrame, text: str = "text", key: str = "doc_id", folds: int = 5, held: int = 1, depth: int = 5, max_grams: int = MAX_GRAMS, max_hot: int = 1 << 17) -> DataFrame:
+def score(docs: DataFrame, text: str = "text", key: str = "doc_id", folds: int = 5, held: int = 1, depth: int = 5, max_hot: int = 1 << 17) -> DataFrame:
     """One row per document; see the module's text for what each column holds."""
     spark = docs.sparkSession
     rows = bounded_batches(docs).select(F.col(key).alias("_key"), F.coalesce(F.col(text), F.lit("")).alias("_text"), F.coalesce(fold(F.col(key), folds) == held, F.lit(False)).alias("held_out"))
-    train = rows.where(~F.col("held_out")).select("_text")
-    grams, words = counts_of(train, depth)
-    model, name = spark.sparkContext.broadcast(fit(grams, depth, max_grams)), uuid.uuid4().hex
-    counts = staged(words, "words")
-    ends = train.count()
+    met = counts_of(rows, depth)
+    asked, texts = met.where("bucket >= 0"), met.where(f"bucket = {TEXT}").select("block", "_key", "held_out", "body")
+    grams, top = fit(asked, depth)
+    logs = answers(asked, grams, spark.sparkContext.broadcast(top), depth)
+    counts = staged(met.where(f"bucket = {WORD}").groupBy("word").agg(F.sum("n").alias("c")), "words")
+    ends = texts.where("not held_out").count()
     words, kinds = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
     total, kinds = words + ends, kinds + (ends > 0)
     least, hot = hot_words(counts, max_hot)
-    table = spark.sparkContext.broadcast(dict(zip(map(bytes, hot["word"]), hot["c"].tolist())))
     scale = math.log10(total + 0.5 * (kinds + 1))
+    table = spark.sparkContext.broadcast({w: math.log10(c + 0.5) - scale for w, c in zip(map(bytes, hot["word"]), hot["c"].tolist())})
     end_log = math.log10(ends + 0.5) - scale
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        m, known = _model(name, model), {w: (math.log10(c + 0.5) - scale) for w, c in table.value.items()}
-        for batch in batches:
-            out = []
-            for part in _slices(batch["_text"].str.len().tolist()):
-                lists = [words_of(t) for t in batch["_text"].iloc[part]]
-                codes, starts = stream([b" ".join(w) for w in lists], m.depth)
-                scores = np.add.reduceat(m.score(codes), starts[:-1]).tolist()
-                for key_, held_, ws, s in zip(batch["_key"].iloc[part], batch["held_out"].iloc[part], lists, scores):
-                    logs = list(map(known.get, ws))
-                    rare = [w for w, x in zip(ws, logs) if x is None]
-                    out.append((key_, held_, len(ws) + 1, len(ws) - len(rare) + (ends > 0), math.fsum(x for x in logs if x is not None) + end_log, s, rare))
-            frame = pd.DataFrame(out, columns=["_key", "held_out", "n_tokens", "n_known", "base_score", "score", "rare"])
-            frame["_key"] = pd.array(frame["_key"], dtype=batch["_key"].dtype if len(frame) else None) if frame["_key"].notna().all() else frame["_key"]
-            yield frame
+    def run(batch: pd.DataFrame, answered: pd.DataFrame) -> pd.DataFrame:
+        known, out = table.value, []
+        slots = Slots(np.concatenate([_codes(c) for c in answered["codes"]]))
+        values = np.concatenate([np.frombuffer(v, np.float32) for v in answered["logs"]]).astype(np.float64)
+        for part in _slices((batch["body"].str.len() + 1).tolist()):
+            bodies = [bytes(b) for b in batch["body"].iloc[part]]
+            codes, starts = stream(bodies, depth)
+            at = slots.find(codes)
+            if len(at) and at.min() < 0:
+                raise RuntimeError("a block lacks an answer for one of its codes")
+            scores = np.add.reduceat(values[at], starts[:-1]).tolist()
+            for key_, held_, body, s in zip(batch["_key"].iloc[part], batch["held_out"].iloc[part], bodies, scores):
+                ws = body.split()
+                logs = list(map(known.get, ws))
+                rare = [w for w, x in zip(ws, logs) if x is None]
+                out.append((key_, held_, len(ws) + 1, len(ws) - len(rare) + (ends > 0), math.fsum(x for x in logs if x is not None) + end_log, s, rare))
+        frame = pd.DataFrame(out, columns=["_key", "held_out", "n_tokens", "n_known", "base_score", "score", "rare"])
+        frame["_key"] = pd.array(frame["_key"], dtype=batch["_key"].dtype if len(frame) else None) if frame["_key"].notna().all() else frame["_key"]
+        return frame
 
     kind = rows.schema["_key"].dataType.simpleString()
-    part = rows.mapInPandas(run, f"_key {kind}, held_out boolean, n_tokens long, n_known long, base_score double, score double, rare array<binary>")
+    part = texts.groupBy("block").cogroup(logs.groupBy("block")).applyInPandas(run, f"_key {kind}, held_out boolean, n_tokens long, n_known long, base_score double, score double, rare array<binary>")
     part = staged(part.withColumn("_row", F.monotonically_increasing_id()), "scored")
     rare = part.select("_row", F.explode("rare").alias("word")).groupBy("_row", "word").agg(F.count("*").alias("k"))
     met = rare.join(counts.where(F.col("c") < least), "word", "left")

@@ -315,6 +315,31 @@ def test_lm_score(spark):
     assert lm_score.score(rows(spark, [])).count() == 0
 
 
+def test_lm_score_keeps_its_depth(spark, monkeypatch):
+    """More distinct codes than any cap, scored like one model of all of them."""
+    rng = np.random.default_rng(5)
+    letters = np.frombuffer(b"abcdefghijklmnopqrstuvwxyz      ", np.uint8)
+    texts = [rng.choice(letters, 60_000).tobytes().decode() for _ in range(40)] + ["a b", None]
+    monkeypatch.setattr(lm_score, "BLOCK", 300_000)
+    got = {r["doc_id"]: r for r in lm_score.score(rows(spark, texts)).collect()}
+    bodies = [b" ".join(words_of(t)) for t in texts]
+    train = [b for i, b in enumerate(bodies) if not got[i]["held_out"]]
+    codes, counts = counted(stream(train, 5)[0])
+    assert len(codes) > 1_500_000
+    whole = Model(codes, counts, 5)
+    for i, b in enumerate(bodies):
+        assert math.isclose(got[i]["score"], whole.score(stream([b], 5)[0]).sum(), rel_tol=1e-5), i
+
+
+def test_lm_score_of_every_depth(spark):
+    texts = ["abra cadabra", "the cat sat", "a cat", "", "zz\u00e9 x", "the abra"] * 2
+    for depth in (0, 1, 2, 3):
+        got = {r["doc_id"]: r for r in lm_score.score(rows(spark, texts), depth=depth).collect()}
+        bodies = [b" ".join(words_of(t)) for t in texts]
+        whole = Model(*counted(stream([b for i, b in enumerate(bodies) if not got[i]["held_out"]], depth)[0]), depth)
+        assert all(math.isclose(got[i]["score"], whole.score(stream([b], depth)[0]).sum(), rel_tol=1e-5) for i, b in enumerate(bodies)), depth
+
+
 def test_words():
     assert words_of("A\tÀ b\x0bC d") == ["a".encode(), "À".encode(), b"b", "c d".encode()]
 
