@@ -55,6 +55,15 @@ def _bucket(codes: np.ndarray, low: int) -> np.ndarray:
     return ((context * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(48)).astype(np.int64) % BUCKETS
 
 
+def _planes(values: np.ndarray) -> bytes:
+    """Eight-byte numbers, first all first bytes, then all second ones: sorted codes compress well so."""
+    return values.view(np.uint8).reshape(-1, 8).T.tobytes()
+
+
+def _codes(packed: bytes, kind=np.uint64) -> np.ndarray:
+    return np.frombuffer(packed, np.uint8).reshape(8, -1).T.copy().view(kind).ravel()
+
+
 def _packed(keys: np.ndarray, ns: np.ndarray, low: int) -> Iterator[tuple[int, bytes, bytes]]:
     """(bucket, codes, counts) of all codes."""
     buckets = _bucket(keys, low).astype(np.uint16)
@@ -62,7 +71,7 @@ def _packed(keys: np.ndarray, ns: np.ndarray, low: int) -> Iterator[tuple[int, b
     keys, ns, ends = keys[order], ns[order], np.cumsum(np.bincount(buckets, minlength=BUCKETS))
     for k, (a, b) in enumerate(zip([0, *ends[:-1]], ends)):
         if b > a:
-            yield k, keys[a:b].tobytes(), ns[a:b].tobytes()
+            yield k, _planes(keys[a:b]), _planes(ns[a:b])
 
 
 def counts_of(rows: DataFrame, depth: int) -> DataFrame:
@@ -125,10 +134,6 @@ def _merged(parts) -> tuple[np.ndarray, np.ndarray]:
     return unique, np.bincount(of, np.concatenate([n for _, n in parts]), len(unique)).astype(np.int64)
 
 
-def _codes(packed: bytes) -> np.ndarray:
-    return np.frombuffer(packed, np.uint64)
-
-
 def _rows(batches: Iterator[pd.DataFrame]) -> Iterator[tuple]:
     for batch in batches:
         yield from batch.itertuples(index=False, name=None)
@@ -142,7 +147,7 @@ def fit(asked: DataFrame, depth: int) -> tuple[DataFrame, Top | None]:
         for bucket, group in groupby(_rows(batches), itemgetter(0)):
             parts, fresh = [], 0
             for _, codes, ns in group:
-                codes, ns = _codes(codes), np.frombuffer(ns, np.int64)
+                codes, ns = _codes(codes), _codes(ns, np.int64)
                 parts.append((codes[ns > 0], ns[ns > 0]))
                 fresh += len(parts[-1][0])
                 if fresh > BATCH:
@@ -150,7 +155,7 @@ def fit(asked: DataFrame, depth: int) -> tuple[DataFrame, Top | None]:
             keys, ns = _merged(parts)
             if not len(keys):
                 continue
-            yield pd.DataFrame({"bucket": [bucket], "codes": [keys.tobytes()], "counts": [ns.tobytes()], "bits": -1, "node": 0, "total": 0.0})
+            yield pd.DataFrame({"bucket": [bucket], "codes": [_planes(keys)], "counts": [_planes(ns)], "bits": -1, "node": 0, "total": 0.0})
             if not low:
                 continue
             above, of = np.unique(keys & np.uint64((1 << 8 * low) - 1), return_inverse=True)
@@ -179,10 +184,10 @@ def answers(asked: DataFrame, grams: DataFrame, top, depth: int) -> DataFrame:
             for _, block, codes, ns in group:
                 codes = _codes(codes)
                 if block < 0:
-                    model = Model(codes, np.frombuffer(ns, np.int64), depth, low, top.value)
+                    model = Model(codes, _codes(ns, np.int64), depth, low, top.value)
                     continue
                 model = model or Model(*none, depth, low, top.value)
-                out.append((block, codes.tobytes(), model.score(codes).astype(np.float32).tobytes()))
+                out.append((block, _planes(codes), model.score(codes).astype(np.float32).tobytes()))
                 size += len(codes)
                 if size > BATCH:
                     yield pd.DataFrame(out, columns=["block", "codes", "logs"])
