@@ -1,7 +1,8 @@
 """Benchmark decontamination by templates, with DataFrame functions only.
 
 Texts become words; numbers, capitalised names and units become typed
-placeholders.  Windows of template words are hashed and joined with those of
+placeholders.  Copies in other case have other names, or nothing but names, so
+both sides are also compared lower-cased with names left as words.  Windows of template words are hashed and joined with those of
 the benchmark.  A window counts if its slots are filled consistently: equal
 values in one text stand for equal values in the other, both ways.  A document
 is contaminated by an item if enough windows of the item match in one place
@@ -32,18 +33,21 @@ def raw_words(text):
     return F.split(F.btrim(F.regexp_replace(F.coalesce(text, F.lit("")), r"[^\p{L}\p{N}]+", " ")), " ")
 
 
-def template_words(text):
-    """Words with placeholders, one for each raw word."""
+def template_words(text, names: bool = True):
+    """Words with placeholders, one for each raw word; without ``names`` those stay lower-cased words."""
     t = F.regexp_replace(F.coalesce(text, F.lit("")), r"[^\p{L}\p{N}]+", " ")
+    t = t if names else F.lower(t)
     t = F.regexp_replace(t, r"(?<![^ ])\p{N}+(?![^ ])", NUMBER)
     t = F.regexp_replace(t, rf"(?<![^ ])(?:{UNITS})(?![^ ])", UNIT)
-    t = F.regexp_replace(t, r"(?<![^ ])\p{Lu}[\p{L}\p{N}]*(?![^ ])", NAME)
-    return F.split(F.btrim(F.lower(t)), " ")
+    if names:
+        t = F.lower(F.regexp_replace(t, r"(?<![^ ])\p{Lu}[\p{L}\p{N}]*(?![^ ])", NAME))
+    return F.split(F.btrim(t), " ")
 
 
 def windows(texts: DataFrame, key: str, text: str, width: int = WINDOW) -> DataFrame:
-    """(key, pos, hash) of every window of template words."""
-    words = texts.select(F.col(key).alias("_key"), template_words(F.col(text)).alias("_w")).where("_w[0] <> ''")
+    """(key, pos, hash) of every window of template words, with names as placeholders and as words."""
+    forms = F.array(template_words(F.col(text)), template_words(F.col(text), False))
+    words = texts.select(F.col(key).alias("_key"), F.explode(forms).alias("_w")).where("_w[0] <> ''")
     spans = F.when(F.size("_w") <= width, F.array(F.xxhash64(F.col("_w")))).otherwise(
         F.transform(F.sequence(F.lit(0), F.size("_w") - width), lambda i: F.xxhash64(*[F.get(F.col("_w"), i + k) for k in range(width)]))
     )
@@ -61,9 +65,7 @@ def find(docs: DataFrame, bench: DataFrame, text: str = "text", key: str = "doc_
     ``run`` words in a row must agree, or the whole item if it is shorter.
     """
     items = bench.select(F.col(item).alias("_item"), F.col(item_text).alias("_itext"))
-    # Lower-cased copies of an item have no names; they are found by its lower-cased form.
-    forms = items.unionByName(items.select("_item", F.lower("_itext").alias("_itext")))
-    of_items = windows(forms, "_item", "_itext", width).distinct().select(F.col("_key").alias("_item"), F.col("_pos").alias("_ipos"), "_hash")
+    of_items = windows(items, "_item", "_itext", width).distinct().select(F.col("_key").alias("_item"), F.col("_pos").alias("_ipos"), "_hash")
     side = F.broadcast(of_items) if of_items.count() <= small else of_items
     rows = docs.select(F.col(key).alias("_key"), F.col(text).alias("_text"))
     hits = windows(rows, "_key", "_text", width).join(side, "_hash").select("_key", "_item", (F.col("_pos") - F.col("_ipos")).alias("_at"), "_ipos")

@@ -244,6 +244,14 @@ def test_decontamination(spark):
     assert decontam.find(rows(spark, []), bench).count() == 0
 
 
+def test_decontamination_in_any_case(spark):
+    item = "Anna Miller drives 12 km from Oldtown to Newport in 3 hours and then walks 12 km back home with her dog"
+    bench = spark.createDataFrame([(1, item)], "item_id long, text string")
+    noise = " ".join(f"Filler{k}" for k in range(40))
+    texts = [f"{noise} {t} {noise}" for t in (item, item.upper(), item.title(), item.lower(), noise.upper())]
+    assert {r["doc_id"] for r in decontam.find(rows(spark, texts), bench).collect()} == {0, 1, 2, 3}
+
+
 def test_language_id(spark):
     one = [f"the cat and the dog number {k} went there with this" for k in range(60)]
     two = [f"der hund und die katze nummer {k} gingen dort mit diesem" for k in range(60)]
