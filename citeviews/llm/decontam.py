@@ -2,9 +2,11 @@
 
 Texts become words; numbers, capitalised names and units become typed
 placeholders.  Copies in other case have other names, or nothing but names, so
-both sides are also compared lower-cased with names left as words.  Windows of template words are hashed and joined with those of
-the benchmark.  A window counts if its slots are filled consistently: equal
-values in one text stand for equal values in the other, both ways.  A document
+both sides are also compared lower-cased with names left as words.  Windows of
+template words are hashed and joined with those of the benchmark.  A match
+counts if a run of words is verbatim, whatever surrounds it, or if its slots are
+filled consistently all over: equal values in one text stand for equal values in
+the other, both ways.  A document
 is contaminated by an item if enough windows of the item match in one place
 (the offset between both texts is the same), so that chance matches of common
 words don't count.
@@ -74,11 +76,11 @@ def find(docs: DataFrame, bench: DataFrame, text: str = "text", key: str = "doc_
     need = F.greatest(F.lit(1), F.least(F.lit(run), F.col("_n")) - width + 1)
     places = hits.groupBy("_key", "_item", "_at").agg(F.countDistinct("_ipos").alias("_k"), F.min("_ipos").alias("_from"), F.max("_ipos").alias("_to"))
     places = places.join(total, "_item").where(F.col("_k") >= need)
-    return _checked(staged(places, "places"), rows, items, width).groupBy(F.col("_key").alias(key), F.col("_item").alias(item)).agg(F.max("_k").cast("long").alias("n_windows"), F.min("_start").cast("long").alias("start"))
+    return _checked(staged(places, "places"), rows, items, width, run).groupBy(F.col("_key").alias(key), F.col("_item").alias(item)).agg(F.max("_k").cast("long").alias("n_windows"), F.min("_start").cast("long").alias("start"))
 
 
-def _checked(places: DataFrame, rows: DataFrame, items: DataFrame, width: int) -> DataFrame:
-    """Places whose slots are filled consistently over the whole match."""
+def _checked(places: DataFrame, rows: DataFrame, items: DataFrame, width: int, run: int) -> DataFrame:
+    """Places with ``run`` words in a row verbatim, or with slots filled consistently over the whole match."""
     texts = rows.select("_key", F.col("_text")).join(places, "_key")
     both = texts.join(items, "_item")
     start, n = F.col("_at") + F.col("_from"), F.col("_to") - F.col("_from") + width
@@ -87,7 +89,8 @@ def _checked(places: DataFrame, rows: DataFrame, items: DataFrame, width: int) -
     slots = F.filter(F.arrays_zip("_t", "_b", "_d"), lambda x: x["_t"].isin(NUMBER, NAME, UNIT))
     lined = lined.withColumn("_s", slots)
     typed = lambda field: F.transform("_s", lambda x: F.concat(x["_t"], F.lit(" "), F.lower(x[field])))
-    return lined.where(_consistent(typed("_b"), typed("_d")))
+    same = F.concat_ws("", F.transform(F.arrays_zip("_b", "_d"), lambda x: F.when(F.lower(x["_b"]) == F.lower(x["_d"]), "1").otherwise("0")))
+    return lined.where((F.locate("1" * run, same) > 0) | _consistent(typed("_b"), typed("_d")))
 
 
 def clean(docs: DataFrame, bench: DataFrame, text: str = "text", key: str = "doc_id", **more) -> DataFrame:

@@ -252,6 +252,15 @@ def test_decontamination_in_any_case(spark):
     assert {r["doc_id"] for r in decontam.find(rows(spark, texts), bench).collect()} == {0, 1, 2, 3}
 
 
+def test_decontamination_of_verbatim_runs(spark):
+    item = "Anna Miller drives 12 km from Oldtown to Newport in 3 hours and then walks 12 km back home with her dog"
+    bench = spark.createDataFrame([(1, item)], "item_id long, text string")
+    late = item.replace("walks 12", "walks 13")
+    other = item.replace("Anna Miller", "Carla Jones").replace("walks 12", "walks 13").replace("Newport in 3", "Westbury in 7")
+    texts = [f"filler here. {t}. filler there" for t in (late, late.upper(), other)]
+    assert {r["doc_id"] for r in decontam.find(rows(spark, texts), bench).collect()} == {0, 1}
+
+
 def test_language_id(spark):
     one = [f"the cat and the dog number {k} went there with this" for k in range(60)]
     two = [f"der hund und die katze nummer {k} gingen dort mit diesem" for k in range(60)]
