@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -30,27 +32,69 @@ def bounded_batches(docs: DataFrame, rows: int = 1000) -> DataFrame:
     return docs
 
 
+def packed(docs: DataFrame, **made: Column) -> DataFrame:
+    """All columns as one, ``_row``, beside what is made of them: no name of theirs can clash.
+
+    ``select("_row.*")`` gives them back as they were.
+    """
+    return docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), *[x.alias(n) for n, x in made.items()])
+
+
+def same_text(text: Column) -> Column:
+    """Tells rows that share an id apart by their texts; equal rows stay alike."""
+    return F.xxhash64(F.lit(3), text)
+
+
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share; a temporary one only where none is set."""
+    """The folder all executors share; a temporary one only in local mode, where none is set."""
     sc = spark.sparkContext
     where = spark.conf.get("spark.checkpoint.dir", None)
     if not where:
         where = sc.getCheckpointDir()
     if not where:
+        if not re.fullmatch(r"local(\[.*\])?", sc.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         where = tempfile.mkdtemp(prefix="shared-")
         sc.setCheckpointDir(where)
     return where.rstrip("/")
 
 
+#: Tables written by this process that nobody removed yet.
+_STAGED: set[str] = set()
+
+
 def staged(df: DataFrame, what: str) -> DataFrame:
     """Write ``df`` as a table in the shared folder and read it back.
 
     Cuts the lineage: a lost executor costs a re-read, not a recomputation.
+    ``drop`` removes a table once nothing reads it any more, ``clear`` all.
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{what}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    _STAGED.add(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.staged_at = path
+    return out
+
+
+def _remove(spark: SparkSession, path: str) -> None:
+    sc = spark.sparkContext
+    where = sc._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(sc._jsc.hadoopConfiguration()).delete(where, True)
+    _STAGED.discard(path)
+
+
+def drop(*tables: DataFrame) -> None:
+    """Remove staged tables whose readers have all been written."""
+    for t in tables:
+        _remove(t.sparkSession, t.staged_at)
+
+
+def clear(spark: SparkSession) -> None:
+    """Remove every staged table; results that still read one can't be run again."""
+    for path in sorted(_STAGED):
+        _remove(spark, path)
 
 
 def fold(column, modulus: int):
@@ -89,10 +133,12 @@ def components(edges: DataFrame) -> DataFrame:
         least = staged(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")), "least")
         large = now.join(least.withColumnRenamed("u", "v"), "v").select("u", F.col("m").alias("v")).where("u <> v").distinct()
         large = staged(large, "edges")
+        drop(now, least)
         least = staged(large.groupBy("u").agg(F.min("v").alias("m")), "least")
         small = large.join(least, "u")
         small = small.select(F.explode(F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e")).select("e.u", "e.v").where("u <> v")
         now = staged(small.distinct(), "edges")
+        drop(large, least)
         after = _mark(now)
         if after == mark:
             break
