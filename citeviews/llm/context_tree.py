@@ -3,7 +3,9 @@
 Every context of 0 to ``depth`` bytes holds, for every place in the binary tree
 of the next byte, how often 0 and 1 followed.  Estimates of all depths are
 mixed by the weights that context-tree weighting gives them on the training
-counts.  Contexts that training never met leave the word to the longest met.
+counts: a node keeps the share that its own estimate has in its weighted
+probability and leaves the rest to the longer context.  A context that training
+never met holds no counts, so it and all beyond it say one half.
 """
 
 from __future__ import annotations
@@ -192,16 +194,14 @@ class Model:
         for j in range(8):
             bit = ((codes >> np.uint64(7 - j)) & np.uint64(1)).astype(bool)
             q = np.full(len(codes), 0.5)
-            met = np.zeros(len(codes), bool)
             for k, d in enumerate(range(self.depth, -1, -1)):
                 keys, one, keep = (x[j * (self.depth + 1) + k] for x in (self.keys, self.one, self.keep))
                 want = (codes & np.uint64((1 << 8 * (d + 1)) - 1)) >> np.uint64(8 - j)
                 at = np.minimum(np.searchsorted(keys, want), max(0, len(keys) - 1))
                 here = keys[at] == want if len(keys) else np.zeros(len(codes), bool)
                 p = np.where(bit, one[at], 1.0 - one[at]) if len(keys) else q
-                w = np.where(met, keep[at], 1.0) if len(keys) else q
+                w = keep[at] if len(keys) else q
                 q = np.where(here, w * p + (1.0 - w) * q, q)
-                met |= here
             total += np.log10(q)
         return total
 
