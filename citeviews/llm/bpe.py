@@ -15,6 +15,7 @@ import regex
 #: Unicode white space as the tokenizer libraries see it, and the
 #: split pattern that goes with both byte-level vocabularies.
 BLANK = "\\t-\\r\\x20\\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
+BLANKS = "\t\n\x0b\x0c\r\x20\x85\xa0\u1680\u2000\u2001\u2002\u2003\u2004\u2005\u2006\u2007\u2008\u2009\u200a\u2028\u2029\u202f\u205f\u3000"
 SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
 #: Blanks followed by one run of other characters.  No match of SPLIT crosses
@@ -58,8 +59,18 @@ class Ranks:
     def __init__(self, ids: dict[bytes, int], merges: dict[tuple[bytes, bytes], int] | None = None):
         self.ids = ids
         self.merges = merges
-        self.longest = max(map(len, ids))
         self._fits: dict[tuple[bytes, bytes], bool] = {}
+        self._ends: dict[bytes, tuple[int, ...]] = {}
+
+    def ends(self) -> dict[bytes, tuple[int, ...]]:
+        """By three last bytes, the lengths of the tokens that end so, longest first."""
+        if not self._ends:
+            lengths: dict[bytes, set[int]] = {}
+            for token in self.ids:
+                if len(token) > 2:
+                    lengths.setdefault(token[-3:], set()).add(len(token))
+            self._ends = {k: tuple(sorted(v, reverse=True)) for k, v in lengths.items()}
+        return self._ends
 
     def _order(self, left: bytes, right: bytes) -> int:
         return self.merges.get((left, right), _NEVER) if self.merges is not None else self.ids.get(left + right, _NEVER)
@@ -143,12 +154,13 @@ class Ranks:
         """
         if len(piece) == 1:
             return [0, 1]
-        ids, known = self.ids, self._fits
+        ids, known, ends = self.ids, self._fits, self.ends()
         counts, last = [0], [b""]
         for end in range(1, len(piece) + 1):
-            for start in range(max(0, end - self.longest), end):
+            for n in (*ends.get(piece[end - 3 : end], ()), 2, 1) if end > 2 else (2, 1)[2 - end :]:
+                start = end - n
                 token = piece[start:end]
-                if token in ids:
+                if start >= 0 and token in ids:
                     key = (last[start], token)
                     apart = known.get(key)
                     if self.fits(*key) if apart is None else apart:
