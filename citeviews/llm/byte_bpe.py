@@ -5,8 +5,10 @@ parallel, and neighbouring chunks are stitched at the first place in their
 overlap where both splits have a boundary.  From there on both would split
 alike, so the pieces of the later chunk go on where those of the earlier end.
 
-Rows: null and empty texts have no ids; repeated rows and ids are encoded each;
-an empty table gives an empty result; other columns are not read.
+Rows: null and empty texts have no ids; repeated rows and ids, null ones too,
+are encoded each; a very long text is cut into chunks in one pass, and they are
+dealt to all tasks; an empty table gives an empty result; other columns are not
+read.
 """
 
 from __future__ import annotations
@@ -22,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bpe
-from .common import bounded_batches
+from .common import bounded_batches, staged
 
 CHUNK, OVERLAP = 1 << 16, 1 << 10
 
@@ -100,7 +102,7 @@ def encode(docs: DataFrame, path: str, text: str = "text", key: str = "doc_id",
     """(key, ids array<int>) of every text.
 
     Short texts are encoded where they are read.  Chunks of long ones are dealt
-    to all tasks, split and encoded there, and meet again by text.
+    to all tasks, split and encoded there; their ids meet again by text.
     """
     rows = bounded_batches(docs).select(F.col(key).alias("_key"), F.coalesce(F.col(text), F.lit("")).alias("_text"))
 
@@ -113,27 +115,78 @@ def encode(docs: DataFrame, path: str, text: str = "text", key: str = "doc_id",
     return short.unionByName(_long(rows.where(F.length("_text") > chunk + overlap), path, chunk, overlap)).withColumnRenamed("_key", key)
 
 
+def edges(text: str, chunk: int, overlap: int) -> tuple[list[int], list[int]]:
+    """Boundaries of a chunk's split in its first overlap, and in the one it shares with the next.
+
+    Offsets count from where that overlap begins; a chunk's own ends are none.
+    """
+    at = boundaries(bpe.UNIT.findall(text), 0)[1:]
+    at = at[at < len(text)] if len(text) > chunk else at
+    return at[at <= overlap].tolist(), (at[(at >= chunk) & (at <= chunk + overlap)] - chunk).tolist()
+
+
+def owned(chunks: list[tuple[int, list[int], list[int]]]) -> list[tuple[int, int, int]]:
+    """(chunk, run, offset of its first own unit) of a text's chunks (number, first, shared boundaries).
+
+    Neighbours part at the first boundary that both splits have in their
+    overlap; where there is none, one unit spans it and they form one run.
+    """
+    out, run, last = [], 0, None
+    for k, head, tail in sorted(chunks):
+        both = set(last) & set(head) if last is not None else {0}
+        if both:
+            run = k
+        out.append((k, run, min(both) if both else -1))
+        last = tail
+    return out
+
+
 def _long(rows: DataFrame, path: str, chunk: int, overlap: int) -> DataFrame:
-    """Chunks of the long texts, dealt out, then stitched by text."""
-    n = F.length("_text")
-    dealt = rows.withColumn("_row", F.monotonically_increasing_id())
-    dealt = dealt.select("_key", F.xxhash64("_text").alias("_mark"), "_row", "_text", F.explode(F.sequence(F.lit(0), F.floor((n - overlap - 1) / chunk).cast("int"))).alias("_k"))
-    dealt = dealt.select("_key", "_mark", "_row", "_k", F.substring("_text", F.col("_k") * chunk + 1, F.lit(chunk + overlap)).alias("_text"))
-    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    dealt = dealt.repartition(parts, "_mark", "_k")
-
-    @F.pandas_udf("array<string>")
-    def split(texts: pd.Series) -> pd.Series:
-        return pd.Series([bpe.UNIT.findall(t) for t in texts])
-
-    def join(key, batch: pd.DataFrame) -> pd.DataFrame:
-        batch = batch.sort_values("_k")
-        at = [(int(k) * chunk, 0) for k in batch["_k"]]
-        ids = encoder(path).ids(list(chain.from_iterable(stitch([list(u) for u in batch["_units"]], at))))
-        return pd.DataFrame({"_key": [batch["_key"].iloc[0]], "ids": [ids.astype(np.int32)]})
+    """(_key, ids) of long texts: chunks are split and encoded where they lie.
 
+    Only boundaries inside overlaps meet by text; a chunk then encodes the units
+    it owns, and ids are put together.  Chunks that one unit spans are encoded
+    as one.
+    """
     kind = rows.schema["_key"].dataType.simpleString()
-    return dealt.withColumn("_units", split("_text")).groupBy("_mark", "_row").applyInPandas(join, f"_key {kind}, ids array<int>")
+
+    def cut(batches):
+        for batch in batches:
+            for key, row, text in zip(batch["_key"], batch["_row"], batch["_text"]):
+                at = spans(len(text), chunk, overlap)
+                for k in range(0, len(at), 64):
+                    part = at[k : k + 64]
+                    yield pd.DataFrame({"_key": pd.Series([key] * len(part), dtype=batch["_key"].dtype), "_row": row, "_k": range(k, k + len(part)), "_text": [text[a:b] for a, b in part]})
+
+    dealt = rows.withColumn("_row", F.monotonically_increasing_id()).mapInPandas(cut, f"_key {kind}, _row long, _k int, _text string")
+    chunks = staged(dealt.repartition("_row", "_k"), "chunks")
+
+    @F.pandas_udf("head array<int>, tail array<int>")
+    def marks(texts: pd.Series) -> pd.DataFrame:
+        return pd.DataFrame([edges(t, chunk, overlap) for t in texts], columns=["head", "tail"])
+
+    @F.pandas_udf("array<struct<k:int,run:int,own:int>>")
+    def places(lists: pd.Series) -> pd.Series:
+        return pd.Series([[{"k": k, "run": r, "own": o} for k, r, o in owned([(x["_k"], x["head"], x["tail"]) for x in parts])] for parts in lists])
+
+    met = chunks.select("_row", "_k", marks("_text").alias("_m")).groupBy("_row").agg(F.collect_list(F.struct("_k", "_m.head", "_m.tail")).alias("_parts"))
+    runs = met.select("_row", F.explode(places("_parts")).alias("_p")).select("_row", F.col("_p.k").alias("_k"), F.col("_p.run").alias("_run"), F.col("_p.own").alias("_own"))
+    # A run ends where the next one begins.
+    after = runs.where("_own >= 0 and _k > 0").select("_row", (F.col("_k") - 1).alias("_k"), F.col("_own").alias("_next"))
+    placed = chunks.join(runs, ["_row", "_k"]).join(after, ["_row", "_k"], "left")
+
+    def run(batch: pd.DataFrame) -> pd.DataFrame:
+        batch = batch.sort_values("_k")
+        texts = batch["_text"].tolist()
+        whole = "".join(t[:chunk] for t in texts[:-1]) + texts[-1]
+        start, stop = int(batch["_own"].iloc[0]), batch["_next"].iloc[-1]
+        stop = len(whole) if pd.isna(stop) else (len(texts) - 1) * chunk + chunk + int(stop)
+        ids = encoder(path).ids(bpe.UNIT.findall(whole[start:stop])).astype(np.int32)
+        return pd.DataFrame({"_key": batch["_key"].iloc[:1].reset_index(drop=True), "_row": batch["_row"].iloc[0], "_run": batch["_run"].iloc[0], "ids": [ids]})
+
+    pieces = placed.groupBy("_row", "_run").applyInPandas(run, f"_key {kind}, _row long, _run int, ids array<int>")
+    joined = pieces.groupBy("_row").agg(F.first("_key").alias("_key"), F.array_sort(F.collect_list(F.struct("_run", "ids"))).alias("_s"))
+    return joined.select("_key", F.flatten(F.col("_s.ids")).alias("ids"))
 
 
 def decode(encoded: DataFrame, path: str, ids: str = "ids") -> DataFrame:
