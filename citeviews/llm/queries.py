@@ -59,15 +59,16 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 _LINES = """
-WITH l AS (
-  SELECT doc_id, source, unnest(string_split(text, chr(10))) AS raw, generate_subscripts(string_split(text, chr(10)), 1) AS pos FROM documents
-), t AS (SELECT doc_id, source, raw, pos, trim(raw, ' ' || chr(9) || chr(13)) AS line FROM l
+WITH d AS (SELECT row_number() OVER () AS row_no, * FROM documents
+), l AS (
+  SELECT row_no, doc_id, source, unnest(string_split(text, chr(10))) AS raw, generate_subscripts(string_split(text, chr(10)), 1) AS pos FROM d
+), t AS (SELECT *, trim(raw, ' ' || chr(9) || chr(13)) AS line FROM l
 ), b AS (
   SELECT line, min(doc_id) AS first FROM t WHERE line <> '' GROUP BY line HAVING count(DISTINCT source) >= 10
 ), m AS (SELECT t.*, b.line IS NOT NULL AND t.doc_id <> b.first AS gone FROM t LEFT JOIN b USING (line))
-SELECT doc_id, greatest(1, count(*) FILTER (NOT gone)) AS n_lines_left, count(*) FILTER (gone) AS n_removed,
+SELECT any_value(doc_id) AS doc_id, greatest(1, count(*) FILTER (NOT gone)) AS n_lines_left, count(*) FILTER (gone) AS n_removed,
        md5(coalesce(string_agg(raw, chr(10) ORDER BY pos) FILTER (NOT gone), '')) AS text_md5
-FROM m GROUP BY doc_id
+FROM m GROUP BY row_no
 """
 
 _LINKS = """
