@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+from collections.abc import Mapping
 from dataclasses import dataclass, field, replace
+from datetime import datetime
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -26,10 +28,34 @@ FOREIGN = (
 )
 
 
+class Tables(Mapping):
+    """Relations that are opened when they are first asked for."""
+
+    def __init__(self, opened: dict[str, DataFrame], names=(), read=None):
+        self.opened, self.names, self.read = dict(opened), [*names], read
+
+    def __getitem__(self, name: str) -> DataFrame:
+        if name not in self.opened and name in self.names:
+            self.opened[name] = self.read(name)
+        return self.opened[name]
+
+    def __contains__(self, name) -> bool:
+        return name in self.opened or name in self.names
+
+    def __iter__(self):
+        return iter(dict.fromkeys([*self.names, *self.opened]))
+
+    def __len__(self) -> int:
+        return len({*self.names, *self.opened})
+
+    def replaced(self, **tables: DataFrame) -> "Tables":
+        return Tables({**self.opened, **tables}, self.names, self.read)
+
+
 @dataclass(frozen=True)
 class Catalog:
     spark: SparkSession
-    tables: dict[str, DataFrame]
+    tables: Mapping[str, DataFrame]
     keys: dict[str, tuple[str, ...]] = field(default_factory=dict)
     foreign: tuple = ()
 
@@ -44,13 +70,23 @@ class Catalog:
     def is_integer(self, relation: str, column: str) -> bool:
         return isinstance(self.table(relation).schema[column].dataType, (T.IntegerType, T.LongType, T.ShortType, T.ByteType))
 
+    def constant(self, relation: str, column: str, value):
+        """A constant as reasoning compares it: an instant for columns of times."""
+        if isinstance(value, str) and isinstance(self.table(relation).schema[column].dataType, (T.DateType, T.TimestampType, T.TimestampNTZType)):
+            try:
+                return datetime.fromisoformat(value).replace(tzinfo=None)
+            except ValueError:
+                year, *rest = value.strip().split("-")
+                return datetime(*map(int, (year, *rest))) if len(rest) == 2 and all(x.isdigit() for x in (year, *rest)) else value
+        return value
+
     def replaced(self, **tables: DataFrame) -> "Catalog":
-        return replace(self, tables={**self.tables, **tables})
+        return replace(self, tables=(self.tables if isinstance(self.tables, Tables) else Tables(self.tables)).replaced(**tables))
 
 
 def load_catalog(spark: SparkSession, sf_dir: str, relations=None) -> Catalog:
     names = relations or sources.TABLES
-    return Catalog(spark, {n: sources.read_table(spark, sf_dir, n) for n in names}, {k: v for k, v in KEYS.items() if k in names}, tuple(f for f in FOREIGN if f[0] in names and f[2] in names))
+    return Catalog(spark, Tables({}, names, lambda n: sources.read_table(spark, sf_dir, n)), {k: v for k, v in KEYS.items() if k in names}, tuple(f for f in FOREIGN if f[0] in names and f[2] in names))
 
 
 def key_violations(catalog: Catalog, relation: str, key: tuple[str, ...] | None = None) -> DataFrame:
@@ -78,6 +114,36 @@ def verify_constraints(catalog: Catalog) -> DataFrame:
     return out
 
 
+def instances(catalog: Catalog, view: CitationView) -> DataFrame:
+    """(one column for each parameter, n_tuples): the instances of a view; one row without parameters."""
+    from .plans.compile import compile_query
+
+    names = view.query.columns()
+    rows = compile_query(catalog, view.query, view.params)
+    by = [F.col(names.get(p, p.name)).alias(p.name) for p in view.params]
+    if not by:
+        return rows.agg(F.count("*").alias("n_tuples"))
+    kept = rows.select(*by).where(" and ".join(f"`{p.name}` is not null" for p in view.params))
+    return kept.groupBy(*[p.name for p in view.params]).agg(F.count("*").alias("n_tuples"))
+
+
+def cardinality_weights(catalog: Catalog, views) -> dict[str, float]:
+    """Weights of unbound parameters by their estimated numbers of instances: one scan a view.
+
+    For ``Cost(lambda_weights=...)``: 1 + log2 of the number, by ``view.parameter``.
+    """
+    import math
+
+    out: dict[str, float] = {}
+    for v in views:
+        if v.params:
+            from .plans.compile import column, joined
+
+            row = joined(catalog, v.query, {*v.params}).agg(*[F.approx_count_distinct(column(p)).alias(p.name) for p in v.params]).first()
+            out |= {f"{v.name}.{p}": 1.0 + math.log2(max(1, row[p.name])) for p in v.params}
+    return out
+
+
 class ViewError(ValueError):
     """A citation view that breaks a rule of registration."""
 

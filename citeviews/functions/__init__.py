@@ -11,6 +11,7 @@ from pyspark.sql import types as T
 from pyspark.sql.functions import udtf
 
 from ..operators.approaches import Prepared
+from ..operators.generate import cite
 from ..plans.covering import bits, covering_sets
 
 
@@ -24,6 +25,26 @@ def format_covering_set(names, lambdas: dict[str, str]) -> Column:
     return F.concat_ws("*", *parts)
 
 
+def cited(catalog, e: Prepared, where=None):
+    """For ``DataFrame.transform``: annotated rows to the citations of those that are selected."""
+    return lambda ann: cite(catalog, ann, e, where)
+
+
+def per_group_citation(ann, e: Prepared, by: list[str]):
+    """(by, sets): covering sets united over each group, one call of Python a group.
+
+    Only the distinct masks of a group reach it, never its rows.
+    """
+    cost = e.cost()
+
+    def unite(key, frame: pd.DataFrame) -> pd.DataFrame:
+        sets = {c for row in frame[e.words].to_dict("records") for c in e.decide(e.mask(row), cost)}
+        return pd.DataFrame([(*key, e.texts(sorted(sets)))], columns=[*by, "sets"])
+
+    kinds = ", ".join(f"`{c}` {ann.schema[c].dataType.simpleString()}" for c in by)
+    return ann.select(*by, *e.words).distinct().groupBy(*by).applyInPandas(unite, f"{kinds}, sets string")
+
+
 def covering_sets_udf(e: Prepared):
     """Mask of valid mappings to its covering sets, as masks."""
     cover = e.cover

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable
 from dataclasses import dataclass, field, replace
 from typing import Any
@@ -35,8 +36,8 @@ class Atom:
 class Predicate:
     """A comparison; ``right`` is a variable or a constant.
 
-    An opaque predicate is an SQL text over variables; it filters rows, and no
-    reasoning looks into it.
+    An opaque predicate is an SQL text, with ``{0}``, ``{1}`` and so on for the
+    variables of ``over``; it filters rows, and no reasoning looks into it.
     """
 
     left: Var | None
@@ -60,10 +61,14 @@ class Predicate:
             return replace(self, over=tuple(phi[v] for v in self.over))
         return Predicate(phi[self.left], self.op, phi[self.right] if isinstance(self.right, Var) else self.right)
 
+    def sql(self, name) -> str:
+        """The text of an opaque predicate with its variables written by ``name``."""
+        return re.sub(r"\{(\d+)\}", lambda m: name(self.over[int(m[1])]), self.opaque)
+
     def text(self) -> str:
         """One text for a comparison and its mirror image."""
         if self.opaque:
-            return f"{self.opaque}[{', '.join(map(str, self.over))}]"
+            return f"[{self.sql(str)}]"
         if isinstance(self.right, Var) and str(self.right) < str(self.left):
             return f"{self.right} {FLIP[self.op]} {self.left}"
         return f"{self.left} {self.op} {self.right if isinstance(self.right, Var) else repr(self.right)}"
@@ -109,6 +114,14 @@ class CitationQuery:
 
 @dataclass(frozen=True)
 class CitationView:
+    """A view, its citation queries and its citation function.
+
+    ``lists`` names the fields that are lists even if they hold one value; the
+    others are scalars while all members of a citation agree on them.
+    ``function`` takes the column of an instance's object (a map from field to
+    values) and returns the column of the object to cite.
+    """
+
     name: str
     query: ConjunctiveQuery
     citations: tuple[CitationQuery, ...] = ()
@@ -150,7 +163,11 @@ class ViewMapping:
 
 @dataclass(frozen=True)
 class Policy:
-    """How citations combine: alternatives, derivations, tuples, members of a set."""
+    """How citations combine: alternatives, derivations, tuples, members of a set.
+
+    ``fallback`` names a view without parameters that cites tuples which no
+    covering set covers; ``max_contributors`` cuts the values of a field.
+    """
 
     alt: str = "union"  # union, min, order
     deriv: str = "union"  # union, intersection, min
@@ -164,6 +181,7 @@ class Policy:
     fallback: str | None = None
     max_sets: int = 100_000
     max_contributors: int | None = None
+    lambda_weights: Any = field(default=None, compare=False)  # of unbound parameters, by ``view.parameter``
 
     @classmethod
     def full(cls, **more) -> "Policy":

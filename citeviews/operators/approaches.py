@@ -4,13 +4,15 @@
 ``semi_schema`` tests all predicates in the widened query; ``schema_level``
 decides from the query, the views and the constraints alone.  The first two
 group rows by the mask of valid mappings, reason once for each mask and send
-the sets back by a broadcast join.
+the sets back by a broadcast join.  Where few mappings are open, all masks that
+can occur are reasoned over beforehand and rows are read once; elsewhere the
+widened result is staged, so that the query itself runs once all the same.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 import time
 
 import pandas as pd
@@ -19,11 +21,14 @@ from pyspark.sql import functions as F
 
 from ..model import CitationView, ConjunctiveQuery, Policy, Predicate, Var, ViewMapping
 from ..plans.compile import column, compile_query, existence, flag, joined
-from ..plans.covering import Cost, bits, covering_sets, min_cover, reason
+from ..plans.covering import Cost, TooMany, bits, reason
 from ..plans.implication import Conditions
 from ..plans.mapping import coverage, possible_mappings
+from ..staging import staged
 
 WORD = 62
+#: Up to so many open mappings, every mask that can occur is reasoned over beforehand.
+AHEAD = 8
 #: Above so many masks reasoning moves to the executors and the join isn't broadcast.
 MANY = 10_000
 
@@ -40,6 +45,7 @@ class Prepared:
     vectors: dict[int, list[tuple[str, int]]] = field(default_factory=dict)
     probes: dict[int, tuple] = field(default_factory=dict)
     seconds: dict[str, float] = field(default_factory=dict)
+    fallback: int | None = None  # bit of the view that cites what nothing covers
 
     @property
     def words(self) -> list[str]:
@@ -50,18 +56,31 @@ class Prepared:
         return list(dict.fromkeys(v for m in self.mappings for v in m.lambdas))
 
     def cost(self) -> Cost:
-        return Cost(self.mappings, self.q, self.cover, self.policy)
+        return Cost(self.mappings, self.q, self.cover, self.policy, self.policy.lambda_weights)
+
+    def decide(self, valid: int, cost: Cost) -> list[int]:
+        """The covering sets of a mask; the fallback where there are none."""
+        return reason(valid, self.cover, cost) or ([] if self.fallback is None else [1 << self.fallback])
+
+    @property
+    def real(self) -> list[ViewMapping]:
+        return [m for m in self.mappings if m.bit != self.fallback]
+
+    @property
+    def open(self) -> list[int]:
+        """Bits of the mappings that may hold for some rows and not for others."""
+        return [m.bit for m in self.real if self.tests.get(m.bit) or self.vectors.get(m.bit) or m.bit in self.probes or m.lambdas]
 
     def mask(self, row) -> int:
         return sum(int(row[w]) << (WORD * k) for k, w in enumerate(self.words))
 
     @property
     def n_p(self) -> int:
-        return sum(len(m.view.query.where) for m in self.mappings)
+        return sum(len(m.view.query.where) for m in self.real)
 
     @property
     def n_l(self) -> int:
-        return sum(len(m.view.params) for m in self.mappings)
+        return sum(len(m.view.params) for m in self.real)
 
     def text(self, c: int) -> str:
         return "*".join(sorted(self.mappings[m].name for m in bits(c)))
@@ -70,8 +89,9 @@ class Prepared:
         return "|".join(sorted(map(self.text, sets)))
 
 
-def _is_integer(catalog, q: ConjunctiveQuery):
-    return lambda v: catalog.is_integer(q.relation(v.atom), v.column)
+def conditions(catalog, q: ConjunctiveQuery) -> Conditions:
+    """What the query's comparisons say, read by the types of its columns."""
+    return Conditions(q.where, lambda v: catalog.is_integer(q.relation(v.atom), v.column), lambda v, c: catalog.constant(q.relation(v.atom), v.column, c))
 
 
 def _prepared(catalog, views, q, policy, coverage_mode, closure) -> Prepared:
@@ -79,6 +99,19 @@ def _prepared(catalog, views, q, policy, coverage_mode, closure) -> Prepared:
     return Prepared(q, maps, {m.bit: coverage(m, q, coverage_mode, closure) for m in maps}, policy)
 
 
+def _with_fallback(e: Prepared, views) -> Prepared:
+    """Adds the policy's fallback view as a mapping that no row makes valid."""
+    if e.policy.fallback is None:
+        return e
+    view = next((v for v in views if v.name == e.policy.fallback), None)
+    if view is None or view.params:
+        raise ValueError(f"the fallback {e.policy.fallback} must be one of the views and have no parameters")
+    e.fallback = len(e.mappings)
+    e.mappings = [*e.mappings, ViewMapping(view.name, view, (), e.fallback)]
+    e.cover[e.fallback] = 0
+    return e
+
+
 def vector_bits(catalog, views) -> dict[str, list[tuple[str, str, tuple[Predicate, ...]]]]:
     """For each relation: (view, subgoal, local predicates) by bit."""
     out: dict[str, list] = {}
@@ -105,14 +138,18 @@ def annotate(df: DataFrame, entries) -> DataFrame:
     return renamed.select(*df.columns, *words)
 
 
-def annotate_relations(catalog, views, out: str | None = None):
-    """The catalog with a view vector on every relation that views read.
+def annotate_relations(catalog, views, out: str | None = None, all_: bool = False):
+    """The catalog with a view vector on every relation that views restrict.
 
-    With ``out`` the relations are written once as tables; rows that come later
-    are annotated alone by ``annotate`` and appended.
+    A vector is read where a view has a local predicate, so other relations
+    carry none unless ``all_`` asks for it.  With ``out`` the relations are
+    written once, offline, as tables; later rows and views are added by
+    ``annotate_delta``.
     """
     tables = {}
     for relation, entries in vector_bits(catalog, views).items():
+        if not all_ and not any(preds for *_, preds in entries):
+            continue
         df = annotate(catalog.table(relation), entries)
         if out:
             df.write.mode("overwrite").parquet(f"{out}/{relation}")
@@ -121,6 +158,38 @@ def annotate_relations(catalog, views, out: str | None = None):
     return catalog.replaced(**tables)
 
 
+def stored_relations(catalog, views, out: str):
+    """The catalog over the annotated tables that ``annotate_relations`` wrote to ``out``."""
+    names = [r for r, entries in vector_bits(catalog, views).items() if any(preds for *_, preds in entries)]
+    return catalog.replaced(**{r: catalog.spark.read.parquet(f"{out}/{r}") for r in names})
+
+
+def annotate_delta(catalog, views, relation: str, rows: DataFrame | None = None, view: CitationView | None = None, stored: DataFrame | None = None, out: str | None = None) -> DataFrame:
+    """Vectors of new rows alone, or of stored rows with the bits of one new view.
+
+    ``rows`` are annotated under the given views (and appended to ``out``).
+    ``view`` comes after the given ones, so no bit that is stored changes: only
+    the words its bits lie in are written anew.
+    """
+    if rows is not None:
+        df = annotate(rows, vector_bits(catalog, views).get(relation, []))
+        if out:
+            df.write.mode("append").parquet(f"{out}/{relation}")
+        return df
+    first = len(vector_bits(catalog, views).get(relation, []))
+    entries = vector_bits(catalog, [*views, view]).get(relation, [])
+    base = [c for c in stored.columns if not c.startswith("_vv")]
+    df = stored.select("*", *[F.col(c).alias(Var("_", c).name) for c in base])
+    words = {c: F.col(c) for c in stored.columns if c.startswith("_vv")}
+    for k in range(first, len(entries)):
+        name, one = f"_vv{k // WORD}", _vector(entries[k : k + 1], 0)
+        words[name] = words.get(name, F.lit(0).cast("long")).bitwiseOR(F.shiftleft(one, k % WORD))
+    df = df.select(*base, *[w.alias(n) for n, w in words.items()])
+    if out:
+        df.write.mode("overwrite").parquet(f"{out}/{relation}")
+    return df
+
+
 def vector_names(catalog, views, relation: str) -> DataFrame:
     """The vectors of a relation as sorted lists of view names."""
     entries = vector_bits(catalog, views)[relation]
@@ -142,7 +211,7 @@ def _prepare(catalog, views, q, policy, mode, closure, partial, vectors: bool) -
     began = time.perf_counter()
     views = list(views)
     e = _prepared(catalog, views, q, policy, mode, closure)
-    known = Conditions(q.where, _is_integer(catalog, q))
+    known = conditions(catalog, q)
     at = {r: {(name, alias): k for k, (name, alias, _) in enumerate(x)} for r, x in vector_bits(catalog, views).items()}
     kept = []
     for m in e.mappings:
@@ -152,8 +221,6 @@ def _prepare(catalog, views, q, policy, mode, closure, partial, vectors: bool) -
         kept.append((m, here))
     renumber = {m.bit: k for k, (m, _) in enumerate(kept)}
     e.cover = {renumber[b]: c for b, c in e.cover.items() if b in renumber}
-    from dataclasses import replace
-
     e.mappings = [replace(m, bit=renumber[m.bit]) for m, _ in kept]
     for m, (_, here) in zip(e.mappings, kept):
         single = lambda p: len({v.atom for v in p.vars}) == 1
@@ -163,6 +230,7 @@ def _prepare(catalog, views, q, policy, mode, closure, partial, vectors: bool) -
         e.vectors[m.bit] = [(b, at[q.relation(b)][m.view.name, a]) for a, b in m.h if vectors and any(single(p) and p.vars[0].atom == b for p in open_)]
         if m.partial:
             e.probes[m.bit] = existence(catalog, m)
+    e = _with_fallback(e, views)
     e.seconds["pre"] = time.perf_counter() - began
     return e
 
@@ -173,8 +241,12 @@ def execute(catalog, e: Prepared) -> DataFrame:
     used = {(b, k // WORD) for x in e.vectors.values() for b, k in x}
     wanted |= {Var(b, f"_vv{w}") for b, w in used}
     df = joined(catalog, e.q, wanted)
-    found = {}
+    found, met = {}, {}
     for bit, (probe, pairs) in e.probes.items():
+        alike = (tuple(v for v, _ in pairs), probe.select(*[F.col(n).alias(f"c{k}") for k, (_, n) in enumerate(pairs)]).semanticHash()) if pairs else None
+        if alike in met:  # views that ask for the same partner share a join
+            found[bit] = met[alike]
+            continue
         mark = f"_there{bit}"
         probe = probe.withColumn(mark, F.lit(True))
         if pairs:
@@ -185,10 +257,14 @@ def execute(catalog, e: Prepared) -> DataFrame:
         else:
             df = df.join(F.broadcast(probe), F.lit(True), "left").drop("_any")
         found[bit] = F.coalesce(F.col(mark), F.lit(False))
+        if alike:
+            met[alike] = found[bit]
     words = []
     for k, name in enumerate(e.words):
         total = F.lit(0).cast("long")
         for m in e.mappings[k * WORD : (k + 1) * WORD]:
+            if m.bit == e.fallback:
+                continue
             ok = F.lit(True)
             for p in e.tests[m.bit]:
                 ok = ok & flag(p)
@@ -208,21 +284,40 @@ def signatures(ext: DataFrame, e: Prepared) -> DataFrame:
     return ext.groupBy(*e.words).agg(F.count("*").alias("n_tuples"))
 
 
-def reasoned(sigs: DataFrame, e: Prepared) -> DataFrame:
-    """(words, sets, n_sets, set_list): the sets of each mask, as text and as lists.
-
-    Masks are collected where they are few; otherwise tasks reason over them.
-    """
+def _answers(e: Prepared):
+    """A function from rows of mask words to (words, sets, n_sets, set_list), and its schema."""
     schema = ", ".join(f"{w} long" for w in e.words) + ", sets string, n_sets long, set_list array<array<int>>"
     cost = e.cost()
 
     def answer(rows) -> list[tuple]:
         out = []
         for r in rows:
-            sets = reason(e.mask(r), e.cover, cost)
+            sets = e.decide(e.mask(r), cost)
             out.append((*[int(r[w]) for w in e.words], e.texts(sets), len(sets), [bits(c) for c in sets]))
         return out
 
+    return answer, schema
+
+
+def few_open(e: Prepared) -> bool:
+    """Whether all masks that can occur are few, and cheap to reason over."""
+    return len(e.words) == 1 and len(e.open) <= AHEAD and len(e.real) <= 3 * AHEAD
+
+
+def reasoned_ahead(spark, e: Prepared) -> DataFrame:
+    """The sets of every mask that can occur, before any row is read."""
+    fixed = sum(1 << m.bit for m in e.real if m.bit not in e.open)
+    masks = [fixed | sum(1 << b for k, b in enumerate(e.open) if pattern >> k & 1) for pattern in range(1 << len(e.open))]
+    answer, schema = _answers(e)
+    return F.broadcast(spark.createDataFrame(answer([{"_valid0": m} for m in masks]), schema))
+
+
+def reasoned(sigs: DataFrame, e: Prepared) -> DataFrame:
+    """(words, sets, n_sets, set_list): the sets of each mask, as text and as lists.
+
+    Masks are collected where they are few; otherwise tasks reason over them.
+    """
+    answer, schema = _answers(e)
     few = sigs.select(*e.words).limit(MANY + 1).collect()
     if len(few) <= MANY:
         return F.broadcast(sigs.sparkSession.createDataFrame(answer(few), schema))
@@ -236,14 +331,17 @@ def reasoned(sigs: DataFrame, e: Prepared) -> DataFrame:
 
 def populate(ext: DataFrame, e: Prepared, grouped: bool = True) -> DataFrame:
     """Every derivation with its covering sets."""
+    if grouped and few_open(e):
+        return ext.join(reasoned_ahead(ext.sparkSession, e), e.words)
     if grouped:
+        ext = staged(ext, "widened")
         return ext.join(reasoned(signatures(ext, e), e), e.words)
     cost = e.cost()
     keep = ext.columns
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            sets = [reason(sum(int(x) << (WORD * k) for k, x in enumerate(row)), e.cover, cost) for row in b[e.words].itertuples(index=False)]
+            sets = [e.decide(sum(int(x) << (WORD * k) for k, x in enumerate(row)), cost) for row in b[e.words].itertuples(index=False)]
             b["sets"], b["n_sets"], b["set_list"] = [e.texts(s) for s in sets], [len(s) for s in sets], [[bits(c) for c in s] for s in sets]
             yield b
 
@@ -273,7 +371,11 @@ def select_tuples(ann: DataFrame, where=None, keys: DataFrame | None = None) ->
 
 
 def aggregate(ann: DataFrame, e: Prepared) -> list[int]:
-    """Covering sets of the selected tuples together, as masks."""
+    """Covering sets of the selected tuples together, as masks.
+
+    Sets of tuples are united, or intersected, by the engine; what comes back
+    are the sets of the answer, at most as many as the policy allows.
+    """
     level = e.policy.agg_level
     if level == "auto":
         level = "sets" if e.policy.agg == "union" else "mappings"
@@ -281,12 +383,36 @@ def aggregate(ann: DataFrame, e: Prepared) -> list[int]:
     if level == "mappings":
         fold = F.bit_and if e.policy.agg == "intersection" else F.bit_or
         row = ann.agg(*[fold(w).alias(w) for w in e.words]).first()
-        return [] if row[0] is None else reason(e.mask(row), e.cover, cost)
-    sets = None
-    for r in ann.select(*e.words).distinct().toLocalIterator():
-        mine = set(reason(e.mask(r), e.cover, cost))
-        sets = mine if sets is None else sets | mine if e.policy.agg == "union" else sets & mine
-    return sorted(sets or [])
+        return [] if row[0] is None else e.decide(e.mask(row), cost)
+    groups = ann.select(*e.words, *[c for c in ("set_list",) if c in ann.columns]).dropDuplicates(e.words)
+    if "set_list" not in ann.columns:
+        groups = groups.join(reasoned(groups, e), e.words)
+    wanted = groups.select(F.explode("set_list").alias("s")).groupBy("s").agg(F.count("*").alias("n"))
+    if e.policy.agg == "intersection":
+        wanted = wanted.where(F.col("n") == groups.count())
+    most = e.policy.max_sets
+    rows = wanted.select("s").limit(most + 1).collect()
+    if len(rows) > most:
+        raise TooMany(f"more than {most} covering sets")
+    return sorted(sum(1 << m for m in r["s"]) for r in rows)
+
+
+def all_instances(ann: DataFrame, e: Prepared, used) -> DataFrame:
+    """(member, parameters as columns): distinct instances of all used mappings, in one pass.
+
+    A mapping fills the columns of its own parameters; the others are null.
+    """
+    columns = [f"_l_{v.name}" for v in e.lambdas]
+    each = []
+    for k in used:
+        m = e.mappings[k]
+        mine = {f"_l_{v.name}" for v in m.lambdas}
+        if mine:
+            valid = F.getbit(F.col(e.words[k // WORD]), F.lit(k % WORD)) == 1
+            each.append(F.when(valid, F.struct(F.lit(k).alias("member"), *[(F.col(c) if c in mine else F.lit(None).cast(ann.schema[c].dataType)).alias(c) for c in columns])))
+    if not each:
+        return ann.select(F.lit(0).alias("member")).limit(0)
+    return ann.select(F.explode(F.array_compact(F.array(*each))).alias("i")).select("i.*").distinct()
 
 
 def instances_used(ann: DataFrame, e: Prepared, m: ViewMapping) -> DataFrame:
@@ -340,12 +466,11 @@ def schema_valid_mappings(catalog, views, q: ConjunctiveQuery, policy: Policy =
     """Mappings that are valid for every tuple of every database."""
     began = time.perf_counter()
     e = _prepared(catalog, list(views), q, policy, mode, closure)
-    known = Conditions(q.where, _is_integer(catalog, q))
+    known = conditions(catalog, q)
     good = [m for m in e.mappings if all(known.implies(m.translate(p)) for p in m.view.query.where if m.mapped(p)) and non_restricting(m, catalog)]
-    from dataclasses import replace
-
     e.cover = {k: e.cover[m.bit] for k, m in enumerate(good)}
     e.mappings = [replace(m, bit=k) for k, m in enumerate(good)]
+    e = _with_fallback(e, views)
     e.seconds["re"] = time.perf_counter() - began
     return e
 
@@ -353,7 +478,7 @@ def schema_valid_mappings(catalog, views, q: ConjunctiveQuery, policy: Policy =
 def schema_level(catalog, views, q, policy: Policy = Policy(), **more) -> tuple[list[int], Prepared]:
     """Covering sets of the whole result; no row is read."""
     e = schema_valid_mappings(catalog, views, q, policy, **more)
-    return reason((1 << len(e.mappings)) - 1, e.cover, e.cost()), e
+    return e.decide((1 << len(e.real)) - 1, e.cost()), e
 
 
 def schema_level_rows(catalog, e: Prepared, sets: list[int]) -> DataFrame:
@@ -363,6 +488,15 @@ def schema_level_rows(catalog, e: Prepared, sets: list[int]) -> DataFrame:
     return compile_query(catalog, e.q, extra).withColumn("sets", F.lit(e.texts(sets)))
 
 
+def schema_level_instances(catalog, e: Prepared, sets: list[int]) -> DataFrame:
+    """Rows with the masks and parameters that generation reads: every mapping left is valid for all."""
+    used = sorted({m for c in sets for m in bits(c)})
+    params = list(dict.fromkeys(v for m in used for v in e.mappings[m].lambdas))
+    df = joined(catalog, e.q, {*params, *e.q.head[:1]})
+    words = [F.lit(sum(1 << (m - k * WORD) for m in used if m // WORD == k)).cast("long").alias(w) for k, w in enumerate(e.words)]
+    return df.select(*[column(v).alias(f"_l_{v.name}") for v in e.lambdas if v in params], *[F.lit(None).cast("string").alias(f"_l_{v.name}") for v in e.lambdas if v not in params], *words)
+
+
 def valid_by_definition(catalog, m: ViewMapping, q: ConjunctiveQuery) -> DataFrame:
     """Tuples of the widened query that lie in the widened view: a semi join."""
     v = m.view.query

@@ -19,10 +19,7 @@ def column(v: Var) -> Column:
 def condition(p: Predicate) -> Column:
     """The comparison as a column; null where it can't be told."""
     if p.opaque:
-        text = p.opaque
-        for v in sorted(p.over, key=lambda v: -len(str(v))):
-            text = text.replace(str(v), v.name)
-        return F.expr(text)
+        return F.expr(f"({p.sql(lambda v: f'`{v.name}`')})")
     left, right = column(p.left), column(p.right) if isinstance(p.right, Var) else F.lit(p.right)
     return {"=": left == right, "<>": left != right, "<": left < right, "<=": left <= right, ">": left > right, ">=": left >= right}[p.op]
 
@@ -84,8 +81,8 @@ def existence(catalog, m: ViewMapping) -> tuple[DataFrame, list[tuple[Var, str]]
     v = m.view.query
     here = dict(m.h)
     open_ = [a for a in v.atoms if a.alias not in here]
-    links = [p for p in v.where if not p.opaque and {x.atom for x in p.vars} & set(here) and {x.atom for x in p.vars} - set(here)]
-    plain = all(p.op == "=" and isinstance(p.right, Var) for p in links)
+    links = [p for p in v.where if {x.atom for x in p.vars} & set(here) and {x.atom for x in p.vars} - set(here)]
+    plain = all(not p.opaque and p.op == "=" and isinstance(p.right, Var) for p in links)
     if plain:
         inner = ConjunctiveQuery("probe", (), tuple(open_), tuple(p for p in v.where if not {x.atom for x in p.vars} & set(here)))
         pairs = [(p.left, p.right) if p.left.atom in here else (p.right, p.left) for p in links]

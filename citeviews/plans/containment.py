@@ -84,5 +84,6 @@ def contained_rewritings(q: ConjunctiveQuery, views) -> list[list[str]]:
             r = expand(q, used)
             if r is not None and not Conditions(r.where).false and contained_in(r, q):
                 found.append((sorted(v.name for v, _ in used), r))
-    best = [n for n, r in found if not any(r is not s and contained_in(r, s) and not contained_in(s, r) for _, s in found)]
+    # A rewriting goes if another gives more rows, or the same rows with fewer of its views.
+    best = [n for n, r in found if not any(r is not s and contained_in(r, s) and (not contained_in(s, r) or set(m) < set(n)) for m, s in found)]
     return sorted({tuple(n) for n in best})

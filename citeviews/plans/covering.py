@@ -117,11 +117,21 @@ def min_by_enumeration(valid: int, cover: dict[int, int], cost: Cost) -> int:
 
 
 def min_cover_exact(valid: int, cover: dict[int, int], cost: Cost) -> int:
-    """Branch on the smallest unmet requirement; a set's members bound its cost below."""
+    """Branch on the smallest unmet requirement; a set's members bound its cost below.
+
+    Of mappings that cover the same and take the same subgoals only the cheapest
+    can be in a cheapest set, so others are left out, unless the owner's own
+    cost function may tell them apart.
+    """
+    w, own = cost.policy.weights, cost.policy.cost is None
+    if own:
+        first: dict = {}
+        for m in sorted(bits(valid), key=lambda m: (cost.key(1 << m), m)):
+            first.setdefault((cover[m], frozenset(to for _, to in cost.mappings[m].h)), m)
+        valid = sum(1 << m for m in first.values())
     need = requirements(valid, cover)
     if not need:
         return 0
-    w, own = cost.policy.weights, cost.policy.cost is None
     best: list = [None, None]
 
     def grow(c: int, spent: float):
@@ -164,7 +174,8 @@ def min_cover_greedy(valid: int, cover: dict[int, int], cost: Cost, by: str = "g
 
 
 def min_cover(valid: int, cover: dict[int, int], cost: Cost, strategy: str = "auto") -> int:
-    if strategy == "exact" or strategy == "auto" and valid.bit_count() <= 20:
+    """``auto`` is exact; only with an owner's own cost, which bounds nothing, and over 20 mappings it is the cheaper greedy."""
+    if strategy == "exact" or strategy == "auto" and (cost.policy.cost is None or valid.bit_count() <= 20):
         return min_cover_exact(valid, cover, cost)
     if strategy in ("gain", "ratio"):
         return min_cover_greedy(valid, cover, cost, strategy)

@@ -2,7 +2,8 @@
 
 Variables fall into classes by equality; a class has an interval, excluded
 constants and an order to other classes.  Sound; opaque predicates imply and
-contradict nothing but themselves.
+contradict nothing but themselves.  ``constant`` reads a constant by the type of
+its column, so that times compare as times however they are written.
 """
 
 from __future__ import annotations
@@ -14,10 +15,10 @@ from ..model import FLIP, Predicate, Var
 
 
 class Conditions:
-    def __init__(self, preds, is_integer=lambda v: False):
+    def __init__(self, preds, is_integer=lambda v: False, constant=lambda v, c: c):
         self.opaque = {p.text() for p in preds if p.opaque}
         preds = [p for p in preds if not p.opaque]
-        self.is_integer = is_integer
+        self.is_integer, self.constant = is_integer, constant
         self.up: dict[Var, Var] = {}
         self.less: dict[tuple[Var, Var], bool] = {}  # a <= b; True if a < b
         self.low: dict[Var, tuple] = {}
@@ -38,7 +39,7 @@ class Conditions:
                 elif p.op != "=":
                     order.append((a, b, p.op == "<") if p.op in ("<", "<=") else (b, a, p.op == ">"))
             else:
-                self._bound(self.of(p.left), p.op, p.right, self._whole(p.left))
+                self._bound(self.of(p.left), p.op, constant(p.left, p.right), self._whole(p.left))
         self._close(order)
 
     def of(self, v: Var) -> Var:
@@ -103,7 +104,7 @@ class Conditions:
         if isinstance(p.right, Var):
             b = self.of(p.right)
             return self._relates(a, p.op, b)
-        return self._within(a, p.op, p.right, self._whole(p.left))
+        return self._within(a, p.op, self.constant(p.left, p.right), self._whole(p.left))
 
     def _within(self, v: Var, op: str, c, whole: bool) -> bool:
         low, high = self.low.get(v), self.high.get(v)

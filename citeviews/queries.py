@@ -7,6 +7,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+import uuid
+
 from . import catalog as C
 from . import metrics, sources, workloads
 from . import experiments as X
@@ -19,6 +21,7 @@ from .plans.compile import compile_query
 from .plans.containment import contained_in, contained_rewritings, equivalent_rewriting
 from .plans.partitioning import ambiguity, shared_columns
 from .rules import from_sql, parse_rule
+from .staging import shared_dir, staged
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -34,11 +37,29 @@ def _cat(spark, sf_dir):
     return C.load_catalog(spark, sf_dir)
 
 
+_VECTORS: dict[tuple, str] = {}
+
+
+def offline(spark, sf_dir: str, name: str):
+    """The catalog with view vectors for a named query's views; they are written once a session.
+
+    The by-row approach assumes vectors that exist before any query comes.
+    """
+    c, (_, views) = _cat(spark, sf_dir), workloads.named(name)
+    key = (spark.sparkContext.applicationId, sf_dir, tuple(v.name for v in views))
+    if key not in _VECTORS:
+        out = f"{shared_dir(spark)}/vectors-{uuid.uuid4().hex}"
+        A.annotate_relations(c, views, out)
+        _VECTORS[key] = out
+    return A.stored_relations(c, views, _VECTORS[key])
+
+
 def _rows(name: str, approach: str, policy: Policy = Policy(), **more):
     """Head and sets of every tuple of a named query."""
 
     def run(spark, sf_dir):
-        ann, e = workloads.run(_cat(spark, sf_dir), name, approach, policy, **more)
+        extra = {"annotated": offline(spark, sf_dir, name)} if approach == "tuple_level" else {}
+        ann, e = workloads.run(_cat(spark, sf_dir), name, approach, policy, **more, **extra)
         return ann.select(*e.q.columns().values(), "sets")
 
     return run
@@ -78,7 +99,7 @@ def _ungrouped(spark, sf_dir):
 
 add("a1_ungrouped", _ungrouped, _A1_FULL)
 add("a1_min", _rows("a1", "semi_schema", Policy.minimal()), f"SELECT d.doc_id, d.source, d.lang, l.quality, 'LangLabelled' AS sets {_A1}")
-add("a1_body", _counts("a1", "semi_schema", mode="body"))
+add("a1_body", _counts("a1", "semi_schema", mode="body"), f"SELECT CASE WHEN d.doc_id > 100 THEN 'AllDocs*DocNote|DocCard*DocNote|DocNote*LateByLang|LangLabelled' ELSE 'AllDocs*DocNote|DocCard*DocNote|LangLabelled' END AS sets, count(*) AS n {_A1} GROUP BY 1")
 add("a1_closure", _counts("a1", "semi_schema", closure=True), f"SELECT CASE WHEN d.doc_id > 100 THEN 'AllDocs*DocNote|DocNote*LateByLang|LangLabelled' ELSE 'AllDocs*DocNote|LangLabelled' END AS sets, count(*) AS n {_A1} GROUP BY 1")
 add("a1_sla", _whole("a1"), "SELECT 'AllDocs*DocNote|LangLabelled' AS sets")
 add("a2_sla", _whole("a2"), "SELECT 'AllDocs|DocCard*LateByLang' AS sets")
@@ -105,7 +126,39 @@ _A5 = "SELECT d.doc_id, d.source, d.lang, l.quality, {} AS sets " + _A1
 add("a5_full", _rows("a5", "semi_schema"), _A5.format("'CardAll*NoteAll|CardAll*NoteByKey|CardByKey*NoteAll|CardByKey*NoteByKey'"))
 add("a5_min", _rows("a5", "semi_schema", Policy.minimal()), _A5.format("'CardAll*NoteAll'"))
 add("a5k_min", _rows("a5k", "semi_schema", Policy.minimal()), _A5.format("'CardByKey*NoteByKey'") + " WHERE d.doc_id = 7")
-add("a6_selfjoin", _counts("a6", "semi_schema"))
+def covering_sets_sql(rows: str, mappings: list[tuple[str, int]], n_elements: int) -> str:
+    """SQL that lists the minimal covers of every mask ``valid`` of ``rows``: (valid, sets).
+
+    ``mappings`` are names and covered elements by bit.  Elements are met one by
+    one; a cover stays if each member is the only one to hit some element.
+    """
+    need = ", ".join(f"({k}, {sum(1 << b for b, (_, c) in enumerate(mappings) if c >> k & 1)}::BIGINT)" for k in range(n_elements))
+    names = ", ".join(f"({b}, '{n}')" for b, (n, _) in enumerate(mappings))
+    return f"""
+WITH RECURSIVE base AS ({rows}), masks AS (SELECT DISTINCT valid FROM base),
+element(k, hit) AS (VALUES {need}), mapping(bit, name) AS (VALUES {names}),
+need AS (SELECT valid, k, hit & valid AS hit FROM masks, element),
+cover(valid, k, c) AS (
+  SELECT valid, 0, 0::BIGINT FROM masks
+  UNION
+  SELECT c.valid, c.k + 1, CASE WHEN n.hit = 0 OR n.hit & c.c <> 0 THEN c.c ELSE c.c | (1::BIGINT << m.bit) END
+  FROM cover c JOIN need n ON n.valid = c.valid AND n.k = c.k
+  JOIN mapping m ON CASE WHEN n.hit = 0 OR n.hit & c.c <> 0 THEN m.bit = 0 ELSE (n.hit >> m.bit) & 1 = 1 END
+), least AS (
+  SELECT valid, c FROM cover WHERE k = {n_elements} AND c <> 0 AND NOT EXISTS (
+    SELECT 1 FROM mapping m WHERE (cover.c >> m.bit) & 1 = 1 AND NOT EXISTS (SELECT 1 FROM need n WHERE n.valid = cover.valid AND n.hit & cover.c = (1::BIGINT << m.bit)))
+), texts AS (
+  SELECT valid, c, string_agg(name, '*' ORDER BY name) AS one FROM (SELECT DISTINCT valid, c FROM least) l JOIN mapping m ON (l.c >> m.bit) & 1 = 1 GROUP BY 1, 2
+), sets AS (SELECT valid, string_agg(one, '|' ORDER BY one) AS sets, count(*) AS n_sets FROM texts GROUP BY 1)
+"""
+
+
+_PAIRS = """SELECT (1 + 2 + 4 + 8)::BIGINT + CASE WHEN EXISTS (SELECT 1 FROM labels l WHERE l.doc_id = a.doc_id) THEN 16 ELSE 0 END
+  + CASE WHEN EXISTS (SELECT 1 FROM labels l WHERE l.doc_id = b.doc_id) THEN 32 ELSE 0 END + CASE WHEN a.doc_id > 100 THEN 64 ELSE 0 END AS valid
+  FROM documents a JOIN documents b ON a.source = b.source"""
+# Elements are a.doc_id, b.doc_id and a.source; a second occurrence shows b.doc_id alone.
+_TWICE = [("AllDocs#1", 5), ("AllDocs#2", 2), ("DocCard#1", 5), ("DocCard#2", 2), ("LangLabelled#1", 5), ("LangLabelled#2", 2), ("LateByLang#1", 4)]
+add("a6_selfjoin", _counts("a6", "semi_schema"), covering_sets_sql(_PAIRS, _TWICE, 3) + "SELECT sets, count(*) AS n FROM base JOIN sets USING (valid) GROUP BY 1")
 
 
 def _selfjoin_keys(spark, sf_dir):
@@ -123,10 +176,7 @@ def _instances(spark, sf_dir):
     c = _cat(spark, sf_dir)
     out = None
     for v in workloads.corpus_views():
-        ps = v.params or ()
-        df = compile_query(c, v.query, ps)
-        n = df.select(*[v.query.columns().get(p, p.name) for p in ps]).distinct().agg(F.count("*").alias("n")) if ps else spark.range(1).select(F.lit(1).cast("long").alias("n"))
-        part = n.select(F.lit(v.name).alias("view"), "n")
+        part = C.instances(c, v).agg(F.count("*").alias("n")).select(F.lit(v.name).alias("view"), "n")
         out = part if out is None else out.unionByName(part)
     return out
 
@@ -233,7 +283,15 @@ _WORK = {
     "p2": "SELECT o_orderkey, c_name, 'AllOrders*CustCard|CustCard*OrderCard|CustOrders' AS sets FROM orders JOIN customer ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey WHERE l_suppkey = 3 AND o_orderdate >= '1997-01-01' AND o_orderdate < '1998-01-01'",
     "p3": "SELECT p_partkey, p_name, 'AllParts|PartGrant' AS sets FROM orders JOIN lineitem ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey WHERE o_custkey = 7",
 }
-_SIZES = {"q0": (1, 0, 1), "q1": (1, 0, 1), "q2": (7, 6, 1), "q3": (8, 6, 1), "q4": (7, 6, 7), "q5": (8, 6, 1), "q6": (7, 6, 1), "q7": (1, 0, 1), "p1": (4, 1, 3), "p2": (4, 1, 3), "p3": (2, 0, 2)}
+
+def _shows(views) -> str:
+    """The views' visible columns, with their numbers of conditions and parameters, as an SQL relation."""
+    rows = ", ".join(f"('{v.name}', '{v.query.relation(x.atom)}', '{x.column}', {len(v.query.where)}, {len(v.params)})" for v in views for x in dict.fromkeys(v.query.head))
+    return f"(VALUES {rows}) shows(view_name, relation, col, n_preds, n_params)"
+
+
+def _asked(q) -> str:
+    return f"(VALUES {', '.join(f"('{q.relation(x.atom)}', '{x.column}')" for x in q.head)}) asked(relation, col)"
 
 
 def _summary(name):
@@ -242,32 +300,101 @@ def _summary(name):
         q, views = workloads.named(name)
         ann, e = A.semi_schema(c, views, q)
         s = metrics.sizes(c, views, q)
-        n_cs = ann.select(F.explode(F.split("sets", r"\|")).alias("s")).distinct().count()
-        return spark.createDataFrame([(ann.count(), s["n_v"], s["n_p"], n_cs)], "n_t long, n_v long, n_p long, n_cs long")
+        n_cs = ann.select(F.explode(F.split("sets", r"\|")).alias("s")).agg(F.count_distinct("s").alias("n_cs"))
+        return ann.agg(F.count("*").alias("n_t")).crossJoin(n_cs).select("n_t", F.lit(s["n_v"]).cast("long").alias("n_v"), F.lit(s["n_p"]).cast("long").alias("n_p"), F.lit(s["n_l"]).cast("long").alias("n_l"), "n_cs")
 
     return run
 
 
+def _summary_sql(name, sql):
+    q, views = workloads.named(name)
+    maps = f"SELECT DISTINCT view_name, n_preds, n_params FROM {_shows(views)} JOIN {_asked(q)} USING (relation, col)"
+    return f"""WITH r AS ({sql}), m AS ({maps})
+SELECT (SELECT count(*) FROM r) AS n_t, (SELECT count(*) FROM m) AS n_v, (SELECT sum(n_preds)::BIGINT FROM m) AS n_p, (SELECT sum(n_params)::BIGINT FROM m) AS n_l,
+       (SELECT count(DISTINCT s) FROM (SELECT unnest(string_split(sets, '|')) AS s FROM r)) AS n_cs"""
+
+
 for _n, _sql in _WORK.items():
     add(f"w_{_n}", _rows(_n, "semi_schema"), _sql)
     add(f"w_{_n}_tla", _rows(_n, "tuple_level"), _sql)
-    _v, _p, _cs = _SIZES[_n]
-    add(f"w_{_n}_summary", _summary(_n), f"SELECT count(*) AS n_t, {_v}::BIGINT AS n_v, {_p}::BIGINT AS n_p, {_cs}::BIGINT AS n_cs FROM ({_sql})")
-add("w_p1_sla", _whole("p1"), "SELECT 'AllOrders*CustCard|CustCard*OrderCard|CustOrders' AS sets")
-add("w_q4_sla", _whole("q4"), "SELECT 'PartName' AS sets")
+    add(f"w_{_n}_summary", _summary(_n), _summary_sql(_n, _sql))
+
+
+# By schema alone a mapping must hold for all tuples: covers of the AND of all masks.
+_P_MAPS = [("AllOrders", 1), ("CustCard", 2), ("CustOrders", 3), ("OrderCard", 1)]
+add("w_p1_sla", _whole("p1"), covering_sets_sql("SELECT bit_and(15)::BIGINT AS valid FROM orders JOIN customer ON o_custkey = c_custkey WHERE c_custkey = 7", _P_MAPS, 2) + "SELECT sets FROM sets")
+_Q4_MAPS = [("PartName", 3), *((f"Type{t.title()}", 3) for t in workloads.TYPES)]
+_Q4_MASK = " + ".join(["1"] + [f"CASE WHEN p_type = '{t}' THEN {2 << k} ELSE 0 END" for k, t in enumerate(workloads.TYPES)])
+add("w_q4_sla", _whole("q4"), covering_sets_sql(f"SELECT bit_and({_Q4_MASK})::BIGINT AS valid FROM part", _Q4_MAPS, 2) + "SELECT sets FROM sets")
+
+
+def _cited(name, policy=Policy(), where=None):
+    """What every covering set of a query cites, in long form."""
+
+    def run(spark, sf_dir):
+        c = _cat(spark, sf_dir)
+        ann, e = workloads.run(c, name, "semi_schema", policy)
+        return G.cite(c, ann, e, where).select("set_id", F.explode("citation").alias("field", "values")).select("set_id", "field", F.explode("values").alias("value"))
+
+    return run
 
 
-def _cited(name):
+_OWNER = "SELECT 'owner' AS field, r_name AS value FROM region WHERE r_regionkey = {}"
+_P1_SQL = f"""WITH card AS (SELECT DISTINCT o_orderkey, s_name FROM orders JOIN lineitem ON l_orderkey = o_orderkey JOIN supplier ON l_suppkey = s_suppkey WHERE o_custkey = 7),
+member AS (
+  SELECT 'OrderCard' AS m, 'order' AS field, o_orderkey::VARCHAR AS value FROM card UNION SELECT 'OrderCard', 'contributors', s_name FROM card
+  UNION SELECT 'CustOrders', 'venue', c_name FROM customer WHERE c_custkey = 7 UNION SELECT 'CustOrders', 'contributors', s_name FROM card
+  UNION SELECT 'CustCard', 'venue', c_name FROM customer WHERE c_custkey = 7 UNION SELECT 'CustCard', 'place', n_name FROM customer JOIN nation ON c_nationkey = n_nationkey WHERE c_custkey = 7
+  UNION SELECT 'AllOrders', * FROM ({_OWNER.format(0)})
+), s(set_id, m) AS (VALUES ('AllOrders*CustCard', 'AllOrders'), ('AllOrders*CustCard', 'CustCard'), ('CustCard*OrderCard', 'CustCard'), ('CustCard*OrderCard', 'OrderCard'), ('CustOrders', 'CustOrders'))
+SELECT DISTINCT set_id, field, value FROM s JOIN member USING (m)"""
+_P3_ROWS = "SELECT DISTINCT p_name FROM orders JOIN lineitem ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey WHERE o_custkey = 7"
+add("cite_p1", _cited("p1"), _P1_SQL)
+add("cite_p1_min", _cited("p1", Policy.minimal()), f"SELECT * FROM ({_P1_SQL}) WHERE set_id = 'CustOrders'")
+add("cite_p3", _cited("p3"), f"SELECT 'PartGrant' AS set_id, 'grant' AS field, p_name AS value FROM ({_P3_ROWS}) UNION ALL SELECT 'AllParts', * FROM ({_OWNER.format(1)})")
+add("cite_q3", _cited("q3"), f"SELECT 'LineView*TypePromo' AS set_id, * FROM ({_OWNER.format(0)})")
+
+
+def _rendered(fmt):
     def run(spark, sf_dir):
         c = _cat(spark, sf_dir)
-        ann, e = workloads.run(c, name, "semi_schema", Policy())
-        return G.render(G.generate(c, ann, e, A.aggregate(ann, e)), "json").select("set_id", "rendered")
+        ann, e = workloads.run(c, "p3", "semi_schema", Policy(max_contributors=3))
+        return G.render(G.cite(c, ann, e), fmt).select("set_id", "rendered", "more")
 
     return run
 
 
-for _n in ("p1", "p3", "q3"):
-    add(f"cite_{_n}", _cited(_n))
+_P3_CUT = f"WITH n AS ({_P3_ROWS}), k AS (SELECT p_name FROM n ORDER BY 1 LIMIT 3), c AS (SELECT count(*) AS n FROM n)"
+add("cite_json", _rendered("json"), _P3_CUT + """ SELECT 'PartGrant' AS set_id, CASE WHEN (SELECT n FROM c) = 1 THEN '{"grant":"' || max(p_name) || '"}' ELSE '{"grant":["' || string_agg(p_name, '","' ORDER BY p_name) || '"]}' END AS rendered, (SELECT n FROM c) > 3 AS more FROM k
+UNION ALL SELECT 'AllParts', '{"owner":"' || r_name || '"}', false FROM region WHERE r_regionkey = 1""")
+add("cite_bibtex", _rendered("bibtex"), _P3_CUT + """ SELECT 'PartGrant' AS set_id, '@misc{cited,' || chr(10) || '  grant = {' || string_agg(p_name, ' and ' ORDER BY p_name) || '}' || chr(10) || '}' AS rendered, (SELECT n FROM c) > 3 AS more FROM k
+UNION ALL SELECT 'AllParts', '@misc{cited,' || chr(10) || '  owner = {' || r_name || '}' || chr(10) || '}', false FROM region WHERE r_regionkey = 1""")
+add("cite_ris", _rendered("ris"), _P3_CUT + """ SELECT 'PartGrant' AS set_id, 'TY  - DATA' || chr(10) || 'GR  - ' || string_agg(p_name, '; ' ORDER BY p_name) || chr(10) || 'ER  - ' AS rendered, (SELECT n FROM c) > 3 AS more FROM k
+UNION ALL SELECT 'AllParts', 'TY  - DATA' || chr(10) || 'OW  - ' || r_name || chr(10) || 'ER  - ', false FROM region WHERE r_regionkey = 1""")
+add("cite_xml", _rendered("xml"), _P3_CUT + """ SELECT 'PartGrant' AS set_id, '<citation>' || string_agg('<grant>' || p_name || '</grant>', '' ORDER BY p_name) || '</citation>' AS rendered, (SELECT n FROM c) > 3 AS more FROM k
+UNION ALL SELECT 'AllParts', '<citation><owner>' || r_name || '</owner></citation>', false FROM region WHERE r_regionkey = 1""")
+
+
+def _fallback(spark, sf_dir):
+    """Customers are covered by their view; nations, which it doesn't show, by the fallback."""
+    c = _cat(spark, sf_dir)
+    views = [workloads.view("Big(c.c_custkey, c.c_name) :- customer c, c.c_acctbal > 5000"), workloads.view("Whole(r.r_name) :- region r", ("C(r.r_name) :- region r, r.r_regionkey = 0", ("owner",)))]
+    ann, e = A.semi_schema(c, views, parse_rule(workloads.CATALOG["q0"]), Policy(fallback="Whole"))
+    return ann.select("c_custkey", "sets")
+
+
+add("p_fallback", _fallback, "SELECT c_custkey, CASE WHEN c_acctbal > 5000 THEN 'Big' ELSE 'Whole' END AS sets FROM customer")
+
+
+def _opaque(spark, sf_dir):
+    """An opaque condition in a view: tested row by row, carried through rule text."""
+    c = _cat(spark, sf_dir)
+    v = workloads.view("Odd(x.doc_id, x.lang) :- documents x, [(x.lang IN ('de', 'fr') OR x.doc_id < 10) AND NOT x.source LIKE 'src1%']")
+    ann, e = A.semi_schema(c, [v, workloads.view("All(x.doc_id) :- documents x")], parse_rule("Q(d.doc_id, d.lang) :- documents d"))
+    return ann.select("doc_id", "sets")
+
+
+add("f_opaque_view", _opaque, "SELECT doc_id, CASE WHEN (lang IN ('de', 'fr') OR doc_id < 10) AND NOT source LIKE 'src1%' THEN 'Odd' ELSE 'All' END AS sets FROM documents")
 
 
 def _definition(spark, sf_dir):
@@ -286,11 +413,18 @@ add("a2_by_definition", _definition, "SELECT m AS mapping, doc_id FROM documents
 
 
 def _difference(name):
-    return lambda spark, d: A.compare_approaches(_cat(spark, d), workloads.named(name)[1], workloads.named(name)[0]).agg(F.count("*").alias("n_different"))
+    """Tuples on which the row-level approaches differ, of how many."""
+
+    def run(spark, sf_dir):
+        c, (q, views) = _cat(spark, sf_dir), workloads.named(name)
+        n = compile_query(c, q, distinct=False).agg(F.count("*").alias("n_t"))
+        return A.compare_approaches(c, views, q).agg(F.count("*").alias("n_different")).crossJoin(n)
+
+    return run
 
 
-for _n in ("a1", "a2", "q4", "p2"):
-    add(f"compare_{_n}", _difference(_n), "SELECT 0::BIGINT AS n_different")
+for _n, _sql in (("a1", _A1_FULL), ("a2", _A2), ("q4", _WORK["q4"]), ("p2", _WORK["p2"])):
+    add(f"compare_{_n}", _difference(_n), f"SELECT 0::BIGINT AS n_different, count(*) AS n_t FROM ({_sql})")
 
 
 def _vectors(relation):
@@ -318,8 +452,9 @@ def _partitions(spark, sf_dir):
     return spark.createDataFrame(rows, "relation string, column string, views string")
 
 
-add("partition_report", _partitions, "SELECT * FROM (VALUES ('documents', 'doc_id', 'AllDocs,DocCard,LangLabelled'), ('documents', 'source', 'AllDocs,DocCard,LangLabelled,LateByLang'), ('documents', 'lang', 'AllDocs,LangLabelled,LateByLang'), ('labels', 'quality', 'DocNote,LangLabelled')) t(relation, \"column\", views)")
-add("ambiguity_report", lambda spark, d: spark.createDataFrame([(v, ",".join(n)) for v, n in ambiguity(workloads.named("a1")[0], workloads.corpus_views())], "variable string, views string"), "SELECT * FROM (VALUES ('d.doc_id', 'AllDocs,DocCard,LangLabelled'), ('d.source', 'AllDocs,DocCard,LangLabelled,LateByLang'), ('d.lang', 'AllDocs,LangLabelled,LateByLang'), ('l.quality', 'DocNote,LangLabelled')) t(variable, views)")
+_CORPUS_SHOWS = _shows(workloads.corpus_views())
+add("partition_report", _partitions, f"SELECT relation, col AS \"column\", string_agg(DISTINCT view_name, ',' ORDER BY view_name) AS views FROM {_CORPUS_SHOWS} GROUP BY 1, 2 HAVING count(DISTINCT view_name) > 1")
+add("ambiguity_report", lambda spark, d: spark.createDataFrame([(v, ",".join(n)) for v, n in ambiguity(workloads.named("a1")[0], workloads.corpus_views())], "variable string, views string"), f"SELECT relation[1] || '.' || col AS variable, string_agg(DISTINCT view_name, ',' ORDER BY view_name) AS views FROM {_CORPUS_SHOWS} JOIN {_asked(workloads.named('a1')[0])} USING (relation, col) GROUP BY 1 HAVING count(DISTINCT view_name) > 1")
 
 
 def _rewritings(spark, sf_dir):
@@ -331,8 +466,23 @@ def _rewritings(spark, sf_dir):
     return spark.createDataFrame(rows, "question string, answer string")
 
 
-add("rewriting_report", _rewritings)
-add("snapshot_fingerprint", lambda spark, d: sources.fingerprint(compile_query(_cat(spark, d), workloads.named("q7")[0])).select("n_rows"), "SELECT count(*) AS n_rows FROM documents WHERE lang = 'de'")
+add("rewriting_report", _rewritings, """WITH full_ AS (SELECT d.doc_id, source, lang, quality FROM documents d JOIN labels l ON d.doc_id = l.doc_id), late AS (SELECT doc_id FROM documents WHERE doc_id > 200), wide AS (SELECT doc_id FROM documents WHERE doc_id > 100),
+labelled AS (SELECT d.doc_id, source, lang, quality FROM documents d JOIN labels l ON d.doc_id = l.doc_id), joined AS (SELECT d.doc_id, source, lang, quality FROM (SELECT doc_id, source, lang FROM documents) d JOIN (SELECT doc_id, quality FROM labels) n ON n.doc_id = d.doc_id)
+SELECT 'equivalent' AS question, CASE WHEN NOT EXISTS (FROM full_ EXCEPT FROM labelled) AND NOT EXISTS (FROM labelled EXCEPT FROM full_) THEN 'LangLabelled' END AS answer
+UNION ALL SELECT 'contained', CASE WHEN NOT EXISTS (FROM joined EXCEPT FROM full_) THEN 'AllDocs*DocNote' ELSE '' END || CASE WHEN NOT EXISTS (FROM labelled EXCEPT FROM full_) THEN '|LangLabelled' ELSE '' END
+UNION ALL SELECT 'narrow in wide', (NOT EXISTS (FROM late EXCEPT FROM wide))::VARCHAR UNION ALL SELECT 'wide in narrow', (NOT EXISTS (FROM wide EXCEPT FROM late))::VARCHAR""")
+
+
+def _stable(spark, sf_dir):
+    """A cited result has one fingerprint, however its rows lie; other rows have another."""
+    df = compile_query(_cat(spark, sf_dir), workloads.named("q7")[0])
+    one = sources.fingerprint(df).select("n_rows", F.col("fingerprint").alias("a"))
+    two = sources.fingerprint(df.orderBy(F.desc("doc_id"))).select(F.col("fingerprint").alias("b"))
+    less = sources.fingerprint(df.where("doc_id > 0")).select(F.col("n_rows").alias("fewer"), F.col("fingerprint").alias("c"))
+    return one.crossJoin(two).crossJoin(less).select("n_rows", (F.col("a") == F.col("b")).alias("stable"), ((F.col("a") == F.col("c")) == (F.col("n_rows") == F.col("fewer"))).alias("telling"))
+
+
+add("snapshot_fingerprint", _stable, "SELECT count(*) AS n_rows, true AS stable, true AS telling FROM documents WHERE lang = 'de'")
 add("from_sql_query", lambda spark, d: compile_query(_cat(spark, d), from_sql("SELECT d.doc_id, l.quality FROM documents d JOIN labels l ON d.doc_id = l.doc_id WHERE d.lang = 'fr'")), f"SELECT d.doc_id, l.quality {_A1} WHERE d.lang = 'fr'")
 
 
@@ -361,39 +511,136 @@ def _sweep(f, **more):
     return lambda spark, d: f(_cat(spark, d), **more)
 
 
-def _group_counts(spark, sf_dir):
-    c = _cat(spark, sf_dir)
-    q = workloads.gen_query(1000)
-    rows = []
-    for n in (0, 10, 20):
-        views = workloads.gen_views(q, 15, n_preds=n)
-        e = A.prepare_semi_schema(c, views, q)
-        s = A.signatures(A.execute(c, e), e).agg(F.count("*"), F.sum("n_tuples")).first()
-        rows.append((n, s[0], s[1]))
-    return spark.createDataFrame(rows, "n_preds int, n_groups long, n_t long")
-
-
-def _group_counts_sql() -> str:
-    q = workloads.gen_query(1000)
-    body = ", ".join(f"{a.relation} {a.alias}" for a in q.atoms)
-    cuts = " AND ".join(p.text() for p in q.where)
+def _points(points, fields):
+    """Groups and covering sets of generated workloads, each row of the product read once."""
+
+    def run(spark, sf_dir):
+        c, rows = _cat(spark, sf_dir), []
+        for value, q, views in points():
+            e = A.prepare_semi_schema(c, views, q)
+            s = staged(A.signatures(A.execute(c, e), e), "signatures")
+            n = s.agg(F.count("*"), F.sum("n_tuples")).first()
+            sets = A.aggregate(s, e) if "n_cs" in fields else []
+            rows.append((value, n[0], n[1] or 0, *([len(sets)] if "n_cs" in fields else [])))
+        return spark.createDataFrame(rows, "point long, n_groups long, n_t long" + (", n_cs long" if "n_cs" in fields else ""))
+
+    return run
+
+
+def _points_sql(points, fields) -> str:
+    """The same by SQL over the generated views: masks from their conditions, covers element by element."""
     parts = []
-    for n in (0, 10, 20):
-        views = workloads.gen_views(q, 15, n_preds=n)
-        flags = []
-        for v in views:
-            at = next(a.alias for a in q.atoms if a.relation == v.query.atoms[0].relation)
-            test = " AND ".join(f"{at}.{p.left.column} {p.op} {p.right}" for p in v.query.where) or "true"
-            flags.append(f"({test})")
-        parts.append(f"SELECT {n} AS n_preds, count(DISTINCT ({', '.join(flags)})) AS n_groups, count(*) AS n_t FROM {body} WHERE {cuts}")
+    for value, q, views in points():
+        body = ", ".join(f"{a.relation} {a.alias}" for a in q.atoms)
+        cuts = " AND ".join(p.text() for p in q.where)
+        maps = sorted(views, key=lambda v: v.name)
+        flags = [" AND ".join(f"{p.left} {p.op} {p.right}" for p in v.query.where) or "true" for v in maps]
+        mask = " + ".join(f"CASE WHEN {f} THEN {1 << k}::BIGINT ELSE 0 END" for k, f in enumerate(flags))
+        if "n_cs" in fields:
+            shown = [(v.name, sum(1 << i for i, x in enumerate(q.head) if x in v.query.head)) for v in maps]
+            base = covering_sets_sql(f"SELECT {mask} AS valid FROM {body} WHERE {cuts}", shown, len(q.head))
+            parts.append(f"SELECT * FROM ({base} SELECT {value} AS point, (SELECT count(*) FROM masks) AS n_groups, (SELECT count(*) FROM base) AS n_t, (SELECT count(DISTINCT c) FROM least) AS n_cs)")
+        else:
+            parts.append(f"SELECT {value} AS point, count(DISTINCT {mask}) AS n_groups, count(*) AS n_t FROM {body} WHERE {cuts}")
     return " UNION ALL ".join(parts)
 
 
-add("e2_np", _group_counts, _group_counts_sql())
-add("e1_nv", _sweep(X.vary_views, counts=(5, 15), n_tuples=1000))
-add("e1_nv_min", _sweep(X.vary_views, counts=(5, 15), n_tuples=1000, policy=Policy.minimal()))
-add("e2_sweep", _sweep(X.vary_predicates, counts=(0, 20), n_tuples=1000))
-add("e3_nt", _sweep(X.vary_tuples, counts=(100, 1000), policy=Policy.minimal()))
-add("e_lambda", _sweep(X.vary_lambda, counts=(0, 20), n_tuples=1000, policy=Policy.minimal()))
-add("policy_matrix_a1", lambda spark, d: X.policy_matrix(_cat(spark, d), "a1"))
-add("report_realistic", lambda spark, d: X.report(_cat(spark, d), names=("q2", "q4", "p1"), cite=False))
+_Q4 = workloads.gen_query(10_000)
+#: Generated workloads by parameter: views 5 to 40, predicates 0 to 50, rows 100 to a million, parameters 0 to 30.
+_BY_VIEWS = lambda: [(n, _Q4, workloads.gen_views(_Q4, n)) for n in range(5, 41, 5)]
+_BY_PREDS = lambda: [(n, _Q4, workloads.gen_views(_Q4, 15, n_preds=n)) for n in range(0, 51, 10)]
+_BY_ROWS = lambda: [(n, q, workloads.gen_views(q, 15, 8, 8)) for n in (100, 1_000, 10_000, 100_000, 1_000_000) for q in [workloads.gen_query(n)]]
+_BY_LAMBDA = lambda: [(n, _Q4, workloads.gen_views(_Q4, 15, n)) for n in range(0, 31, 10)]
+for _n, _p, _f in (("e1_nv", _BY_VIEWS, ("n_cs",)), ("e2_np", _BY_PREDS, ("n_cs",)), ("e3_nt", _BY_ROWS, ("n_cs",)), ("e_lambda", _BY_LAMBDA, ("n_cs",))):
+    add(_n, _points(_p, _f), _points_sql(_p, _f))
+
+
+def _many_sets(spark, sf_dir):
+    """Citations of thousands of covering sets: each member is rendered once."""
+    c, views = _cat(spark, sf_dir), workloads.gen_views(_Q4, 35)
+    ann, e = A.semi_schema(c, views, _Q4)
+    return G.cite(c, ann, e).select("set_id", F.explode("citation").alias("field", "values")).select("set_id", F.explode("values").alias("value"))
+
+
+def _many_sets_sql() -> str:
+    views = sorted(workloads.gen_views(_Q4, 35), key=lambda v: v.name)
+    shown = [(v.name, sum(1 << i for i, x in enumerate(_Q4.head) if x in v.query.head)) for v in views]
+    body, cuts = ", ".join(f"{a.relation} {a.alias}" for a in _Q4.atoms), " AND ".join(p.text() for p in _Q4.where)
+    cited = ", ".join(f"({k}, {v.citations[0].query.where[0].right})" for k, v in enumerate(views))
+    return f"""{covering_sets_sql(f"SELECT {(1 << len(views)) - 1}::BIGINT AS valid FROM {body} WHERE {cuts}", shown, len(_Q4.head))},
+cited(bit, nation) AS (VALUES {cited})
+SELECT DISTINCT one AS set_id, n_name AS value FROM texts JOIN cited ON (texts.c >> cited.bit) & 1 = 1 JOIN nation ON n_nationkey = nation"""
+
+
+add("cite_many_sets", _many_sets, _many_sets_sql())
+
+#: Times by step; policies side by side.  Rows only: clocks have no oracle.
+_BOTH = (Policy.full(), Policy.minimal())
+add("t_views", _sweep(X.vary_views, counts=(5, 20, 35), policy=_BOTH, cite=True))
+add("t_predicates", _sweep(X.vary_predicates, counts=(0, 30, 50), policy=_BOTH, cite=True))
+add("t_rows", _sweep(X.vary_tuples, counts=(100, 10_000, 1_000_000), policy=_BOTH))
+add("t_realistic", lambda spark, d: X.report(_cat(spark, d)))
+add("t_ratios", lambda spark, d: X.ratios(X.report(_cat(spark, d), cite=False)))
+add("t_policies_p1", lambda spark, d: X.compare_policies(_cat(spark, d), "p1"))
+
+
+def _sizes_of_report(spark, sf_dir):
+    """Sets and tuples of the realistic queries under each approach; the by-schema one may find fewer sets."""
+    c, rows = _cat(spark, sf_dir), []
+    for n in (*workloads.CATALOG, *workloads.ORDERS):
+        q, views = workloads.named(n)
+        for approach in ("tuple_level", "semi_schema"):
+            extra = {"annotated": offline(spark, sf_dir, n)} if approach == "tuple_level" else {}
+            ann, e = getattr(A, approach)(c, views, q, **extra)
+            one = ann.select(F.explode(F.split("sets", r"\|")).alias("s")).agg(F.count_distinct("s").alias("n_cs"))
+            rows.append(one.select(F.lit(n).alias("query"), F.lit(approach).alias("approach"), "n_cs"))
+    out = rows[0]
+    for r in rows[1:]:
+        out = out.unionByName(r)
+    return out
+
+
+add("t_realistic_sizes", _sizes_of_report, " UNION ALL ".join(f"SELECT '{n}' AS query, '{a}' AS approach, count(DISTINCT s) AS n_cs FROM (SELECT unnest(string_split(sets, '|')) AS s FROM ({sql}))" for n, sql in _WORK.items() for a in ("tuple_level", "semi_schema")))
+
+
+def _matrix(spark, sf_dir):
+    return X.policy_matrix(_cat(spark, sf_dir), "q4")
+
+
+_MATRIX_SETS = " UNION ALL ".join(
+    f"SELECT '{alt}' AS alt, '{agg}' AS agg, '{level}' AS level, {n} AS sets"
+    for alt, agg, level, n in (
+        ("union", "union", "sets", "(SELECT 1 + count(DISTINCT p_type) FROM part)"), ("union", "union", "mappings", "(SELECT 1 + count(DISTINCT p_type) FROM part)"),
+        ("union", "intersection", "sets", "(SELECT CASE WHEN count(DISTINCT p_type) > 1 THEN 1 ELSE 2 END FROM part)"), ("union", "intersection", "mappings", "(SELECT CASE WHEN count(DISTINCT p_type) > 1 THEN 1 ELSE 2 END FROM part)"),
+        ("min", "union", "sets", "1::BIGINT"), ("min", "union", "mappings", "1::BIGINT"), ("min", "intersection", "sets", "1::BIGINT"), ("min", "intersection", "mappings", "1::BIGINT"),
+    )
+)
+add("policy_matrix_q4", _matrix, f"""WITH s AS ({_MATRIX_SETS}), d AS (SELECT unnest(['union', 'intersection', 'min']) AS deriv), j AS (SELECT unnest(['join', 'union']) AS joint),
+t AS (SELECT count(*) AS tuples FROM (SELECT DISTINCT p_partkey, p_name FROM part))
+SELECT alt, deriv, agg, level, joint, sets::BIGINT AS sets, sets::BIGINT AS cited, tuples, CASE WHEN alt = 'min' THEN tuples ELSE 2 * tuples END AS tuple_sets FROM s, d, j, t""")
+
+
+def _delta(spark, sf_dir):
+    """Vectors kept as rows and views arrive: new rows alone, one new view's bit alone."""
+    c, views = _cat(spark, sf_dir), workloads.corpus_views()
+    first = c.replaced(documents=c.table("documents").where("doc_id % 3 <> 0"))
+    old = A.annotate(first.table("documents"), A.vector_bits(first, views)["documents"])
+    new = A.annotate_delta(c, views, "documents", rows=c.table("documents").where("doc_id % 3 = 0"))
+    more = workloads.view("German(d.doc_id) :- documents d, d.lang = 'de'")
+    df = A.annotate_delta(c, views, "documents", view=more, stored=old.unionByName(new))
+    entries = A.vector_bits(c, [*views, more])["documents"]
+    names = [F.when(F.getbit(F.col(f"_vv{k // A.WORD}"), F.lit(k % A.WORD)) == 1, F.lit(x[0])) for k, x in enumerate(entries)]
+    return df.select("doc_id", F.array_join(F.array_sort(F.array_distinct(F.array_compact(F.array(*names)))), ",").alias("views"))
+
+
+add("view_vector_delta", _delta, "SELECT doc_id, 'AllDocs,DocCard' || CASE WHEN lang = 'de' THEN ',German' ELSE '' END || ',LangLabelled' || CASE WHEN doc_id > 100 THEN ',LateByLang' ELSE '' END AS views FROM documents")
+add("approx_instances", lambda spark, d: metrics.approx_instances(_cat(spark, d), workloads.corpus_views()))
+
+
+def _profile(spark, sf_dir):
+    c = _cat(spark, sf_dir)
+    ann, e = workloads.run(c, "a1", "semi_schema", Policy())
+    return metrics.size_profile(G.cite(c, ann, e))
+
+
+add("citation_size_profile", _profile)

@@ -2,8 +2,9 @@
 
 A rule is ``lambda d.lang. Q(d.doc_id, x) :- documents d, labels l(quality = x),
 d.doc_id = l.doc_id, d.doc_id > 100``.  Subgoals are a relation and an alias,
-with optional bindings of columns to shared names or constants; ``normalize``
-turns shared names and constants into comparisons while it parses.
+with optional bindings of columns to shared names or constants; parsing turns
+shared names and constants into comparisons.  ``[d.lang LIKE 'd%' OR d.doc_id < 9]``
+is an opaque predicate, any SQL condition over columns of subgoals.
 """
 
 from __future__ import annotations
@@ -13,7 +14,8 @@ from typing import Any
 
 from .model import FLIP, OPS, Atom, ConjunctiveQuery, Predicate, Var
 
-_TOKEN = re.compile(r"\s*(?:('(?:[^']|'')*')|(-?\d+\.\d+|-?\d+)|(<>|!=|<=|>=|:-|[=<>(),.*{}])|([A-Za-z_]\w*))")
+_TOKEN = re.compile(r"\s*(?:('(?:[^']|'')*')|(-?\d+\.\d+|-?\d+)|(<>|!=|<=|>=|:-|[=<>(),.*{}])|([A-Za-z_]\w*)|\[((?:'(?:[^']|'')*'|[^\]'])*)\])")
+_IN_SQL = re.compile(r"'(?:[^']|'')*'|\b([A-Za-z_]\w*)\.([A-Za-z_]\w*)\b")
 
 
 class RuleError(ValueError):
@@ -28,8 +30,10 @@ class _Text:
             m = _TOKEN.match(text, at)
             if not m or m.end() == at:
                 raise RuleError(f"cannot read {text[at:at + 20]!r}")
-            string, number, sign, word = m.groups()
-            if string is not None:
+            string, number, sign, word, sql = m.groups()
+            if sql is not None:
+                self.tokens.append(("sql", sql.strip()))
+            elif string is not None:
                 self.tokens.append(("const", string[1:-1].replace("''", "'")))
             elif number is not None:
                 self.tokens.append(("const", float(number) if "." in number else int(number)))
@@ -40,7 +44,7 @@ class _Text:
 
     def peek(self, *values: str) -> bool:
         t = self.tokens[self.at] if self.at < len(self.tokens) else (None, None)
-        return t[0] != "const" and t[1] is not None and str(t[1]).lower() in values
+        return t[0] not in ("const", "sql") and t[1] is not None and str(t[1]).lower() in values
 
     def take(self, *values: str) -> bool:
         if self.peek(*values):
@@ -78,6 +82,24 @@ class _Text:
         return Var(value, self.word()) if self.take(".") else ("name", value)
 
 
+def opaque(sql: str) -> Predicate:
+    """A condition that is kept as its text; ``alias.column`` outside strings are its variables."""
+    over: list[Var] = []
+
+    def place(m: re.Match) -> str:
+        if m[1] is None:
+            return m[0]
+        v = Var(m[1], m[2])
+        if v not in over:
+            over.append(v)
+        return "{%d}" % over.index(v)
+
+    text = _IN_SQL.sub(place, sql)
+    if not over:
+        raise RuleError(f"no column in [{sql}]")
+    return Predicate(None, "sql", None, text, tuple(over))
+
+
 def parse_rule(text: str) -> ConjunctiveQuery:
     t = _Text(text)
     params: list = []
@@ -117,6 +139,8 @@ def parse_rule(text: str) -> ConjunctiveQuery:
                     else:
                         where.append(Predicate(here, "=", value))
                     t.take(",")
+        elif kind == "sql":
+            where.append(opaque(t.next()[1]))
         else:
             left = t.term()
             _, op = t.next()
@@ -160,7 +184,7 @@ def _built(name, head, atoms, where, params, bound) -> ConjunctiveQuery:
 def format_rule(q: ConjunctiveQuery) -> str:
     show = lambda x: str(x) if isinstance(x, Var) else "'" + x.replace("'", "''") + "'" if isinstance(x, str) else str(x)
     front = f"lambda {', '.join(map(str, q.params))}. " if q.params else ""
-    body = [f"{a.relation} {a.alias}" for a in q.atoms] + [f"{p.left} {p.op} {show(p.right)}" for p in q.where if not p.opaque]
+    body = [f"{a.relation} {a.alias}" for a in q.atoms] + [p.text() if p.opaque else f"{p.left} {p.op} {show(p.right)}" for p in q.where]
     return f"{front}{q.name}({', '.join(map(str, q.head))}) :- {', '.join(body)}"
 
 

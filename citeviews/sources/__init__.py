@@ -97,8 +97,10 @@ SNAPSHOT = T.StructType([T.StructField(n, t) for n, t in (("id", T.StringType())
 
 
 def fingerprint(df: DataFrame) -> DataFrame:
-    """(n_rows, fingerprint): the same for any order of the same rows."""
-    return df.agg(F.count("*").alias("n_rows"), F.coalesce(F.bit_xor(F.xxhash64(*df.columns)), F.lit(0)).alias("fingerprint"))
+    """(n_rows, fingerprint): the same for any order of the same rows, repeated ones included."""
+    h = F.xxhash64(*[F.col(f"`{c}`") for c in df.columns])
+    low = F.sum(h.bitwiseAND(F.lit((1 << 31) - 1)))
+    return df.agg(F.count("*").alias("n_rows"), F.coalesce(F.bit_xor(h).bitwiseXOR(F.xxhash64(low)), F.lit(0)).alias("fingerprint"))
 
 
 def snapshot(df: DataFrame, query_text: str, version: str, path: str) -> DataFrame:

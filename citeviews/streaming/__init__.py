@@ -11,7 +11,6 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..operators.approaches import Prepared, annotate
 from ..plans.compile import flag
-from ..plans.covering import reason
 from ..model import Var
 
 
@@ -30,13 +29,13 @@ def stream_annotate(rows: DataFrame, e: Prepared, most: int = 12) -> DataFrame:
     df = rows.select("*", *[F.col(c).alias(Var(alias, c).name) for c in rows.columns])
     for p in e.q.where:
         df = df.where(flag(p))
-    tests = [m.bit for m in e.mappings if e.tests[m.bit]]
+    tests = [m.bit for m in e.real if e.tests[m.bit]]
     if len(tests) > most:
         raise ValueError(f"more than {most} open mappings")
-    always = sum(1 << m.bit for m in e.mappings if not e.tests[m.bit])
+    always = sum(1 << m.bit for m in e.real if not e.tests[m.bit])
     masks = {always | sum(1 << b for k, b in enumerate(tests) if pattern >> k & 1) for pattern in range(1 << len(tests))}
     cost = e.cost()
-    sets = rows.sparkSession.createDataFrame([(m, e.texts(reason(m, e.cover, cost))) for m in sorted(masks)], "_valid0 long, sets string")
+    sets = rows.sparkSession.createDataFrame([(m, e.texts(e.decide(m, cost))) for m in sorted(masks)], "_valid0 long, sets string")
     word = F.lit(always).cast("long")
     for b in tests:
         ok = F.lit(True)

@@ -108,47 +108,63 @@ ORDERS = {
     "p3": "P3(p.p_partkey, p.p_name) :- orders o, lineitem l, part p, l.l_orderkey = o.o_orderkey, l.l_partkey = p.p_partkey, o.o_custkey = 7",
 }
 
-#: Relations of generated products, with a dense key to cut them by.
-PARTS = (("region", "r_regionkey", ("r_regionkey", "r_name")), ("nation", "n_nationkey", ("n_nationkey", "n_name", "n_regionkey")), ("supplier", "s_suppkey", ("s_suppkey", "s_name", "s_nationkey", "s_acctbal")), ("part", "p_partkey", ("p_partkey", "p_name", "p_brand", "p_type", "p_size", "p_retailprice")))
+#: Relations of generated products: dense key to cut them by, columns, rows at least at scale 0.01.
+PARTS = {
+    "region": ("r_regionkey", ("r_regionkey", "r_name"), 5),
+    "nation": ("n_nationkey", ("n_nationkey", "n_name", "n_regionkey"), 25),
+    "supplier": ("s_suppkey", ("s_suppkey", "s_name", "s_nationkey", "s_acctbal"), 100),
+    "part": ("p_partkey", ("p_partkey", "p_name", "p_brand", "p_type", "p_size", "p_retailprice"), 2000),
+    "customer": ("c_custkey", ("c_custkey", "c_name", "c_nationkey", "c_mktsegment"), 1500),
+    "documents": ("doc_id", ("doc_id", "source", "lang", "n_chars"), 1000),
+}
 
 
-def gen_query(n_tuples: int, n_subgoals: int = 4) -> ConjunctiveQuery:
-    """A product of relations, cut by key ranges to about ``n_tuples`` rows."""
+def gen_query(n_tuples: int, n_subgoals: int = 4, seed: int = 1) -> ConjunctiveQuery:
+    """A product of distinct random relations, cut by key ranges to about ``n_tuples`` rows."""
+    rng = random.Random(seed)
+    chosen = sorted(rng.sample(sorted(PARTS), n_subgoals), key=lambda r: PARTS[r][2])
     sizes, left = [], n_tuples
-    for k, most in zip(range(n_subgoals), (5, 10, 10, 1 << 40)):
-        n = max(1, min(most, left if k == n_subgoals - 1 else round(left ** (1 / (n_subgoals - k)))))
+    for k, r in enumerate(chosen):
+        n = max(1, min(PARTS[r][2], left if k == n_subgoals - 1 else round(left ** (1 / (n_subgoals - k)))))
         sizes.append(n)
         left = max(1, round(left / n))
-    atoms = ", ".join(f"{r} t{k}" for k, (r, _, _) in enumerate(PARTS[:n_subgoals]))
-    cuts = ", ".join(f"t{k}.{key} < {n}" for k, ((_, key, _), n) in enumerate(zip(PARTS, sizes)))
-    head = ", ".join(f"t{k}.{c}" for k, (_, _, cols) in enumerate(PARTS[:n_subgoals]) for c in cols[:2])
+    atoms = ", ".join(f"{r} t{k}" for k, r in enumerate(chosen))
+    cuts = ", ".join(f"t{k}.{PARTS[r][0]} < {n}" for k, (r, n) in enumerate(zip(chosen, sizes)))
+    head = ", ".join(f"t{k}.{c}" for k, r in enumerate(chosen) for c in PARTS[r][1][:2])
     return parse_rule(f"G({head}) :- {atoms}, {cuts}")
 
 
-def gen_views(q: ConjunctiveQuery, n_views: int, n_lambda: int = 0, n_preds: int = 0, seed: int = 1) -> list[CitationView]:
-    """Views with one mapping each to the query, parameters and local predicates dealt out."""
+def gen_views(q: ConjunctiveQuery, n_views: int, n_lambda: int = 0, n_preds: int = 0, seed: int = 1, two: float = 0.25) -> list[CitationView]:
+    """Views over one or two relations of the query, with one mapping each.
+
+    About a share ``two`` takes two relations; parameters and local predicates
+    are dealt out in turn.  Subgoals keep the query's aliases.
+    """
     rng = random.Random(seed)
     rules = []
     for k in range(n_views):
-        a = q.atoms[k % len(q.atoms)]
-        columns = next(cols for r, _, cols in PARTS if r == a.relation)
-        shown = [v.column for v in q.head if v.atom == a.alias]
-        head = sorted({rng.choice(shown), *rng.sample(columns, rng.randint(1, len(columns)))})
-        rules.append((a, columns, head, [], []))
+        first = q.atoms[k % len(q.atoms)]
+        atoms = [first] + ([rng.choice([a for a in q.atoms if a != first])] if len(q.atoms) > 1 and rng.random() < two else [])
+        head = []
+        for a in atoms:
+            columns = PARTS[a.relation][1]
+            shown = [v.column for v in q.head if v.atom == a.alias]
+            head += [f"{a.alias}.{c}" for c in sorted({rng.choice(shown), *rng.sample(columns, rng.randint(1, len(columns)))})]
+        rules.append((atoms, head, [], []))
     for k in range(n_lambda):
-        a, columns, _, params, _ = rules[k % n_views]
-        free = [c for c in columns if c not in params]
+        atoms, _, params, _ = rules[k % n_views]
+        free = [f"{a.alias}.{c}" for a in atoms for c in PARTS[a.relation][1] if f"{a.alias}.{c}" not in params]
         if free:
             params.append(rng.choice(free))
     for k in range(n_preds):
-        a, *_, preds = rules[k % n_views]
-        key = next(key for r, key, _ in PARTS if r == a.relation)
-        preds.append(f"x.{key} {rng.choice(('>=', '<'))} {rng.randint(1, 8)}")
+        atoms, *_, preds = rules[k % n_views]
+        a = rng.choice(atoms)
+        preds.append(f"{a.alias}.{PARTS[a.relation][0]} {rng.choice(('>=', '<'))} {rng.randint(1, 8)}")
     out = []
-    for k, (a, _, head, params, preds) in enumerate(rules):
-        lam = f"lambda {', '.join('x.' + p for p in params)}. " if params else ""
-        body = ", ".join([f"{a.relation} x", *preds])
-        out.append(view(f"{lam}G{k:02d}({', '.join('x.' + c for c in head)}) :- {body}", ("C(r.r_name) :- region r, r.r_regionkey = 0", ("owner",), ())))
+    for k, (atoms, head, params, preds) in enumerate(rules):
+        lam = f"lambda {', '.join(params)}. " if params else ""
+        body = ", ".join([*(f"{a.relation} {a.alias}" for a in atoms), *preds])
+        out.append(view(f"{lam}G{k:02d}({', '.join(head)}) :- {body}", (f"C(n.n_name) :- nation n, n.n_nationkey = {k % 25}", ("owner",), ())))
     return out
 
 
