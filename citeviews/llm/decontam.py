@@ -39,28 +39,38 @@ from .common import drop, packed, same_text, staged
 
 #: A parameter: words that become one placeholder, as measures do in benchmark questions.
 UNITS = "km|cm|mm|kg|mg|lb|lbs|oz|ml|mph|kmh|hour|hours|minute|minutes|second|seconds|day|days|week|weeks|month|months|year|years|mile|miles|meter|meters|metre|metres|gram|grams|kilogram|kilograms|liter|liters|litre|litres|dollar|dollars|euro|euros|cent|cents|percent|degree|degrees|inch|inches|foot|feet|yard|yards"
-#: Capitals can't be taken for words, which are lower-cased; names are found before that.
-NUMBER, NAME, UNIT, MARK = "N", "A", "U", ""
-_LETTER = r"[\p{L}\p{M}]"
+#: Placeholders: characters of private use, which count as letters below.
+NAME, NUMBER, UNIT = "", "", ""
+_LETTER = r"[\p{L}\p{M}-]"
 _NUMBER = r"\p{N}+(?:[.,]\p{N}+)*+"
 _NAMES = rf"\p{{Lu}}(?<!{_LETTER}.){_LETTER}*+(?:[\s-]++\p{{Lu}}{_LETTER}*+)*+"
-WINDOW, RUN, DRIFT, MEANT, SALTS = 8, 13, 4, 3, 16
+WINDOW, RUN, DRIFT, MEANT, SALTS, CELLS = 8, 13, 4, 3, 16, 1 << 20
 PLAIN, NAMED = 0, 1
 
 
+def _any_of(words: list[str]) -> str:
+    """A pattern of all words that shares their beginnings, so that few ways are tried."""
+    by: dict[str, list[str]] = {}
+    for w in sorted(words):
+        by.setdefault(w[:1], []).append(w[1:])
+    parts = [c + _any_of(rest) for c, rest in by.items() if c]
+    body = "|".join(parts)
+    return "" if not parts else f"(?:{body}){'?' if '' in by else ''}" if len(parts) > 1 or "" in by else body
+
+
+_UNITS = _any_of(UNITS.split("|"))
+
+
 def template_words(text, named: bool = True):
     """Template words of a whole text; without ``named``, names stay lower-cased words.
 
     Empty words at both ends belong to no window: see ``_trimmed``.
     """
-    t = F.coalesce(text, F.lit(""))
-    if named:
-        t = F.regexp_replace(t, _NAMES, MARK)
-    t = F.regexp_replace(F.concat(F.lit(" "), F.lower(t)), _NUMBER, f" {NUMBER} ")
-    t = F.regexp_replace(t, rf"([^\p{{L}}\p{{M}}])(?:{UNITS})(?!{_LETTER})", f"$1{UNIT}")
+    t = F.regexp_replace(F.concat(F.lit(" "), F.coalesce(text, F.lit(""))), _NUMBER, f" {NUMBER} ")
     if named:
-        t = F.replace(t, F.lit(MARK), F.lit(f" {NAME} "))
-    return F.split(t, r"[^\p{L}\p{M}]+")
+        t = F.regexp_replace(t, _NAMES, f" {NAME} ")
+    t = F.regexp_replace(F.lower(t), rf"([^\p{{L}}\p{{M}}-])(?:{_UNITS})(?!{_LETTER})", f"$1{UNIT}")
+    return F.split(t, r"[^\p{L}\p{M}-]+")
 
 
 def _trimmed(words):
@@ -75,16 +85,15 @@ def raw_words(text, named: bool = True):
     """What stands in a text for each of its template words."""
     names = f"{_NAMES}|" if named else ""
     t = F.coalesce(text, F.lit(""))
-    return F.regexp_extract_all(t if named else F.lower(t), F.lit(rf"({names}{_NUMBER}|[\p{{L}}\p{{M}}]+|{MARK})"), 1)
+    return F.regexp_extract_all(t if named else F.lower(t), F.lit(rf"({names}{_NUMBER}|{_LETTER}+)"), 1)
 
 
 def typed(word, named: bool = True):
     """The template word of a raw word."""
-    kind = F.when(word.rlike(r"^\p{N}"), NUMBER).when(F.lower(word).rlike(f"^(?:{UNITS})$"), UNIT)
+    kind = F.when(word.rlike(r"^\p{N}"), NUMBER)
     if named:
-        kind = F.when(word.rlike(rf"^(?:\p{{Lu}}|{MARK})"), NAME).otherwise(kind.otherwise(F.lower(word)))
-        return kind
-    return kind.otherwise(F.lower(word))
+        kind = kind.when(word.rlike(r"^\p{Lu}"), NAME)
+    return kind.when(F.lower(word).rlike(f"^(?:{_UNITS})$"), UNIT).otherwise(F.lower(word))
 
 
 def _hashes(words, width: int):
@@ -146,8 +155,12 @@ def _places(docs: DataFrame, items: DataFrame, width: int, run: int, drift: int,
 
 def _agreeing(places: DataFrame, docs: DataFrame, items: DataFrame, run: int) -> DataFrame:
     """Matches that are verbatim for ``run`` words or whose slots are filled consistently."""
-    texts = docs.select(F.col("_key").alias("_dk"), F.col("_same").alias("_ds"), "_text")
-    both = places.join(texts, F.col("_key").eqNullSafe(F.col("_dk")) & (F.col("_same") == F.col("_ds"))).join(items.select("_ino", "_form", "_item", "_itext", "_n", "_meant"), ["_ino", "_form"])
+    # Texts without a match stay where they are: a table of at most CELLS numbers tells most of them.
+    cell = lambda key, same: F.pmod(F.xxhash64(key, same), F.lit(CELLS)).cast("int").alias("_cell")
+    cells = staged(places.select(cell("_key", "_same")).distinct(), "cells")
+    texts = docs.select(F.col("_key").alias("_dk"), F.col("_same").alias("_ds"), "_text", cell("_key", "_same")).join(F.broadcast(cells), "_cell", "left_semi")
+    met = places.join(texts.hint("merge"), F.col("_key").eqNullSafe(F.col("_dk")) & (F.col("_same") == F.col("_ds")))
+    both = met.join(items.select("_ino", "_form", "_item", "_itext", "_n", "_meant"), ["_ino", "_form"])
     # The ends of a match reach out to the ends of the item.
     low = F.when(F.col("_from") == F.col("_first"), F.greatest(F.lit(0), -F.col("_at"))).otherwise(F.col("_from"))
     high = F.when(F.col("_to") == F.col("_last"), F.col("_n")).otherwise(F.col("_to") + F.col("_w"))

@@ -126,7 +126,7 @@ def test_given_tables(spark, sf):
 
 
 @settings(max_examples=15, deadline=None)
-@given(st.lists(st.text(alphabet="aAbBÉé 12,.-\n'ǅ kmß日", max_size=40), min_size=5, max_size=20))
+@given(st.lists(st.text(alphabet="aAbBÉé 12,.-\n'ǅ kmß日\ue001\ue002", max_size=40), min_size=5, max_size=20))
 def test_both_ways_to_split_agree(spark, texts):
     df = spark.createDataFrame(list(enumerate(texts)), "i long, t string")
     for named in (True, False):
