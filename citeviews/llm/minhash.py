@@ -7,16 +7,18 @@ make a band; documents that share a band are candidates.  The share of equal
 registers, corrected for chance collisions, estimates the Jaccard similarity;
 what may reach the threshold is verified on the full shingle sets.
 
-Equal sets are one class from the start.  In a bucket of a band every class is
-first compared with the least one; what those links join is one component.
+Equal sequences of words are one class from the start (by a 128-bit digest of
+all words).  In a bucket of a band every class is first compared with the least one; what those links join is one component.
 Only classes of different components are then compared among each other, in
 tiles, so that a group of copies is never expanded into all pairs and no link
 between components is lost.
 
 Rows: null texts and texts without words have an empty set and link with
 nothing; rows with a null id are returned with a null component and kept;
-repeated rows of an id all get that id's component; an empty table gives an
-empty result; other columns are not read.
+rows that share an id, whatever their texts, are one node and all get its
+component; ids may be of any type that
+has an order; a very long text is one row whose shingles are verified as one
+set; an empty table gives an empty result; other columns are not read.
 """
 
 from __future__ import annotations
@@ -66,9 +68,8 @@ class _Hashes(dict):
 _WORDS = _Hashes()
 
 
-def shingle_hashes(text: str | None, width: int) -> np.ndarray:
+def shingle_hashes(words: list[bytes], width: int) -> np.ndarray:
     """Distinct 64-bit hashes of the shingles, sorted."""
-    words = words_of(text)
     if not words:
         return np.zeros(0, np.uint64)
     h = np.fromiter(map(_WORDS.__getitem__, words), np.uint64, len(words))
@@ -129,16 +130,17 @@ def floor_of(n, threshold: float):
 
 
 def signatures(docs: DataFrame, width: int, text: str = "text", key: str = "doc_id") -> DataFrame:
-    """(_key, n_shingles, _set, _bands, _regs): set size, fingerprint, band keys, registers."""
+    """(_key, n_shingles, _set, _bands, _regs): set size, digest of the words, band keys, registers."""
 
     @F.pandas_udf("n long, set binary, bands array<long>, regs binary")
     def of(texts: pd.Series) -> pd.DataFrame:
         out = []
         for t in texts:
-            h = shingle_hashes(t, width)
+            words = words_of(t)
+            h = shingle_hashes(words, width)
             if len(h):
                 regs = registers(h)
-                out.append((len(h), hashlib.md5(h.tobytes()).digest(), band_keys(regs), regs.tobytes()))
+                out.append((len(h), hashlib.blake2b(b" ".join(words), digest_size=16).digest(), band_keys(regs), regs.tobytes()))
             else:
                 out.append((0, None, None, None))
         return pd.DataFrame(out, columns=["n", "set", "bands", "regs"])
@@ -197,13 +199,16 @@ def link(docs: DataFrame, width: int = 5, least: Fraction = Fraction(4, 5), text
     full = sig.where("n_shingles > 0 and _key is not null")
     classes = staged(full.groupBy("_set").agg(F.min("_key").alias("rep")), "classes")
     reps = full.join(classes.withColumnRenamed("_set", "_rs"), (F.col("rep") == F.col("_key")) & (F.col("_rs") == F.col("_set")))
-    reps = staged(reps.select("rep", "n_shingles", "_bands", "_regs").dropDuplicates(["rep"]), "reps")
+    reps = staged(reps.select("rep", "_set", "n_shingles", "_bands", "_regs").dropDuplicates(["rep", "_set"]).drop("_set"), "reps")
     banded = reps.select("rep", F.posexplode("_bands").alias("_band", "_bits"))
     buckets = banded.groupBy("_band", "_bits").agg(F.min("rep").alias("center"), F.count("*").alias("n")).where("n > 1")
     members = staged(banded.join(staged(buckets, "buckets"), ["_band", "_bits"]), "members")
     stars = members.where("rep <> center").select(F.col("center").alias("a"), F.col("rep").alias("b")).distinct()
     threshold = float(least)
-    edges = staged(verified(_with_registers(stars, reps, threshold), named, width, least, text, key), "links")
+    # An id with several texts is one node: it joins the classes of them all.
+    several = full.select("_key", "_set").distinct().groupBy("_key").agg(F.count("*").alias("n")).where("n > 1").select("_key")
+    shared = full.select("_key", "_set").join(several, "_key").join(classes, "_set").select(F.col("_key").alias("a"), F.col("rep").alias("b")).where("a <> b").distinct()
+    edges = staged(verified(_with_registers(stars, reps, threshold), named, width, least, text, key).unionByName(shared), "links")
     roots = staged(components(edges.toDF("u", "v")), "roots")
     more = _rest(members, roots, reps, named, width, least, text, key)
     if more.limit(1).count():
@@ -272,7 +277,7 @@ def _rest(members: DataFrame, roots: DataFrame, reps: DataFrame, docs: DataFrame
     reach the threshold.  Those rows meet again with their texts; pairs are
     verified there, likeliest first, and skipped once a link joined them.
     """
-    threshold, tile = float(least), ["_band", "_bits", "_lo", "_hi"]
+    threshold, tile, kind = float(least), ["_band", "_bits", "_lo", "_hi"], reps.schema["rep"].dataType.simpleString()
     placed = members.where("rep <> center").join(roots, F.col("rep") == F.col("node"), "left").select("_band", "_bits", "n", "rep", F.coalesce("root", "rep").alias("root"))
     placed = staged(placed, "placed")
     mixed = staged(placed.groupBy("_band", "_bits").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("_band", "_bits"), "mixed")
@@ -286,7 +291,7 @@ def _rest(members: DataFrame, roots: DataFrame, reps: DataFrame, docs: DataFrame
         i, j, _ = _pairs(g, threshold)
         return [tuple(g[c][0] for c in tile) + (g["rep"][k],) for k in sorted({*i.tolist(), *j.tolist()})]
 
-    rows = staged(_groups(dealt, tile, open_rows, "_band int, _bits long, _lo int, _hi int, rep long"), "open")
+    rows = staged(_groups(dealt, tile, open_rows, f"_band int, _bits long, _lo int, _hi int, rep {kind}"), "open")
     texts = docs.select(F.col(key).alias("rep"), F.col(text).alias("_text"))
     again = dealt.join(rows, [*tile, "rep"]).join(texts, "rep")
 
@@ -313,4 +318,4 @@ def _rest(members: DataFrame, roots: DataFrame, reps: DataFrame, docs: DataFrame
                 out.append((g["rep"][a], g["rep"][b]))
         return out
 
-    return staged(_groups(again, tile, links, "u long, v long"), "rest")
+    return staged(_groups(again, tile, links, f"u {kind}, v {kind}"), "rest")

@@ -186,7 +186,7 @@ def test_minhash_against_all_pairs(spark, width, least, monkeypatch):
 
 def test_minhash_estimate():
     a, b = ([f"{k}" for k in range(n, n + 2000)] for n in (0, 200))
-    regs = [minhash.registers(minhash.shingle_hashes(" ".join(x), 1)) for x in (a, b)]
+    regs = [minhash.registers(minhash.shingle_hashes(words_of(" ".join(x)), 1)) for x in (a, b)]
     assert abs(minhash.estimate(np.array([(regs[0] == regs[1]).mean()]))[0] - 1800 / 2200) < 0.12
 
 
