@@ -7,8 +7,9 @@ ids of all of them as ``Codes``.  Segments are rows of a table, so that any
 store that Spark writes will do; ``codes`` is the binary format itself.
 
 Rows: null and empty texts hold the end id alone; null keys come first; rows
-that repeat a key follow each other, shorter ones first; an empty table gives
-no segments; other columns are not read.  A document is never cut: a segment
+that repeat a key follow each other, shorter ones first; a very long text is
+one document of one segment; an empty table gives no segments; other columns
+are not read.  A document is never cut: a segment
 ends once it holds ``SEGMENT`` ids or more.
 """
 
@@ -25,7 +26,7 @@ import zlib
 import numpy as np
 import pandas as pd
 import regex
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import bpe
@@ -125,6 +126,14 @@ def encode(docs: DataFrame, path: str, end: int | None = 1, text: str = "text",
     return bounded_batches(docs).select(F.col(key).alias("_key"), ids(F.coalesce(F.col(text), F.lit(""))).alias("_ids"))
 
 
+def _bounds_below(bounds: list, key: Column) -> Column:
+    """How many of the sorted bounds lie below the key: first every root of their number, then those between."""
+    step = max(1, int(len(bounds) ** 0.5))
+    low = lambda some: F.coalesce(F.size(F.filter(some, lambda b: b < key)), F.lit(0))
+    whole = F.greatest(low(F.array(*[F.lit(b) for b in bounds[::step]])) - 1, F.lit(0)) * step
+    return whole + low(F.slice(F.array(*[F.lit(b) for b in bounds]), whole + 1, step))
+
+
 def write(docs: DataFrame, path: str, out: str, end: int | None = 1, parts: int | None = None, width: int = 8, text: str = "text", key: str = "doc_id") -> None:
     """Write the documents in ascending order of their keys.
 
@@ -135,7 +144,7 @@ def write(docs: DataFrame, path: str, out: str, end: int | None = 1, parts: int
     bounds = docs.select(F.percentile_approx(key, [k / parts for k in range(1, parts)], 100 * parts)).first()[0] if parts > 1 else None
     bounds = sorted(set(bounds or []))
     encoded = encode(docs, path, end, text, key)
-    part = F.coalesce(F.size(F.filter(F.array(*[F.lit(b) for b in bounds]), lambda b: b < F.col("_key"))), F.lit(0)) if bounds else F.lit(0)
+    part = _bounds_below(bounds, F.col("_key")) if bounds else F.lit(0)
     part = F.when(F.col("_key").isNull(), F.lit(0)).otherwise(part)
     dealt = encoded.withColumn("_part", part.cast("int")).repartitionById(len(bounds) + 1, F.col("_part"))
     dealt = dealt.sortWithinPartitions("_part", F.col("_key").asc_nulls_first(), F.length("_ids"), "_ids")
@@ -204,7 +213,12 @@ def token_at(segments: DataFrame, places: DataFrame, place: str = "place") -> Da
     def one(raw: pd.Series, i: pd.Series) -> pd.Series:
         return pd.Series([Codes.from_bytes(r)[int(k)] for r, k in zip(raw, i)], dtype="int32")
 
-    hit = segments.join(F.broadcast(places), (F.col(place) >= F.col("first")) & (F.col(place) < F.col("first") + F.col("n_ids")))
+    # Both sides meet by cells of a segment's size, so the join is an equality and any number of places will do.
+    cell = lambda at: F.floor(at / F.lit(SEGMENT))
+    last = F.col("first") + F.col("n_ids") - 1
+    spans = segments.where("n_ids > 0").withColumn("_cell", F.explode(F.sequence(cell(F.col("first")), cell(last))))
+    hit = places.select(place).withColumn("_cell", cell(F.col(place))).join(spans, "_cell")
+    hit = hit.where((F.col(place) >= F.col("first")) & (F.col(place) <= last))
     return hit.select(place, one("codes", F.col(place) - F.col("first")).alias("id"))
 
 
