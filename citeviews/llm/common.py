@@ -40,6 +40,14 @@ def packed(docs: DataFrame, **made: Column) -> DataFrame:
     return docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), *[x.alias(n) for n, x in made.items()])
 
 
+def unused(docs: DataFrame, name: str) -> str:
+    """``name``, or the like of it that no column has."""
+    taken = {c.lower() for c in docs.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def same_text(text: Column) -> Column:
     """Tells rows that share an id apart by their texts; equal rows stay alike."""
     return F.xxhash64(F.lit(3), text)
@@ -107,8 +115,8 @@ def hash_share(*columns):
     return (F.xxhash64(*columns).bitwiseAND(F.lit((1 << 52) - 1))) / F.lit(float(1 << 52))
 
 
-def labelled_sample(rows: DataFrame, label: str, key: str, per_label: int) -> DataFrame:
-    """About ``per_label`` rows of each label, chosen by the hash of their key.
+def labelled_sample(rows: DataFrame, label: str, key: str, per_label: int, most: int | None = None) -> DataFrame:
+    """About ``per_label`` rows of each label, about ``most`` in all, chosen by the hash of their key.
 
     One count by label fixes a hash bound for each, so the choice is a filter
     at the scan: no shuffle of texts, and no label has to fit one task.
@@ -116,6 +124,8 @@ def labelled_sample(rows: DataFrame, label: str, key: str, per_label: int) -> Da
     counts = rows.groupBy(label).count().collect()
     if not counts:
         return rows.limit(0)
+    if most is not None:
+        per_label = min(per_label, most / len(counts))
     bound = F.create_map(*[F.lit(x) for r in counts for x in (r[0], min(1.0, per_label / r[1]))])
     return rows.where(hash_share(F.lit(17), F.col(key)) < F.try_element_at(bound, F.col(label)))
 

@@ -3,12 +3,17 @@
 Character n-grams of one to three code points are hashed to ``1 << BITS``
 features.  Document frequencies come from all training documents; weights are
 fitted by follow-the-regularised-leader with an elastic net on a sample of
-about ``per_label`` documents of each language, a documented bound; a part of
-that sample sets the temperature of the probabilities.
+about ``per_label`` documents of each language and ``most`` in all, a documented bound;
+a part of that sample sets the temperature of the probabilities.
 
 Rows: a null text, or one without letters, is ``und`` with score 0; repeated
-rows are predicted each; with no labelled training rows all are ``und``; an
-empty table gives an empty result; other columns are not read.
+rows are predicted each, and learnt from each; a null id has no remainder, such
+rows are learnt from; equal probabilities go to the language that comes first by
+name; the sample is put in order before it is learnt, so results don't depend on
+how rows lie; a very long text is read once, its n-grams are counted in a
+vector of fixed size; with no labelled training rows all are ``und``; an empty
+table gives an empty result; other columns are not read, and ``predict`` keeps
+them whatever their names (those named as its own results are replaced).
 """
 
 from __future__ import annotations
@@ -22,7 +27,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_batches, fold, labelled_sample
+from .common import bounded_batches, fold, labelled_sample, packed
 
 BITS = 15
 LETTER = regex.compile(r"\p{L}")
@@ -121,12 +126,12 @@ def best_temperature(logits: np.ndarray, y: np.ndarray) -> float:
     return float(grid[int(np.argmin(loss))])
 
 
-def fit(train: DataFrame, text: str = "text", lang: str = "lang", key: str = "doc_id", per_label: int = 1200) -> Model:
+def fit(train: DataFrame, text: str = "text", lang: str = "lang", key: str = "doc_id", per_label: int = 1200, most: int = 24_000) -> Model:
     """Learn from the rows given, all of them for frequencies."""
     rows = bounded_batches(train).where(F.col(text).isNotNull()).select(F.col(key).alias("_key"), F.col(text).alias("_text"), F.col(lang).alias("_lang"))
     df, total = document_frequencies(rows.select("_text"))
     idf = np.log((1.0 + total) / (1.0 + df)) + 1.0
-    sample = labelled_sample(rows.where(F.col("_lang").isNotNull()), "_lang", "_key", per_label).toArrow().to_pandas()
+    sample = labelled_sample(rows.where(F.col("_lang").isNotNull()), "_lang", "_key", per_label, most).toArrow().to_pandas()
     sample["order"] = pd.util.hash_pandas_object(sample["_key"].astype(str), index=False).to_numpy()
     sample = sample.sort_values(["order", "_text"], kind="stable")
     labels = sorted(set(sample["_lang"]))
@@ -151,8 +156,8 @@ def predict(docs: DataFrame, model: Model, text: str = "text", out: tuple[str, s
         m = shared.value
         return pd.DataFrame([m.predict(t) for t in texts], columns=["lang", "score"])
 
-    g = guess(F.col(text))
-    return docs.withColumn("_guess", g).select(*docs.columns, F.col("_guess.lang").alias(out[0]), F.col("_guess.score").alias(out[1]))
+    kept = [F.col("_row").getField(c).alias(c) for c in docs.columns if c not in out]
+    return packed(docs, _guess=guess(F.col(text))).select(*kept, F.col("_guess.lang").alias(out[0]), F.col("_guess.score").alias(out[1]))
 
 
 def identify(docs: DataFrame, text: str = "text", lang: str = "lang", key: str = "doc_id", folds: int = 3, held: int = 1, per_label: int = 1200) -> DataFrame:

@@ -15,7 +15,7 @@ a null site counts as one more site; rows that share an id are one document for
 fare alike; a null id comes after all others; a very long text is one row of
 lines that are cut and put together where it lies; an empty table gives an
 empty result; other columns, whatever their names, are kept as they are (one
-named ``_n_removed`` is replaced).  Line hashes have 64 bits.
+named as ``out`` is replaced).  Line hashes have 64 bits.
 """
 
 from __future__ import annotations
@@ -78,14 +78,14 @@ def mark_lines(docs: DataFrame, min_sites: int = 10, text: str = "text", site: s
     return rows.join(gone, F.col("_key").eqNullSafe(F.col("_of")) & (F.col("_same") == F.col("_like")), "left").select("_row", "_gone")
 
 
-def remove_lines(docs: DataFrame, min_sites: int = 10, text: str = "text", site: str = "source", key: str = "doc_id") -> DataFrame:
-    """The documents without boilerplate, and ``_n_removed``, how many lines went."""
+def remove_lines(docs: DataFrame, min_sites: int = 10, text: str = "text", site: str = "source", key: str = "doc_id", out: str = "_n_removed") -> DataFrame:
+    """The documents without boilerplate, and ``out``, how many lines went."""
     marked = mark_lines(docs, min_sites, text, site, key)
     whole = F.col("_row").getField(text)
     left = F.array_join(F.filter(F.split(whole, "\n", -1), lambda x, i: ~F.array_contains(F.col("_gone"), i)), "\n")
     cut = F.when(F.col("_gone").isNull(), whole).otherwise(left)
-    kept = [cut.alias(c) if c == text else F.col("_row").getField(c).alias(c) for c in docs.columns if c != "_n_removed"]
-    return marked.select(*kept, F.coalesce(F.size("_gone"), F.lit(0)).alias("_n_removed"))
+    kept = [cut.alias(c) if c == text else F.col("_row").getField(c).alias(c) for c in docs.columns if c != out]
+    return marked.select(*kept, F.coalesce(F.size("_gone"), F.lit(0)).alias(out))
 
 
 def summary(docs: DataFrame, min_sites: int = 10, text: str = "text", site: str = "source", key: str = "doc_id") -> DataFrame:

@@ -6,9 +6,18 @@ in hashed words and their first letters, trained from document labels alone by
 proximal gradient steps, and so also say which sentences offend.
 
 The fit takes a sample of about ``per_label`` documents of each label, a
-documented bound.  Rows: null and empty texts get the score of no sentence (0);
-repeated rows are scored each; with no labelled training rows every score is 0;
-an empty table gives an empty result; other columns are not read.
+documented bound.  Features carry weight if ``LEAST`` toxic documents hold them
+(all of them, if there are fewer) and ``MORE`` times the share of toxic than of
+clean documents does.
+
+Rows: null and empty texts get the score of no sentence (0); repeated rows are
+scored each and learnt once; rows that share an id are learnt each with the
+id's label; of labels that share an id, toxic wins; a null id has no label;
+the sample is put in order before it is learnt, so the model doesn't depend on
+how rows lie; a very long text is one row, its sentences are scored one by one;
+with no labelled training rows every score is 0; an empty table gives an empty
+result; other columns are not read, by ``score`` kept (``score`` and
+``predicted`` are replaced).
 """
 
 from __future__ import annotations
@@ -24,7 +33,8 @@ from pyspark.sql import functions as F
 
 from .common import bounded_batches, fold, labelled_sample
 
-BITS = 20
+#: Parameters: bits of a feature's hash; toxic documents that must hold a feature, and how much commoner it is there.
+BITS, LEAST, MORE = 20, 3, 2.0
 SENTENCE = re.compile(r"[.!?\n]+")
 WORDS = re.compile(r"[^\W_]+")
 
@@ -99,7 +109,7 @@ def train(texts: list[str], labels: np.ndarray, weight: np.ndarray, steps: int =
     toxic = np.bincount(held, labels[at], 1 << BITS)
     clean = np.bincount(held, 1.0 - labels[at], 1 << BITS)
     rate_toxic, rate_clean = (toxic + 0.5) / (labels.sum() + 1), (clean + 0.5) / ((1 - labels).sum() + 1)
-    useful = (toxic >= 3) & (rate_toxic > 2 * rate_clean)
+    useful = (toxic >= min(LEAST, labels.sum())) & (rate_toxic > MORE * rate_clean)
     keep = useful[feat]
     sent, feat = sent[keep], feat[keep]
     names, feat = np.unique(feat, return_inverse=True)
@@ -125,11 +135,11 @@ def train(texts: list[str], labels: np.ndarray, weight: np.ndarray, steps: int =
 
 def fit(docs: DataFrame, labels: DataFrame, text: str = "text", key: str = "doc_id", label: str = "toxic", per_label: int = 2500) -> Model:
     """Learn from the labelled documents among those given."""
-    marked = labels.select(F.col(key).alias("_key"), F.col(label).cast("int").alias("_y")).where("_y in (0, 1)").dropDuplicates(["_key"])
+    marked = labels.select(F.col(key).alias("_key"), F.col(label).cast("int").alias("_y")).where("_y in (0, 1)").groupBy("_key").agg(F.max("_y").alias("_y"))
     counts = {r["_y"]: r["count"] for r in marked.groupBy("_y").count().collect()}
     sample = labelled_sample(marked, "_y", "_key", per_label)
     rows = docs.select(F.col(key).alias("_key"), F.col(text).alias("_text")).where("_text is not null")
-    got = rows.join(F.broadcast(sample), "_key").toArrow().to_pandas().drop_duplicates("_key").sort_values("_key")
+    got = rows.join(F.broadcast(sample), "_key").toArrow().to_pandas().drop_duplicates(["_key", "_text"]).sort_values(["_key", "_text"])
     if not len(got):
         return Model(np.zeros(1 << BITS), -40.0)
     y = got["_y"].to_numpy(np.float64)
