@@ -15,16 +15,17 @@ from ..model import CitationView
 from ..plans.compile import column, joined
 from ..plans.covering import bits
 from ..staging import staged
-from .approaches import Prepared, aggregate, all_instances
+from .approaches import Prepared, aggregate, all_instances, reasoned
 
 #: Up to so many instances, those of a view are sent to all rows of a citation query without parameters.
 SMALL = 100_000
 
 
-def snippets(catalog, view: CitationView, instances: DataFrame | None, batch: bool = True) -> DataFrame:
+def snippets(catalog, view: CitationView, instances: DataFrame | None, distinct: bool = True) -> DataFrame:
     """(view, instance, field, value) of the instances in use, for every citation query.
 
     ``instances`` has a column for each parameter; None means all there are.
+    Whoever collects sets of values may go without ``distinct``.
     """
     out = None
     for c in view.citations:
@@ -43,8 +44,10 @@ def snippets(catalog, view: CitationView, instances: DataFrame | None, batch: bo
             df = df.select(*[f"_f{k}" for k in range(len(c.fields))], *[F.col(f"_p_{n}").alias(n) for n in names])
             label = F.concat_ws(",", *[F.col(n).cast("string") for n in names]) if names else F.lit("")
         pairs = F.explode(F.array(*[F.struct(F.lit(f).alias("field"), F.col(f"_f{k}").alias("value")) for k, f in enumerate(c.fields)]))
-        part = df.select(F.lit(view.name).alias("view"), label.alias("instance"), pairs.alias("_x")).select("view", "instance", "_x.field", "_x.value").where("value is not null").distinct()
-        out = part if out is None else out.unionByName(part).distinct()
+        part = df.select(F.lit(view.name).alias("view"), label.alias("instance"), pairs.alias("_x")).select("view", "instance", "_x.field", "_x.value").where("value is not null")
+        out = part if out is None else out.unionByName(part)
+    if out is not None and distinct:
+        out = out.distinct()
     if out is None:
         out = catalog.spark.createDataFrame([], "view string, instance string, field string, value string")
     return out
@@ -73,9 +76,9 @@ def member_snippets(catalog, ann: DataFrame, e: Prepared, used) -> DataFrame:
         mine = None
         if m.view.params:
             mine = params.where(F.col("member") == k).select(*[F.col(f"_l_{v.name}").alias(p.name) for v, p in zip(m.lambdas, m.view.params)])
-        part = _by_function(m.view, snippets(catalog, m.view, mine)).select(F.lit(k).alias("bit"), F.lit(m.name).alias("member"), "instance", "field", "value")
+        part = _by_function(m.view, snippets(catalog, m.view, mine, distinct=False)).select(F.lit(k).alias("bit"), F.lit(m.name).alias("member"), "instance", "field", "value")
         out = part if out is None else out.unionByName(part)
-    return out if out is not None else catalog.spark.createDataFrame([], "bit int, member string, instance string, field string, value string")
+    return out.distinct() if out is not None else catalog.spark.createDataFrame([], "bit int, member string, instance string, field string, value string")
 
 
 def _by_function(view: CitationView, rows: DataFrame) -> DataFrame:
@@ -173,7 +176,8 @@ def cite(catalog, ann: DataFrame, e: Prepared, where=None, keys: DataFrame | Non
     from .approaches import select_tuples
 
     part = select_tuples(ann, where, keys)
-    part = staged(part.select(*[c for c in part.columns if c.startswith("_l_")], *e.words, "set_list"), "selected")
+    # Masks stand for sets: a row of thousands of sets stays some bytes wide.
+    part = staged(part.select(*[c for c in part.columns if c.startswith("_l_")], *e.words), "selected")
     return generate(catalog, part, e, aggregate(part, e))
 
 
@@ -200,10 +204,11 @@ def capped(rows: DataFrame, n: int) -> DataFrame:
 
 def cite_tuples(catalog, ann: DataFrame, e: Prepared, key: str) -> DataFrame:
     """(key, set_no, field, values): each tuple with its own instances' snippets."""
-    ann = staged(ann.select(F.col(key).alias("_key"), "set_list", *[c for c in ann.columns if c.startswith("_l_")], *e.words), "tuples")
+    ann = staged(ann.select(F.col(key).alias("_key"), *[c for c in ann.columns if c.startswith("_l_")], *e.words), "tuples")
     cited = staged(member_snippets(catalog, ann, e, [m.bit for m in e.mappings]), "cited")
     label = {m.bit: F.concat_ws(",", *[F.col(f"_l_{v.name}").cast("string") for v in m.lambdas]) if m.lambdas else F.lit("") for m in e.mappings}
-    rows = ann.select("*", F.posexplode("set_list").alias("set_no", "_set")).select("*", F.explode("_set").alias("bit"))
+    sets = reasoned(ann.select(*e.words).distinct(), e).select(*e.words, F.posexplode("set_list").alias("set_no", "_set")).select(*e.words, "set_no", F.explode("_set").alias("bit"))
+    rows = ann.join(sets, e.words)
     instance = F.coalesce(*[F.when(F.col("bit") == b, x) for b, x in label.items()])
     mine = rows.select("_key", "set_no", "bit", instance.alias("instance"))
     found = mine.join(cited, ["bit", "instance"]).groupBy(F.col("_key").alias(key), "set_no", "field").agg(F.array_sort(F.collect_set("value")).alias("values"))
