@@ -155,7 +155,7 @@ def generate(catalog, ann: DataFrame, e: Prepared, sets: list[int]) -> DataFrame
     cited = member_snippets(catalog, ann, e, {k for c in sets for k in bits(c)})
     members = F.broadcast(set_members(catalog, e, sets))
     if e.policy.joint == "join":
-        fields = staged(_first_values(cited, ["bit"], most), "fields")
+        fields = _first_values(cited, ["bit"], most)
         of_sets = members.join(fields, "bit").groupBy("set_id", "field").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("values")))).alias("all"), F.max(F.col("n") > F.size("values")).alias("cut"))
         united = of_sets.select("set_id", "field", _cut(F.col("all"), most).alias("values"), (F.col("cut") | (F.size("all") > F.size(_cut(F.col("all"), most)))).alias("more"))
         out = united.groupBy("set_id").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("field", "values")))).alias("citation"), F.bool_or("more").alias("more"))
@@ -163,7 +163,7 @@ def generate(catalog, ann: DataFrame, e: Prepared, sets: list[int]) -> DataFrame
     fields = _first_values(cited, ["bit", "instance"], most)
     objects = fields.groupBy("bit", "instance").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("field", "values")))).alias("object"), F.bool_or(F.col("n") > F.size("values")).alias("more"))
     texts = objects.select("bit", _json(F.col("object"), _scalars(F.map_entries("object"), lists)).alias("text"), "more")
-    each = staged(texts.groupBy("bit").agg(F.array_sort(F.collect_set("text")).alias("texts"), F.bool_or("more").alias("more")), "objects")
+    each = texts.groupBy("bit").agg(F.array_sort(F.collect_set("text")).alias("texts"), F.bool_or("more").alias("more"))
     out = members.join(each, "bit").groupBy("set_id").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("texts")))).alias("citation"), F.bool_or("more").alias("more"))
     return out.select("set_id", "citation", F.array().cast("array<string>").alias("scalars"), "more")
 
@@ -189,10 +189,11 @@ def cite_schema_level(catalog, e: Prepared, sets: list[int]) -> DataFrame:
     return generate(catalog, rows, e, sets)
 
 
-def merge_citations(citations: DataFrame) -> DataFrame:
-    """All citation objects as one, field by field."""
-    entries = citations.select(F.explode("citation").alias("field", "values")).groupBy("field").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("values")))).alias("values"))
-    return entries.agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("field", "values")))).alias("citation"))
+def merge_citations(citations: DataFrame, most: int | None = None) -> DataFrame:
+    """All citation objects as one, field by field, each with at most ``most`` values."""
+    entries = citations.select(F.explode("citation").alias("field", "values")).select("field", F.explode("values").alias("value"))
+    fields = _first_values(entries, [], most)
+    return fields.agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("field", "values")))).alias("citation"))
 
 
 def capped(rows: DataFrame, n: int) -> DataFrame:

@@ -19,7 +19,7 @@ from .operators import generate as G
 from .operators.relational import OPS
 from .plans.compile import compile_query
 from .plans.containment import contained_in, contained_rewritings, equivalent_rewriting
-from .plans.partitioning import ambiguity, shared_columns
+from .plans.partitioning import ambiguity, check_partitioning, shared_columns
 from .rules import from_sql, parse_rule
 from .staging import shared_dir, staged
 
@@ -172,6 +172,17 @@ def _selfjoin_keys(spark, sf_dir):
 add("a6_two_views", _selfjoin_keys, "SELECT 'AllDocs#1*AllDocs#2|AllDocs#1*DocCard#2|AllDocs#2*DocCard#1|DocCard#1*DocCard#2' AS sets, count(*) AS n FROM documents a JOIN documents b ON a.source = b.source")
 
 
+def _partitioned(spark, sf_dir):
+    """Views that leave no choice: every tuple has one covering set."""
+    c = _cat(spark, sf_dir)
+    views = [workloads.view("DocPart(d.doc_id, d.source, d.lang) :- documents d"), workloads.view("NotePart(l.quality) :- labels l")]
+    ann, _ = A.semi_schema(c, views, workloads.named("a1")[0])
+    return ann.agg(F.count("*").alias("n_t"), F.count_if(F.col("n_sets") == 1).alias("n_unique")).withColumn("partitioning", F.lit(check_partitioning(views)))
+
+
+add("a8_unique_sets", _partitioned, f"SELECT count(*) AS n_t, count(*) AS n_unique, true AS partitioning {_A1}")
+
+
 def _instances(spark, sf_dir):
     c = _cat(spark, sf_dir)
     out = None

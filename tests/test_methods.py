@@ -262,3 +262,31 @@ def test_covers_are_listed_by_sql_too(catalog):
         cover = {m.bit: coverage(m, q) for m in maps}
         sql = covering_sets_sql(f"SELECT {(1 << n) - 1}::BIGINT AS valid", [(m.name, cover[m.bit]) for m in maps], len(q.head)) + "SELECT count(DISTINCT c) FROM least"
         assert duckdb.connect().execute(sql).fetchone()[0] == len(covering_sets((1 << n) - 1, cover))
+
+
+def test_merged_citations(spark):
+    rows = spark.createDataFrame([({"a": ["x", "y"], "b": ["1"]},), ({"a": ["y", "z"]},)], "citation map<string,array<string>>")
+    assert G.merge_citations(rows).first()["citation"] == {"a": ["x", "y", "z"], "b": ["1"]}
+    assert G.merge_citations(rows, 2).first()["citation"] == {"a": ["x", "y"], "b": ["1"]}
+
+
+def test_readers_and_writers(spark, catalog, tmp_path):
+    nation, at = catalog.table("nation"), lambda n: str(tmp_path / n)
+    same = lambda df: df.select(nation.columns).exceptAll(nation).count() == 0 and df.count() == nation.count()
+    nation.write.option("header", True).csv(at("csv"))
+    assert same(sources.read_csv(spark, at("csv"), nation.schema))
+    sources.write_citations(nation, at("json"))
+    assert same(sources.read_json(spark, at("json"), nation.schema))
+    sources.write_citations(nation, at("orc"), "orc")
+    assert same(sources.read_orc(spark, at("orc")))
+    sources.write_annotated(nation, at("parts"), ["n_regionkey"])
+    assert same(spark.read.parquet(at("parts")).withColumn("n_regionkey", F.col("n_regionkey").cast("int")))
+    rendered = spark.createDataFrame([({"a": ["x & y"]},)], "citation map<string,array<string>>")
+    sources.write_citations(G.render(rendered, "xml"), at("xml"), "xml")
+    assert sources.read_text(spark, at("xml")).first()["value"] == "<citation><a>x &amp; y</a></citation>"
+    assert sources.relation_from_rows(spark, [(1,)], "a int").count() == 1 and sources.gen_range(spark, 7).count() == 7
+    sources.append_log(nation.limit(2), at("log"))
+    sources.append_log(nation.limit(3), at("log"))
+    assert spark.read.parquet(at("log")).count() == 5
+    sources.register_views(catalog)
+    assert spark.sql("SELECT count(*) AS n FROM nation JOIN region ON n_regionkey = r_regionkey").first()["n"] == nation.count()
