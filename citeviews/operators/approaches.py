@@ -332,7 +332,10 @@ def reasoned(sigs: DataFrame, e: Prepared) -> DataFrame:
 def populate(ext: DataFrame, e: Prepared, grouped: bool = True) -> DataFrame:
     """Every derivation with its covering sets."""
     if grouped and few_open(e):
-        return ext.join(reasoned_ahead(ext.sparkSession, e), e.words)
+        try:
+            return ext.join(reasoned_ahead(ext.sparkSession, e), e.words)
+        except TooMany:  # of a mask that perhaps no row has
+            pass
     if grouped:
         ext = staged(ext, "widened")
         return ext.join(reasoned(signatures(ext, e), e), e.words)

@@ -248,9 +248,10 @@ def render(citations: DataFrame, fmt: str = "json", citation: str = "citation")
 
 
 def with_extras(citations: DataFrame, **extras) -> DataFrame:
-    """Adds fixed fields such as query text, version, owner or address."""
+    """Adds fixed fields such as query text, version, owner or address; they replace fields of their names."""
     more = F.create_map(*[F.lit(x) if i % 2 == 0 else F.array(F.lit(x)) for pair in extras.items() for i, x in enumerate(pair)])
-    return citations.withColumn("citation", F.map_concat("citation", more))
+    own = F.map_filter("citation", lambda k, _: ~k.isin(*extras)) if extras else F.col("citation")
+    return citations.withColumn("citation", F.map_concat(own, more))
 
 
 def credit_counts(log: DataFrame, level: str = "value") -> DataFrame:

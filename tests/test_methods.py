@@ -13,7 +13,7 @@ from citeviews.model import Policy, Predicate, Var
 from citeviews.operators import approaches as A
 from citeviews.operators import generate as G
 from citeviews.plans.containment import contained_rewritings
-from citeviews.plans.covering import Cost, covering_sets, min_by_enumeration, min_cover
+from citeviews.plans.covering import Cost, TooMany, covering_sets, min_by_enumeration, min_cover
 from citeviews.plans.implication import Conditions
 from citeviews.plans.mapping import coverage, possible_mappings
 from citeviews.rules import format_rule, parse_rule
@@ -101,15 +101,17 @@ def test_citation_function_is_applied(docs):
 
 def test_many_sets_keep_the_plan_small(catalog):
     q = gen_query(1000)
+    ann, e = A.semi_schema(catalog, gen_views(q, 30), q)
+    found = A.aggregate(ann, e)
+    assert len(found) > 1000
     plans = []
-    for n in (10, 30):
-        views = gen_views(q, n)
-        ann, e = A.semi_schema(catalog, views, q)
-        found = A.aggregate(ann, e)
-        rows = G.generate(catalog, ann, e, found)
-        assert rows.count() == len(found)
-        plans.append((len(found), len(rows._jdf.queryExecution().optimizedPlan().toString().splitlines())))
-    assert plans[1][0] > 1000 > plans[0][0] and plans[1][1] <= plans[0][1] + 5
+    for some in (found[:3], found):
+        rows = G.generate(catalog, ann, e, some)
+        assert rows.count() == len(some)
+        used = len({m for c in some for m in range(30) if c >> m & 1})
+        plans.append(len(rows._jdf.queryExecution().optimizedPlan().toString().splitlines()) / used)
+    # Lines grow with the members that are cited, whose citation queries run once, not with the sets.
+    assert plans[1] <= plans[0]
 
 
 def test_masks_that_can_be_foreseen_are_not_counted(catalog):
@@ -123,6 +125,14 @@ def test_masks_that_can_be_foreseen_are_not_counted(catalog):
     assert ahead.select(cols).exceptAll(after.select(cols)).count() == 0 and ahead.count() == after.count()
 
 
+def test_too_many_sets_are_an_error_where_rows_have_them(docs):
+    views = [view(f"V{k}(x.id) :- item x, x.id = {k}") for k in range(1, 5)]
+    q = parse_rule("Q(d.id) :- item d")
+    assert sets(A.semi_schema(docs, views, q, Policy(max_sets=1))[0]) == {k: f"V{k}" for k in range(1, 5)}
+    with pytest.raises(TooMany):
+        A.semi_schema(docs, [*views, view("All(x.id) :- item x")], q, Policy(max_sets=1))
+
+
 def test_aggregation_unites_in_the_engine(catalog):
     ann, e = run(catalog, "a1", "semi_schema", Policy(agg="intersection", agg_level="sets"))
     assert e.texts(A.aggregate(ann, e)) == "AllDocs*DocNote|LangLabelled"
@@ -229,7 +239,7 @@ def test_functions(catalog, spark):
     merged = spark.createDataFrame([('{"a": "x"}',), ('{"a": "y", "b": ["z"]}',)], "j string").agg(merge_citations_agg("j").alias("m")).first()["m"]
     assert json.loads(merged) == {"a": ["x", "y"], "b": "z"}
     extra = G.with_extras(G.cite(catalog, ann, e), version="7", owner="Dee").first()["citation"]
-    assert extra["version"] == ["7"] and extra["owner"]
+    assert extra["version"] == ["7"] and extra["owner"] == ["Dee"]
     log = G.snippets(catalog, contributor_view(), None)
     assert G.credit_counts(log.withColumn("member", F.lit("PartCard")), "member").first()["n"] == log.count()
 
