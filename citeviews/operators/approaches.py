@@ -29,6 +29,8 @@ from ..staging import staged
 WORD = 62
 #: Up to so many open mappings, every mask that can occur is reasoned over beforehand.
 AHEAD = 8
+#: Letters of sets up to which their table is written into the plan.
+INLINE = 50_000
 #: Above so many masks reasoning moves to the executors and the join isn't broadcast.
 MANY = 10_000
 
@@ -309,7 +311,14 @@ def reasoned_ahead(spark, e: Prepared) -> DataFrame:
     fixed = sum(1 << m.bit for m in e.real if m.bit not in e.open)
     masks = [fixed | sum(1 << b for k, b in enumerate(e.open) if pattern >> k & 1) for pattern in range(1 << len(e.open))]
     answer, schema = _answers(e)
-    return F.broadcast(spark.createDataFrame(answer([{"_valid0": m} for m in masks]), schema))
+    rows = answer([{"_valid0": m} for m in masks])
+    if sum(len(sets) for _, sets, *_ in rows) > INLINE:
+        return F.broadcast(spark.createDataFrame(rows, schema))
+    # A small table as literals is part of the plan: no job makes it.
+    text = lambda s: "'" + s.replace("\\", "\\\\").replace("'", "\\'") + "'"
+    lists = lambda x: f"cast(array({', '.join(f'array({", ".join(map(str, c))})' for c in x)}) as array<array<int>>)"
+    values = ", ".join(f"({mask}L, {text(sets)}, {n}L, {lists(members)})" for mask, sets, n, members in rows)
+    return F.broadcast(spark.sql(f"SELECT * FROM VALUES {values} AS t(_valid0, sets, n_sets, set_list)"))
 
 
 def reasoned(sigs: DataFrame, e: Prepared) -> DataFrame:
