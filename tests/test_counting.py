@@ -35,6 +35,12 @@ def test_product_of_large_tables(spark, wide):
     }
 
 
+def test_self_join_of_a_large_table(spark, wide):
+    got = counts(QUERIES["a6_selfjoin"](spark, wide))
+    quarter = DOCS * DOCS // SOURCES // 4
+    assert len(got) == 4 and set(got.values()) == {quarter}
+
+
 VIEWS = [
     "lambda x.k. Card(x.k, x.g) :- item x",
     "Same(x.k, y.g) :- item x, note y, x.k = y.k",
