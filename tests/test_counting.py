@@ -41,6 +41,11 @@ def test_self_join_of_a_large_table(spark, wide):
     assert len(got) == 4 and set(got.values()) == {quarter}
 
 
+def test_self_join_under_two_views(spark, wide):
+    got = counts(QUERIES["a6_two_views"](spark, wide))
+    assert got == {"AllDocs#1*AllDocs#2|AllDocs#1*DocCard#2|AllDocs#2*DocCard#1|DocCard#1*DocCard#2": DOCS * DOCS // SOURCES}
+
+
 VIEWS = [
     "lambda x.k. Card(x.k, x.g) :- item x",
     "Same(x.k, y.g) :- item x, note y, x.k = y.k",
