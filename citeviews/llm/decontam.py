@@ -61,24 +61,32 @@ def _any_of(words: list[str]) -> str:
 _UNITS = _any_of(UNITS.split("|"))
 
 
+def _split(text, named: bool):
+    """Words of a whole text with placeholders for numbers and, if ``named``, names; units stay words."""
+    t = F.regexp_replace(F.concat(F.lit(" "), F.coalesce(text, F.lit(""))), _NUMBER, f" {NUMBER} ")
+    if named:
+        t = F.regexp_replace(t, _NAMES, f" {NAME} ")
+    return F.split(F.lower(t), r"[^\p{L}\p{M}-]+")
+
+
+def _with_unit(word):
+    return F.when(word.isin(*UNITS.split("|")), UNIT).otherwise(word)
+
+
 def template_words(text, named: bool = True):
     """Template words of a whole text; without ``named``, names stay lower-cased words.
 
     Empty words at both ends belong to no window: see ``_trimmed``.
     """
-    t = F.regexp_replace(F.concat(F.lit(" "), F.coalesce(text, F.lit(""))), _NUMBER, f" {NUMBER} ")
-    if named:
-        t = F.regexp_replace(t, _NAMES, f" {NAME} ")
-    t = F.regexp_replace(F.lower(t), rf"([^\p{{L}}\p{{M}}-])(?:{_UNITS})(?!{_LETTER})", f"$1{UNIT}")
-    return F.split(t, r"[^\p{L}\p{M}-]+")
+    return F.transform(_split(text, named), _with_unit)
 
 
-def _trimmed(words):
-    """Words without the empty ones that the split leaves at the ends."""
+def _trimmed(words, of=None):
+    """Words, or what ``of`` has for each, without the empty ones that the split leaves at the ends."""
     n = F.size(words)
     first = F.when(F.get(words, F.lit(0)) == "", 1).otherwise(0)
     last = F.when((n > 1) & (F.get(words, n - 1) == ""), 1).otherwise(0)
-    return F.slice(words, first + 1, n - first - last)
+    return F.slice(words if of is None else of, first + 1, n - first - last)
 
 
 def raw_words(text, named: bool = True):
@@ -96,18 +104,35 @@ def typed(word, named: bool = True):
     return kind.when(F.lower(word).rlike(f"^(?:{_UNITS})$"), UNIT).otherwise(F.lower(word))
 
 
-def _hashes(words, width: int):
-    """Hash of every window of ``width`` words."""
-    n = F.size(words) - width
-    return F.when(n >= 0, F.transform(F.sequence(F.lit(0), F.greatest(n, F.lit(0))), lambda i: F.xxhash64(F.lit(width), F.slice(words, i + 1, width)))).otherwise(F.array().cast("array<bigint>"))
+def _beside(hashes, by: int, *tag):
+    """Hash of each element with the one ``by`` places on."""
+    n = F.greatest(F.size(hashes) - by, F.lit(0))
+    return F.zip_with(F.slice(hashes, 1, n), F.slice(hashes, by + 1, n), lambda a, b: F.xxhash64(*tag, a, b))
+
+
+def _hashes(form: str, width: int):
+    """Hash of every window of ``width`` words: of two windows of a power of two, which overlap or meet."""
+    half = 1 << max(0, (width - 1).bit_length() - 1)
+    if width == 1:
+        return F.transform(f"{form}1", lambda a: F.xxhash64(F.lit(1), a))
+    return _beside(F.col(f"{form}{half}"), width - half, F.lit(width))
 
 
 def windows(texts: DataFrame, ids: list[str], text: str, widths=(WINDOW,)) -> DataFrame:
-    """(ids, form, wide, pos, hash) of every window: plain ones of all ``widths``, named ones of the full width."""
+    """(ids, form, wide, pos, hash) of every window: plain ones of all ``widths``, named ones of the full width.
+
+    Each step is a column of its own that the next reads more than once, so that none is computed twice.
+    """
     full = max(widths)
-    forms = [(PLAIN, w, False) for w in widths] + [(NAMED, full, True)]
-    made = texts.select(*ids, _trimmed(template_words(F.col(text), False)).alias("_plain"), _trimmed(template_words(F.col(text), True)).alias("_named"))
-    each = F.array(*[F.struct(F.lit(form).alias("form"), F.lit(w).alias("wide"), _hashes(F.col("_named" if named else "_plain"), w).alias("hashes")) for form, w, named in forms])
+    forms = [(PLAIN, w, "_plain") for w in widths] + [(NAMED, full, "_named")]
+    made = texts.select(*ids, _split(F.col(text), False).alias("_plain"), _split(F.col(text), True).alias("_named"))
+    hashed = lambda c: _trimmed(F.col(c), F.transform(c, lambda w: F.xxhash64(_with_unit(w)))).alias(f"{c}1")
+    made = made.select(*ids, hashed("_plain"), hashed("_named"))
+    power = 1
+    while 2 * power < full:
+        made = made.select("*", *[_beside(F.col(f"{c}{power}"), power).alias(f"{c}{2 * power}") for c in ("_plain", "_named")])
+        power *= 2
+    each = F.array(*[F.struct(F.lit(form).alias("form"), F.lit(w).alias("wide"), _hashes(c, w).alias("hashes")) for form, w, c in forms])
     out = made.select(*ids, F.explode(each).alias("_f"))
     return out.select(*ids, F.col("_f.form").alias("_form"), F.col("_f.wide").alias("_wide"), F.posexplode("_f.hashes").alias("_pos", "_hash"))
 

@@ -1,5 +1,6 @@
 """Decontamination against a plain version that looks at every document and item."""
 
+import time
 from collections import defaultdict
 from functools import lru_cache
 
@@ -114,6 +115,13 @@ def test_long_texts(spark):
     assert found(spark, [shout, f"{shout} {ITEM}", "x" * 200_000], [ITEM]) == {(1, 0)}
 
 
+def test_windows_of_a_long_text_cost_no_more_than_of_short_ones(spark):
+    filler = " ".join(f"{'abcdefgh'[k % 8]}{'ijklmnop'[k // 8 % 8]}{'qrstuvwx'[k // 64 % 8]}" for k in range(150_000))
+    began = time.perf_counter()
+    assert found(spark, [f"{filler} {ITEM}", filler], [ITEM]) == {(0, 0)}
+    assert time.perf_counter() - began < 90
+
+
 @pytest.mark.parametrize("sf", ["sf0.001"])
 def test_given_tables(spark, sf):
     docs, bench = table(spark, f"/root/testdata/{sf}", "documents"), table(spark, f"/root/testdata/{sf}", "benchmark")
