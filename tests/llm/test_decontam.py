@@ -1,6 +1,5 @@
 """Decontamination against a plain version that looks at every document and item."""
 
-import time
 from collections import defaultdict
 from functools import lru_cache
 
@@ -115,11 +114,12 @@ def test_long_texts(spark):
     assert found(spark, [shout, f"{shout} {ITEM}", "x" * 200_000], [ITEM]) == {(1, 0)}
 
 
-def test_windows_of_a_long_text_cost_no_more_than_of_short_ones(spark):
-    filler = " ".join(f"{'abcdefgh'[k % 8]}{'ijklmnop'[k // 8 % 8]}{'qrstuvwx'[k // 64 % 8]}" for k in range(150_000))
-    began = time.perf_counter()
-    assert found(spark, [f"{filler} {ITEM}", filler], [ITEM]) == {(0, 0)}
-    assert time.perf_counter() - began < 90
+def test_windows_cost_no_pattern_for_units_and_no_slice_each(spark):
+    docs = spark.createDataFrame([(0, ITEM)], "i long, t string")
+    plan = D.windows(docs, ["i"], "t")._jdf.queryExecution().optimizedPlan().toString()
+    # Numbers in both forms and names in one; slices before the windows' lambdas alone.
+    assert plan.count("regexp_replace(") == 3
+    assert not [p for p in plan.split("lambdafunction(")[1:] if p.startswith("xxhash64(8, slice(")]
 
 
 @pytest.mark.parametrize("sf", ["sf0.001"])
