@@ -41,6 +41,28 @@ def test_self_join_of_a_large_table(spark, wide):
     assert len(got) == 4 and set(got.values()) == {quarter}
 
 
+def joined_rows(node):
+    """The most rows that a join of an executed plan put out."""
+    name, most = node.getClass().getSimpleName(), 0
+    if name == "AdaptiveSparkPlanExec":
+        return joined_rows(node.executedPlan())
+    if name.endswith("QueryStageExec"):
+        return joined_rows(node.plan())
+    if "Join" in name:
+        most = node.metrics().apply("numOutputRows").value()
+    children = node.children()
+    return max([most, *(joined_rows(children.apply(k)) for k in range(children.size()))])
+
+
+def test_self_join_makes_no_pairs(spark, tmp_path):
+    out, n = str(tmp_path), 2_000
+    spark.range(n).select(F.col("id").alias("doc_id"), F.lit("src").alias("source"), F.lit("de").alias("lang")).write.parquet(f"{out}/documents.parquet")
+    spark.range(0, n, 2).select(F.col("id").alias("doc_id"), F.lit(1).alias("quality")).write.parquet(f"{out}/labels.parquet")
+    df = QUERIES["a6_selfjoin"](spark, out)
+    assert sorted(counts(df).values()) == [n * n // 4] * 4
+    assert 0 < joined_rows(df._jdf.queryExecution().executedPlan()) <= n
+
+
 def test_self_join_under_two_views(spark, wide):
     got = counts(QUERIES["a6_two_views"](spark, wide))
     assert got == {"AllDocs#1*AllDocs#2|AllDocs#1*DocCard#2|AllDocs#2*DocCard#1|DocCard#1*DocCard#2": DOCS * DOCS // SOURCES}
